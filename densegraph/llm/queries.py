@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import decontam, neardup, packing, scratch, tokenfile
+from . import decontam, neardup, packing, quality, scratch, tokenfile
 
 QUERIES: dict = {}
 ORACLES: dict[str, str] = {}
@@ -43,3 +43,36 @@ def op10_best_fit_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
 @query
 def op3_bottom_k_near_duplicates(spark: SparkSession, sf_dir: str) -> DataFrame:
     return neardup.near_duplicates(table(spark, sf_dir, "documents"), percent=85)
+
+
+@query
+def op1_line_frequency_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return quality.quality_rules(table(spark, sf_dir, "documents")).drop("removed")
+
+
+ORACLES["op1_line_frequency_rules"] = r"""
+WITH d AS (SELECT doc_id, coalesce(text, '') AS text, coalesce(source, '') AS host FROM documents),
+w AS (SELECT doc_id, list_filter(regexp_split_to_array(text, '[\x20\x09-\x0D]+'), lambda x: x <> '') AS words,
+        list_filter(string_split(text, chr(10)), lambda x: regexp_matches(x, '[^\x20\x09-\x0D]')) AS lines,
+        CAST(length(text) - length(regexp_replace(text, '[#*$%&|<>]', '', 'g')) AS BIGINT) AS n_symbols,
+        CAST(length(regexp_replace(text, '[\x20\x09-\x0D]', '', 'g')) AS BIGINT) AS word_chars FROM d),
+r AS (SELECT doc_id, i, words[i] || ' ' || words[i + 1] || ' ' || words[i + 2] AS run
+      FROM (SELECT doc_id, words, unnest(range(1, len(words) - 1)) AS i FROM w)),
+rep AS (SELECT doc_id, i FROM (SELECT doc_id, i, count(*) OVER (PARTITION BY doc_id, run) AS c FROM r) WHERE c > 1),
+cov AS (SELECT doc_id, count(DISTINCT j) AS n FROM (SELECT doc_id, unnest([i, i + 1, i + 2]) AS j FROM rep) GROUP BY doc_id),
+base AS (SELECT w.doc_id, CAST(len(words) AS BIGINT) AS n_words, word_chars, n_symbols,
+           CAST(len(lines) - len(list_distinct(lines)) AS BIGINT) AS n_dup_lines, CAST(coalesce(cov.n, 0) AS BIGINT) AS n_repeat_words
+         FROM w LEFT JOIN cov ON w.doc_id = cov.doc_id),
+l AS (SELECT doc_id, host, trim(regexp_replace(lower(line), '[^\p{L}\p{N}]+', ' ', 'g')) AS norm,
+        len(list_filter(regexp_split_to_array(line, '[\x20\x09-\x0D]+'), lambda x: x <> '')) AS n
+      FROM (SELECT doc_id, host, unnest(string_split(text, chr(10))) AS line FROM d)),
+hosts AS (SELECT host, count(DISTINCT doc_id) AS in_host FROM d GROUP BY host),
+freq AS (SELECT c.host, c.norm FROM (SELECT host, norm, count(DISTINCT doc_id) AS n_docs FROM l WHERE norm <> '' GROUP BY host, norm) c
+         JOIN hosts ON c.host = hosts.host WHERE n_docs > 10 AND n_docs > 0.001 * in_host),
+v AS (SELECT l.doc_id, sum(n) AS n_all, sum(CASE WHEN freq.norm IS NOT NULL THEN n ELSE 0 END) AS n_out
+      FROM l LEFT JOIN freq ON l.host = freq.host AND l.norm = freq.norm WHERE l.norm <> '' GROUP BY l.doc_id)
+SELECT base.*, (n_words < 50 OR 100 * n_repeat_words > 50 * n_words) AS base_failed,
+  CAST(coalesce(n_out, 0) AS BIGINT) AS n_removed_words, coalesce(n_all - n_out < 0.3 * n_all, false) AS depleted,
+  (NOT (n_words < 50 OR 100 * n_repeat_words > 50 * n_words) AND NOT coalesce(n_all - n_out < 0.3 * n_all, false)) AS kept
+FROM base LEFT JOIN v ON base.doc_id = v.doc_id
+"""
