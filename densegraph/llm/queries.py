@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import decontam, neardup, packing, quality, scratch, tokenfile
+from . import decontam, neardup, packing, quality, scratch, suffix, tokenfile
 
 QUERIES: dict = {}
 ORACLES: dict[str, str] = {}
@@ -76,3 +76,10 @@ SELECT base.*, (n_words < 50 OR 100 * n_repeat_words > 50 * n_words) AS base_fai
   (NOT (n_words < 50 OR 100 * n_repeat_words > 50 * n_words) AND NOT coalesce(n_all - n_out < 0.3 * n_all, false)) AS kept
 FROM base LEFT JOIN v ON base.doc_id = v.doc_id
 """
+
+
+@query
+def op8_suffix_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    found = suffix.remove_repeats(table(spark, sf_dir, "documents"), length=100)
+    removed = F.aggregate("spans", F.lit(0).cast("long"), lambda n, s: n + s.end - s.start)
+    return found.select("doc_id", "n_bytes", removed.alias("n_removed"), F.size("spans").cast("long").alias("n_spans"), F.sha2("kept", 256).alias("kept_sha256"))
