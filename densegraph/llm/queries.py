@@ -5,7 +5,8 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import decontam, langid, lm, neardup, packing, quality, scratch, suffix, tokenfile
+from ..session import ship
+from . import chat, decontam, langid, lm, neardup, packing, quality, scratch, sentences, suffix, tokenfile
 
 QUERIES: dict = {}
 ORACLES: dict[str, str] = {}
@@ -17,6 +18,7 @@ def query(f):
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
+    ship(spark)
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
@@ -96,3 +98,39 @@ def op4_word_first_language(spark: SparkSession, sf_dir: str) -> DataFrame:
 @query
 def op9_bloom_filter_lm(spark: SparkSession, sf_dir: str) -> DataFrame:
     return lm.score(table(spark, sf_dir, "documents"), folds=7, fold=2)
+
+
+@query
+def op2_sentence_spans(spark: SparkSession, sf_dir: str) -> DataFrame:
+    found = sentences.remove_repeats(table(spark, sf_dir, "documents"), run=3)
+    return found.select("doc_id", "n_sentences", "n_removed", F.size("removed").cast("long").alias("n_spans"), "kept_text")
+
+
+@query
+def op6_preference_pairs(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The table names no preferences, so each conversation of even id is chosen over the next one of odd id."""
+    turns = chat.conversations(table(spark, sf_dir, "conversations")).withColumn("pair_id", F.floor(F.col("conv_id") / 2))
+    even, odd = turns.where("conv_id % 2 = 0"), turns.where("conv_id % 2 <> 0")
+    pairs = chat.preference_pairs(even, odd)
+    flat = lambda c: F.array_join(F.transform(c, lambda s: F.concat_ws("-", s.start.cast("string"), s.end.cast("string"))), ",")
+    return pairs.withColumns({"chosen_mask": flat("chosen_mask"), "rejected_mask": flat("rejected_mask")})
+
+
+ORACLES["op6_preference_pairs"] = r"""
+WITH t AS (SELECT DISTINCT conv_id, turn, coalesce(role, '') AS role, coalesce(text, '') AS text FROM conversations WHERE conv_id IS NOT NULL),
+n AS (SELECT *, conv_id // 2 AS pair_id, conv_id % 2 AS side, row_number() OVER (PARTITION BY conv_id ORDER BY turn NULLS FIRST, role, text) AS k FROM t),
+p AS (SELECT pair_id FROM n GROUP BY pair_id HAVING count(DISTINCT side) = 2),
+q AS (SELECT n.* FROM n JOIN p ON n.pair_id = p.pair_id),
+d AS (SELECT a.pair_id, min(a.k) AS first FROM q a LEFT JOIN q b ON a.pair_id = b.pair_id AND b.side = 1 - a.side AND a.k = b.k AND a.role = b.role AND a.text = b.text
+      WHERE b.k IS NULL GROUP BY a.pair_id),
+s AS (SELECT q.*, coalesce(d.first, 1000000) - 1 AS cut FROM q LEFT JOIN d ON q.pair_id = d.pair_id),
+r AS (SELECT *, '<|' || role || '|>' || chr(10) || text || '<|end|>' || chr(10) AS line, length(role) + 5 AS head FROM s),
+o AS (SELECT *, coalesce(sum(length(line)) OVER (PARTITION BY conv_id, k > cut ORDER BY k ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0) AS pos FROM r)
+SELECT pair_id, CAST(sum(CASE WHEN side = 0 AND k <= cut THEN 1 ELSE 0 END) AS BIGINT) AS n_prompt_turns,
+  coalesce(string_agg(line, '' ORDER BY k) FILTER (WHERE side = 0 AND k <= cut), '') AS prompt,
+  coalesce(string_agg(line, '' ORDER BY k) FILTER (WHERE side = 0 AND k > cut), '') AS chosen,
+  coalesce(string_agg(CAST(CAST(pos + head AS BIGINT) AS VARCHAR) || '-' || CAST(CAST(pos + length(line) AS BIGINT) AS VARCHAR), ',' ORDER BY k) FILTER (WHERE side = 0 AND k > cut AND role = 'assistant'), '') AS chosen_mask,
+  coalesce(string_agg(line, '' ORDER BY k) FILTER (WHERE side = 1 AND k > cut), '') AS rejected,
+  coalesce(string_agg(CAST(CAST(pos + head AS BIGINT) AS VARCHAR) || '-' || CAST(CAST(pos + length(line) AS BIGINT) AS VARCHAR), ',' ORDER BY k) FILTER (WHERE side = 1 AND k > cut AND role = 'assistant'), '') AS rejected_mask
+FROM o GROUP BY pair_id
+"""

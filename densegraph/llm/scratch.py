@@ -21,11 +21,15 @@ def base(spark: SparkSession) -> str:
     return (conf or f"file://{tempfile.gettempdir()}/densegraph-shared").rstrip("/")
 
 
+def lasting_path(spark: SparkSession, name: str) -> str:
+    """A path that no other call gets and ``clear`` leaves alone."""
+    return f"{base(spark)}/densegraph/{name}-{uuid.uuid4().hex}"
+
+
 def new_path(spark: SparkSession, name: str) -> str:
     """A path that no other call gets."""
-    path = f"{base(spark)}/densegraph/{name}-{uuid.uuid4().hex}"
-    _made.append(path)
-    return path
+    _made.append(lasting_path(spark, name))
+    return _made[-1]
 
 
 def stored(df: DataFrame, name: str) -> DataFrame:

@@ -20,12 +20,14 @@ Comparisons in step 2 are by 128 bits of hash, in step 3 by bytes.
 
 from __future__ import annotations
 
+import itertools
 from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from . import scratch, textscan
 from .textscan import U64
@@ -173,6 +175,35 @@ def _buckets(batches: Iterator[pa.RecordBatch]) -> Iterator[tuple[int, dict[int,
         yield last, got
 
 
+def with_texts(blobs: DataFrame, texts: DataFrame, parts: int, buckets: int) -> DataFrame:
+    """Blobs (bucket, kind, blob), dealt out by document, and texts (d, tag, text, rest): a bucket's together, the blobs first."""
+    if "rest" not in texts.columns:
+        texts = texts.withColumn("rest", F.lit(0))
+    rest = F.lit(None).cast(texts.schema["rest"].dataType)
+    both = blobs.select("bucket", "kind", "blob", F.lit(0).cast("long").alias("d"), F.lit(0).alias("tag"), F.lit("").alias("text"), rest.alias("rest"))
+    bucket = F.pmod(F.xxhash64("d"), F.lit(buckets)).cast("int").alias("bucket")
+    both = both.union(texts.select(bucket, F.lit(TEXT), F.lit(None).cast("binary"), "d", "tag", "text", "rest"))
+    return both.repartition(parts, "bucket").sortWithinPartitions("bucket", "kind")
+
+
+def with_ranges(batches: Iterator[pa.RecordBatch]) -> Iterator[tuple[int, str, object, list[tuple[int, int]]]]:
+    """(d, text, rest, its ranges) of each text of ``with_texts``, its blobs being ranges."""
+    last, ranges, blobs = None, None, []
+    for batch in batches:
+        for k in range(0, batch.num_rows, 256):
+            for b, kind, blob, d, tag, text, rest in zip(*(c.to_pylist() for c in batch.slice(k, 256).columns), strict=True):
+                if b != last:
+                    last, ranges, blobs = b, None, []
+                if kind != TEXT:
+                    blobs.append(blob)
+                    continue
+                if ranges is None:
+                    ranges = _merged(*_columns(blobs, _RANGE))
+                i, j = np.searchsorted(ranges[0], d), np.searchsorted(ranges[0], d, "right")
+                own = ranges[1][i:j] == tag
+                yield d, text, rest, list(zip(ranges[2][i:j][own].tolist(), ranges[3][i:j][own].tolist(), strict=True))
+
+
 def longest_previous_at_least(data: np.ndarray, starts: np.ndarray, length: int, rank: np.ndarray) -> np.ndarray:
     """Which of the suffixes at ``starts`` (in text order, their ``rank``; equal ranks are one position) have a
     previous factor of ``length`` bytes or more.
@@ -217,9 +248,10 @@ def _compared(cols: list[np.ndarray], data: np.ndarray, at: np.ndarray, length:
     return [np.concatenate(x) for x in zip(*out, strict=True)] if out else [np.zeros(0, np.int64)] * 4
 
 
-def remove_repeats(docs: DataFrame, length: int = 100, doc: str = "doc_id", text: str = "text", with_text: bool = False) -> DataFrame:
+def remove_repeats(docs: DataFrame, length: int = 100, doc: str = "doc_id", text: str = "text", with_text: bool = False, keep: list[str] | None = None) -> DataFrame:
     """One row for each row of ``docs``: doc_id, n_bytes, spans (maximal removed runs, as bytes start..end-1), kept
     (the other bytes) and, if asked for, kept_text (their characters; one that is cut through stays whole).
+    ``keep`` names columns of ``docs`` that are wanted too, in a struct ``rest``.
 
     A null text is empty, a text shorter than ``length`` stays whole. A null doc_id is before all others. Rows of
     one doc_id have one place in the order, so equal rows are treated alike: none is earlier than the other.
@@ -229,8 +261,10 @@ def remove_repeats(docs: DataFrame, length: int = 100, doc: str = "doc_id", text
     spark = docs.sparkSession
     parts = int(spark.conf.get("spark.sql.shuffle.partitions"))
     buckets = 2 * parts
-    source = docs.select(F.coalesce(F.col(doc).cast("long"), F.lit(NOBODY)).alias("d"), F.coalesce(F.col(text).cast("string"), F.lit("")).alias("text"))
-    source = source.select("d", F.pmod(F.xxhash64("text"), F.lit(65536)).cast("int").alias("tag"), "text")
+    rest = F.struct(*(F.col(c) for c in keep)) if keep else F.lit(0)
+    whole = docs.select(F.coalesce(F.col(doc).cast("long"), F.lit(NOBODY)).alias("d"), F.coalesce(F.col(text).cast("string"), F.lit("")).alias("text"), rest.alias("rest"))
+    whole = whole.select("d", F.pmod(F.xxhash64("text"), F.lit(65536)).cast("int").alias("tag"), "text", "rest")
+    source = whole.select("d", "tag", "text")
 
     def find(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         def combined(held):
@@ -274,14 +308,6 @@ def remove_repeats(docs: DataFrame, length: int = 100, doc: str = "doc_id", text
     found = source.mapInArrow(find, _SQL).repartition(parts, "bucket").sortWithinPartitions("bucket").mapInArrow(compare, _SQL)
     found = scratch.stored(found, "repeats")
 
-    bucket = F.pmod(F.xxhash64("d"), F.lit(buckets)).cast("int").alias("bucket")
-
-    def with_texts(blobs: DataFrame, texts: DataFrame) -> DataFrame:
-        """Blobs and texts of a bucket together, the blobs first."""
-        both = blobs.select("bucket", "kind", "blob", F.lit(0).cast("long").alias("d"), F.lit(0).alias("tag"), F.lit("").alias("text"))
-        both = both.union(texts.select(bucket, F.lit(TEXT), F.lit(None).cast("binary"), "d", "tag", "text"))
-        return both.repartition(parts, "bucket").sortWithinPartitions("bucket", "kind")
-
     def ids(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             for blob in batch.column(0).to_pylist():
@@ -292,27 +318,27 @@ def remove_repeats(docs: DataFrame, length: int = 100, doc: str = "doc_id", text
     who = F.broadcast(who) if who.count() <= BROADCAST_IDS else who
 
     def cut(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        last, wants, held, size = None, None, [], 0
-        for batch in batches:
-            for b, kind, blob, d, tag, text in zip(*(batch.column(i).to_pylist() for i in range(6)), strict=True):
-                if b != last:
-                    last, wants, blobs = b, None, []
-                if kind != TEXT:
-                    blobs.append(blob)
-                    continue
-                if wants is None:
-                    cols = _columns(blobs, _WANTED)
-                    order = np.lexsort((cols[2], cols[1]))
-                    wants = [c[order] for c in cols]
-                i, j = np.searchsorted(wants[1], d), np.searchsorted(wants[1], d, "right")
-                own = [c[i:j][wants[2][i:j] == tag] for c in wants]
-                if len(own[0]):
-                    raw = text.encode()
-                    held.append((own, [raw[s : s + n - 1 + length] for s, n in zip(own[3].tolist(), own[5].tolist(), strict=True)]))
-                    size += len(own[0])
-                    if size >= 100_000:
-                        yield _with_bytes(held, buckets)
-                        held, size = [], 0
+        last, wants, blobs, held, size = None, None, [], [], 0
+        parts = (batch.slice(k, 256) for batch in batches for k in range(0, batch.num_rows, 256))
+        for b, kind, blob, d, tag, text, _ in (row for part in parts for row in zip(*(c.to_pylist() for c in part.columns), strict=True)):
+            if b != last:
+                last, wants, blobs = b, None, []
+            if kind != TEXT:
+                blobs.append(blob)
+                continue
+            if wants is None:
+                cols = _columns(blobs, _WANTED)
+                order = np.lexsort((cols[2], cols[1]))
+                wants = [c[order] for c in cols]
+            i, j = np.searchsorted(wants[1], d), np.searchsorted(wants[1], d, "right")
+            own = [c[i:j][wants[2][i:j] == tag] for c in wants]
+            if len(own[0]):
+                raw = text.encode()
+                held.append((own, [raw[s : s + n - 1 + length] for s, n in zip(own[3].tolist(), own[5].tolist(), strict=True)]))
+                size += len(own[0])
+                if size >= 100_000:
+                    yield _with_bytes(held, buckets)
+                    held, size = [], 0
         if held:
             yield _with_bytes(held, buckets)
 
@@ -323,43 +349,39 @@ def remove_repeats(docs: DataFrame, length: int = 100, doc: str = "doc_id", text
             ranges = _merged(*_compared(cols, data, np.concatenate(([0], np.cumsum(sizes)))[:-1], length))
             yield _dealt(ranges, _by_document(ranges, buckets), RANGES, _RANGE)
 
-    fragments = with_texts(asked, source.join(who, "d", "left_semi")).mapInArrow(cut, _SQL)
+    fragments = with_texts(asked, source.join(who, "d", "left_semi"), parts, buckets).mapInArrow(cut, _SQL)
     more = fragments.repartition(parts, "bucket").sortWithinPartitions("bucket").mapInArrow(resolve, _SQL)
 
     kinds = [("doc_id", pa.int64()), ("n_bytes", pa.int64()), ("spans", pa.list_(pa.struct([("start", pa.int64()), ("end", pa.int64())]))), ("kept", pa.binary())] + [("kept_text", pa.string())] * with_text
 
     def remove(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        last, ranges, out = None, None, []
+        first = next(batches, None)
+        if first is None:
+            return
+        names = kinds + [("rest", first.schema.field("rest").type)] * bool(keep)
 
         def rows(out):
-            return pa.RecordBatch.from_arrays([pa.array(x, t) for x, (_, t) in zip(zip(*out, strict=True), kinds, strict=True)], schema=pa.schema(kinds))
-
-        for batch in batches:
-            for b, kind, blob, d, tag, text in zip(*(batch.column(i).to_pylist() for i in range(6)), strict=True):
-                if b != last:
-                    last, ranges, blobs = b, None, []
-                if kind != TEXT:
-                    blobs.append(blob)
-                    continue
-                if ranges is None:
-                    ranges = _merged(*_columns(blobs, _RANGE))
-                i, j = np.searchsorted(ranges[0], d), np.searchsorted(ranges[0], d, "right")
-                own = ranges[1][i:j] == tag
-                spans = list(zip(ranges[2][i:j][own].tolist(), ranges[3][i:j][own].tolist(), strict=True))
-                raw, at, kept = text.encode(), 0, []
-                for lo, hi in spans:
-                    kept.append(raw[at:lo])
-                    at = hi
-                kept = b"".join([*kept, raw[at:]])
-                out.append((None if d == NOBODY else d, len(raw), [{"start": x, "end": y} for x, y in spans], kept) + ((_characters(raw, spans),) if with_text else ()))
-                if len(out) >= 256:
-                    yield rows(out)
-                    out = []
+            return pa.RecordBatch.from_arrays([pa.array(x, t) for x, (_, t) in zip(zip(*out, strict=True), names, strict=True)], schema=pa.schema(names))
+
+        out = []
+        for d, text, own, spans in with_ranges(itertools.chain([first], batches)):
+            raw, at, kept = text.encode(), 0, []
+            for lo, hi in spans:
+                kept.append(raw[at:lo])
+                at = hi
+            kept = b"".join([*kept, raw[at:]])
+            out.append((None if d == NOBODY else d, len(raw), [{"start": x, "end": y} for x, y in spans], kept) + ((_characters(raw, spans),) if with_text else ()) + (own,) * bool(keep))
+            if len(out) >= 256:
+                yield rows(out)
+                out = []
         if out:
             yield rows(out)
 
     removed = found.where(F.col("kind") == RANGES).union(more)
-    return with_texts(removed, source).mapInArrow(remove, "doc_id long, n_bytes long, spans array<struct<start:long,end:long>>, kept binary" + ", kept_text string" * with_text)
+    schema = T.StructType.fromDDL("doc_id long, n_bytes long, spans array<struct<start:long,end:long>>, kept binary" + ", kept_text string" * with_text)
+    if keep:
+        schema = schema.add("rest", whole.schema["rest"].dataType)
+    return with_texts(removed, whole, parts, buckets).mapInArrow(remove, schema)
 
 
 def _characters(raw: bytes, spans: list[tuple[int, int]]) -> str:
