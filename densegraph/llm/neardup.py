@@ -8,8 +8,9 @@
    listed, which leaves common passages out of the lists.
 4. In a list not all pairs are formed. Its most central member is its pivot, and the others are paired with it;
    pairs that the two positions in the sketches, the union sketch's estimate or the sizes rule out go, and the
-   rest is verified on whole sets. Then only members of one list that are still in different components are
-   paired. So a link is left out only where both ends are known to be connected.
+   rest is verified on whole sets. Documents of lists that still have several components are open: for them the
+   same filtering is done once more on whole sets, where its bounds are exact, and only pairs across components
+   are formed. So a link is left out only where both ends are known to be connected.
 5. Components by minimum labels with pointer jumping.
 
 The sketch filters are set ``Z`` standard deviations below the wanted similarity (one link in 10**11 is lost at
@@ -133,6 +134,32 @@ def _verified(docs: DataFrame, pairs: DataFrame, percent: int, width: int, doc:
     return both.where(100 * F.col("shared") >= percent * (F.size("sa") + F.size("sb") - F.col("shared"))).select("a", "b")
 
 
+def _open_pairs(docs: DataFrame, still: DataFrame, t: float, width: int, doc: str, text: str) -> DataFrame:
+    """Pairs (a, b) of the documents of ``still`` (doc_id, component) that may be linked and aren't connected yet.
+
+    Exact, on whole sets: two sets of n and m shingles with similarity t share at least t / (1 + t) * (n + m). With the
+    shingles of each in one order, rarest first, let h be the first that both have: what they share lies from h on,
+    so both must have that many left there. A row of which no partner in the list can ask that little goes before
+    any pair is formed, so copies with many changes of their own never meet each other.
+    """
+    sets = whole_sets(docs, still.select("doc_id"), width, doc, text).select("doc_id", F.size("shingles").cast("long").alias("n"), F.explode("shingles").alias("h"))
+    sets = scratch.stored(sets, "shingles")
+    share, own = t / (1 + t), Window.partitionBy("doc_id", "n")
+    common = sets.groupBy("h").agg(F.count("*").alias("f")).where("f > 1")
+    rows = sets.join(common, "h").withColumn("left", F.count("*").over(own) - F.row_number().over(own.orderBy("f", "h")) + 1)
+    rows = scratch.stored(rows.where(F.col("left") >= F.round(t * F.col("n"), 9)).select("h", "doc_id", "n", "left"), "prefixes")
+    for _ in range(2):
+        least = rows.groupBy("h").agg(F.count("*").alias("f"), F.min("n").alias("m")).where("f > 1")
+        rows = rows.join(least, "h").where(F.col("left") >= F.round(share * (F.col("n") + F.col("m")), 9)).select("h", "doc_id", "n", "left")
+    rows = scratch.stored(rows.join(still, "doc_id"), "prefixes")
+    mixed = rows.groupBy("h").agg(F.min("component").alias("lo"), F.max("component").alias("hi")).where("lo < hi").select("h")
+    rows = rows.join(mixed, "h", "left_semi")
+    x, y = (rows.select("h", *(F.col(c).alias(c + i) for c in ("doc_id", "component", "n", "left"))) for i in "ab")
+    need = F.round(share * (F.col("na") + F.col("nb")), 9)
+    pairs = x.join(y, "h").where((F.col("doc_ida") < F.col("doc_idb")) & (F.col("componenta") != F.col("componentb")) & (F.least("lefta", "leftb") >= need))
+    return pairs.select(F.col("doc_ida").alias("a"), F.col("doc_idb").alias("b")).distinct()
+
+
 def near_duplicates(docs: DataFrame, percent: int = 80, width: int = 5, k: int = K, doc: str = "doc_id", text: str = "text") -> DataFrame:
     """One row for each row of ``docs``: doc_id, n_shingles, component_id, kept.
 
@@ -170,11 +197,9 @@ def near_duplicates(docs: DataFrame, percent: int = 80, width: int = 5, k: int =
     joined = components(links)
     open_lists = lists.join(joined.select(F.col("node").alias("doc_id"), "component"), "doc_id", "left").withColumn("component", F.coalesce("component", "doc_id"))
     split = open_lists.groupBy("v").agg(F.min("component").alias("lo"), F.max("component").alias("hi")).where("lo < hi").select("v")
-    open_lists = scratch.stored(open_lists.join(split, "v", "left_semi"), "open")
-    x, y = (open_lists.select("v", F.col("doc_id").alias(i), F.col("component").alias(f"c{i}"), (F.col("s") - F.col("pos")).alias(f"rest{i}"), F.col("need").alias(f"need{i}")) for i in "ab")
-    rest = x.join(y, "v").where((F.col("a") < F.col("b")) & (F.col("ca") != F.col("cb")) & (F.least("resta", "restb") >= F.greatest("needa", "needb")))
-    rest = _plausible(rest.select("a", "b").distinct().join(tried, ["a", "b"], "left_anti"), reps, t, k)
-    more = _verified(docs, scratch.stored(rest, "pairs"), percent, width, doc, text)
+    still = scratch.stored(open_lists.join(split, "v", "left_semi").select("doc_id", "component").distinct(), "open")
+    rest = _open_pairs(docs, still, t, width, doc, text).join(tried, ["a", "b"], "left_anti")
+    more = _verified(docs, scratch.stored(_plausible(rest, reps, t, k), "pairs"), percent, width, doc, text)
 
     twice = member.groupBy("doc_id").agg(F.min("rep").alias("a"), F.max("rep").alias("b")).where("a < b").select("a", "b")
     joined = components(links.union(more).union(twice))
