@@ -15,7 +15,7 @@ from .prepare import components, nodes, symmetrize
 
 def flow_matrix(edges: DataFrame) -> DataFrame:
     """Each node's links and a loop, with equal shares."""
-    rows = edges.select("src", "dst").union(nodes(edges).select("id", "id")).distinct()
+    rows = edges.select("src", "dst").union(nodes(edges).select(F.col("id").alias("src"), F.col("id").alias("dst"))).distinct()
     share = 1.0 / F.count("*").over(Window.partitionBy("src"))
     return rows.select(F.col("dst").alias("i"), F.col("src").alias("j"), share.alias("x"))
 
@@ -37,6 +37,6 @@ def flow_clusters(edges: DataFrame, r: float = 2.0, rounds: int = 1, prune: floa
     m = stored(flow_matrix(edges.where("src <> dst")), "flow")
     for _ in range(rounds):
         m = stored(inflate_flow(expand_flow(m), r, prune), "flow")
-    to = m.groupBy(F.col("j").alias("id")).agg(F.min_by("i", F.struct((-F.round("x", 9)).alias("x"), F.col("i").alias("i"))).alias("to"))
+    to = stored(m.groupBy(F.col("j").alias("id")).agg(F.min_by("i", F.struct((-F.round("x", 9)).alias("x"), F.col("i").alias("i"))).alias("to")), "flow")
     both = stored(symmetrize(to.select(F.col("id").alias("src"), F.col("to").alias("dst")).where("src <> dst")), "flow")
     return to.select("id").join(components(both), "id", "left").select("id", F.coalesce("component", "id").alias("cluster"))

@@ -67,7 +67,7 @@ def expand(g: HubGraph) -> DataFrame:
         out = edges.join(own.withColumnRenamed("id", "src"), "src", "left_semi").select(F.col("src").alias("hub"), "dst")
         rest = edges.join(own.withColumnRenamed("id", "src"), "src", "left_anti").join(own.withColumnRenamed("id", "dst"), "dst", "left_anti").select("src", "dst")
         edges = stored(rest.union(into.join(out, "hub").select("src", "dst")), "expanded")
-    return edges.where("src <> dst").union(g.loops.select("id", "id"))
+    return edges.where("src <> dst").union(g.loops.select(F.col("id").alias("src"), F.col("id").alias("dst")))
 
 
 def _follow(edges: DataFrame, ids: DataFrame, last: int) -> DataFrame:
