@@ -16,7 +16,7 @@ from collections.abc import Iterator
 import numpy as np
 import pyarrow as pa
 
-CACHE = 700_000
+CACHE = 500_000
 #: Letters that are their own lower case and composed form (fixed values).
 LETTERS = frozenset("abcdefghijklmnopqrstuvwxyzßàáâãäåæçèéêëìíîïðñòóôõöøùúûüýþÿ")
 
@@ -76,7 +76,12 @@ class Encoder:
         low = chunk.lower()
         body, tail = (low[:-1], low[-1]) if low[-1] in ".,;:!?" else (low, "")
         if LETTERS.issuperset(body) and body:
-            return self._word(body) + (self.signs[tail] if tail else b"")
+            key = body.encode()
+            if (got := self.seen.get(key)) is None:
+                got = self._word(body)
+                if len(key) <= 64:
+                    self.seen[key] = got
+            return got + self.signs[tail] if tail else got
         return self._whole(chunk)
 
     def ids(self, text: str | None) -> np.ndarray:
@@ -85,16 +90,17 @@ class Encoder:
             return np.zeros(0, np.uint32)
         if not self.plain_model:
             return np.frombuffer(self._whole(text), np.uint32)
-        seen, out = self.seen, []
-        for chunk in text.encode().split():  # of bytes, at ASCII white space only: what else is white space, the library knows
-            got = seen.get(chunk)
-            if got is None:
-                if len(seen) >= CACHE:
-                    seen.clear()
-                got = self._chunk(chunk.decode())
-                if len(chunk) <= 64:
-                    seen[chunk] = got
-            out.append(got)
+        seen, chunks = self.seen, text.encode().split()  # of bytes, at ASCII white space only: what else is white space, the library knows
+        out = list(map(seen.get, chunks))
+        if None in out:
+            if len(seen) >= CACHE:
+                seen.clear()
+            for k, got in enumerate(out):
+                if got is None and (got := seen.get(chunks[k])) is None:
+                    got = self._chunk(chunks[k].decode())
+                    if len(chunks[k]) <= 64:
+                        seen[chunks[k]] = got
+                out[k] = got
         return np.frombuffer(b"".join(out), np.uint32)
 
 

@@ -40,6 +40,14 @@ def stored(df: DataFrame, name: str) -> DataFrame:
     return spark.read.schema(schema).parquet(path)
 
 
+def small_batches(spark: SparkSession, rows: int = 1000) -> None:
+    """Send workers this many rows at once, unless the session says other than Spark's default of 10,000: texts are
+    long rows, and both sides hold a batch in memory."""
+    key = "spark.sql.execution.arrow.maxRecordsPerBatch"
+    if spark.conf.get(key) == "10000":
+        spark.conf.set(key, str(rows))
+
+
 def clear(spark: SparkSession) -> None:
     """Remove the tables written so far; for a caller who has stored every result that read them."""
     jvm, conf = spark.sparkContext._jvm, spark.sparkContext._jsc.hadoopConfiguration()

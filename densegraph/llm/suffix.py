@@ -34,7 +34,7 @@ from .textscan import U64
 
 GRAM = 24
 #: Anchors that a task gathers before it combines them (50 bytes each).
-FLUSH = 1_000_000
+FLUSH = 500_000
 NOBODY = -(1 << 63)
 #: Document ids that are broadcast at most (8 bytes each).
 BROADCAST_IDS = 500_000

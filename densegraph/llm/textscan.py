@@ -12,7 +12,7 @@ import numpy as np
 import pyarrow as pa
 import pyarrow.compute as pc
 
-GROUP = 1 << 20
+GROUP = 1 << 19
 U64 = np.uint64
 
 #: A space and the control characters from tab to carriage return end a word.

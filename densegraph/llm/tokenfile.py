@@ -28,7 +28,7 @@ from pyspark.sql import functions as F
 from . import encode
 
 BLOCK = 256
-SEGMENT = 1 << 16
+SEGMENT = 1 << 14
 MAGIC = b"PFB1"
 _HEAD = struct.Struct("<4sQII")
 
@@ -131,7 +131,7 @@ def write(docs: DataFrame, path: str, end_id: int, tokenizer: str | None = None,
         if ids:
             yield flush()
 
-    rows.mapInArrow(pack_all, SCHEMA).write.parquet(path)
+    rows.mapInArrow(pack_all, SCHEMA).write.option("parquet.block.size", 16 << 20).parquet(path)
 
 
 SCHEMA = "shard int, seq int, before long, n_tokens long, docs array<long>, lengths array<long>, payload binary"
