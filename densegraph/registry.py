@@ -12,7 +12,7 @@ from .session import ship
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
 ORACLES: dict[str, str] = {}
 #: Modules that register queries.
-MODULES = ("plans.graph_queries", "plans.workloads")
+MODULES = ("plans.graph_queries", "plans.workloads", "plans.relational", "plans.stream_queries")
 
 
 def register(name: str, sql: str | None = None):

@@ -150,8 +150,8 @@ def sized_cliques_sql(most: int, seed: int = 5) -> str:
     chunk = 64 * most
     size = f"(1 + {modular(f'c * 1000 + i', seed)} % {most})"
     return (
-        f"WITH n AS (SELECT CAST(o_orderkey - 1 AS BIGINT) AS node, CAST(floor((o_orderkey - 1) / {float(chunk)}) AS BIGINT) AS c FROM {{orders}}), "
-        f"k AS (SELECT c, i, {size} AS s FROM (SELECT DISTINCT c FROM n) d CROSS JOIN (SELECT CAST(o_orderkey - 1 AS BIGINT) AS i FROM {{orders}} WHERE o_orderkey <= {min(1000, chunk)}) j), "
+        f"WITH n AS (SELECT CAST(o_orderkey AS BIGINT) AS node, CAST(floor(o_orderkey / {float(chunk)}) AS BIGINT) AS c FROM {{orders}}), "
+        f"k AS (SELECT c, i, {size} AS s FROM (SELECT DISTINCT c FROM n) d CROSS JOIN (SELECT CAST(o_orderkey AS BIGINT) AS i FROM {{orders}} WHERE o_orderkey < {min(1000, chunk)}) j), "
         "r AS (SELECT c, i, s, sum(s) OVER (PARTITION BY c ORDER BY i ROWS UNBOUNDED PRECEDING) AS e FROM k), "
         f"q AS (SELECT c, i, c * {chunk} + e - s AS lo, c * {chunk} + least(e, {chunk}) AS hi FROM r WHERE e - s < {chunk}) "
         "SELECT CAST(q.c * 1000 + q.i AS BIGINT) AS clique, n.node AS node FROM q JOIN n ON n.c = q.c AND n.node >= q.lo AND n.node < q.hi"
