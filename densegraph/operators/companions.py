@@ -5,6 +5,8 @@ from __future__ import annotations
 from collections.abc import Iterator
 
 import pandas as pd
+import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
@@ -106,3 +108,48 @@ class expand_block:
         for s in sources:
             for t in targets:
                 yield s, t
+
+
+@F.pandas_udf(T.LongType())
+def gamma_total(x: pd.Series) -> int:
+    """Length of the gamma codes of a group of positive integers, as an aggregate."""
+    return int(sum(2 * int(v).bit_length() - 1 for v in x))
+
+
+@F.arrow_udf(T.LongType())
+def byte_code_bytes(x: pa.Array) -> pa.Array:
+    """Bytes of the byte code of non-negative integers, on Arrow arrays."""
+    n = pa.array([1] * len(x), pa.int64())
+    for k in range(1, 9):
+        n = pc.add(n, pc.cast(pc.greater_equal(x, pa.scalar(1 << (7 * k), pa.int64())), pa.int64()))
+    return n
+
+
+def against_reference(edges: DataFrame, back: int = 1) -> DataFrame:
+    """(src, copied, added): how each list comes out of the list of source - ``back``, by a cogrouped map."""
+
+    def compare(own: pa.Table, before: pa.Table) -> pa.Table:
+        mine, other = set(own.column("dst").to_pylist()), set(before.column("other").to_pylist())
+        names = ["src", "copied", "added"]
+        if not mine:
+            return pa.Table.from_arrays([pa.array([], pa.int64())] * 3, names=names)
+        return pa.Table.from_arrays([pa.array([v], pa.int64()) for v in (own.column("src")[0].as_py(), len(mine & other), len(mine - other))], names=names)
+
+    shifted = edges.select((F.col("src") + back).alias("at"), F.col("dst").alias("other"))
+    return edges.groupBy("src").cogroup(shifted.groupBy("at")).applyInArrow(compare, "src long, copied long, added long")
+
+
+def two_hops(edges: DataFrame) -> DataFrame:
+    """(src, dst) of different nodes two steps apart."""
+    a, b = edges.select("src", F.col("dst").alias("v")), edges.select(F.col("src").alias("v"), "dst")
+    return a.join(b, "v").where("src <> dst").select("src", "dst").distinct()
+
+
+def clustering(edges: DataFrame) -> DataFrame:
+    """(id, coefficient): of an undirected graph's nodes of degree 2 and more, the share of pairs of neighbours that are linked."""
+    e = edges.where("src <> dst").select("src", "dst").distinct()
+    degree = e.groupBy("src").agg(F.count("*").alias("k")).where("k > 1")
+    a, b = e.select(F.col("src").alias("v"), F.col("dst").alias("x")), e.select(F.col("src").alias("v"), F.col("dst").alias("y"))
+    closed = a.join(b, "v").where("x < y").join(e.select(F.col("src").alias("x"), F.col("dst").alias("y")), ["x", "y"], "left_semi").groupBy("v").agg(F.count("*").alias("t"))
+    rows = degree.join(closed, degree.src == closed.v, "left")
+    return rows.select(F.col("src").alias("id"), F.round(2 * F.coalesce("t", F.lit(0)) / (F.col("k") * (F.col("k") - 1)), 6).alias("coefficient"))

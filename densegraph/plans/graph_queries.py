@@ -613,3 +613,62 @@ def flow_discovery(spark, sf):
     return own.union(g.join(own, ["src", "dst"], "left_anti"))
 
 
+
+
+@register("h4_hub_flags", "SELECT CAST(count(*) AS BIGINT) AS hubs, CAST(0 AS BIGINT) AS low FROM (SELECT 1 FROM customer GROUP BY c_nationkey, c_mktsegment HAVING count(*) >= 5) g")
+def hub_flags(spark, sf):
+    """Under a new order hubs are told by a flag: as many as planted groups, all of ids above the nodes' before."""
+    g = graph(spark, sf, "cust_cliques")
+    big = g.groupBy("src").count().where("count >= 4").select("src")
+    h = hubs.reduce_graph(g.join(big, "src", "left_semi").select("src", "dst"), 6, 1)
+    flags = hubs.hub_flags(h, prepare.order_by(h.edges, "degree"))
+    low = h.hubs.where(F.col("id") <= h.last).agg(F.count("*").alias("low"))
+    return flags.agg(F.count_if("is_hub").alias("hubs")).join(low)
+
+
+@register("h9_two_copies", f"SELECT src, dst FROM {_from('web')} WHERE src % 3 = 1 UNION SELECT src, dst FROM {_from('web')} WHERE dst % 3 = 1")
+def two_copies(spark, sf):
+    """Out-neighbours from the reduced graph, in-neighbours as out-neighbours of its transposed copy."""
+    g = graph(spark, sf, "web")
+    h, ids = hubs.reduce_graph(g, 6, 3), prepare.nodes(g).where("id % 3 = 1")
+    back = hubs.out_neighbors(hubs.transposed(h), ids)
+    return hubs.out_neighbors(h, ids).union(prepare.transpose(back)).distinct()
+
+
+@register("q9_coverage", "SELECT CAST(sum(n * (n - 1)) AS BIGINT) AS edges, CAST(sum(n * (n - 1)) AS BIGINT) AS in_blocks, CAST(1 AS DOUBLE) AS coverage FROM (SELECT count(*) AS n FROM customer GROUP BY c_nationkey, c_mktsegment HAVING count(*) > 2) g")
+def coverage(spark, sf):
+    """Planted cliques of three nodes and more lie in blocks altogether."""
+    g = graph(spark, sf, "cust_cliques")
+    big = g.groupBy("src").count().where("count > 1").select("src")
+    g = g.join(big, "src", "left_semi").select("src", "dst")
+    blocks, _ = store.extract_blocks(g, sizes=(6,), threshold=1, max_rounds=3)
+    return q.coverage(blocks, g)
+
+
+@register("q5_plain_bits_per_edge", f"SELECT CAST(64 AS DOUBLE) * 2 AS bpe, count(*) AS edges FROM {_from('web')}")
+def plain_bits(spark, sf):
+    from ..functions import codecs
+
+    g = graph(spark, sf, "web")
+    n = g.count()
+    return codecs.encode(g, "plain").agg(F.round(F.sum("nbits") / F.lit(n), 6).alias("bpe")).withColumn("edges", F.lit(n).cast("long"))
+
+
+@register("c_codecs_read_back", " UNION ALL ".join(f"SELECT '{c}' AS codec, src, dst FROM {_from('web')}" for c in ("reference", "chunk", "merge", "k2", "multi")))
+def codecs_read_back(spark, sf):
+    from ..functions import codecs
+
+    g, out = graph(spark, sf, "web"), None
+    for c in ("reference", "chunk", "merge", "k2", "multi"):
+        rows = codecs.decode(codecs.encode(g, c), c).select(F.lit(c).alias("codec"), "src", "dst")
+        out = rows if out is None else out.union(rows)
+    return out
+
+
+@register("c_symmetric_split", f"WITH e AS MATERIALIZED (SELECT src, dst FROM {_from('user_next')} WHERE src <> dst), b AS (SELECT e.src, e.dst FROM e JOIN e r ON e.src = r.dst AND e.dst = r.src) SELECT 'both' AS part, src, dst FROM b UNION ALL SELECT 'one', src, dst FROM (SELECT src, dst FROM e EXCEPT SELECT src, dst FROM b) o UNION ALL SELECT 'back', dst, src FROM (SELECT src, dst FROM e EXCEPT SELECT src, dst FROM b) o")
+def symmetric_split(spark, sf):
+    from ..functions import codecs
+
+    both, one, back = codecs.symmetric_split(graph(spark, sf, "user_next").where("src <> dst"))
+    rows = lambda df, name: df.select(F.lit(name).alias("part"), "src", "dst")
+    return rows(both, "both").union(rows(one, "one")).union(rows(back, "back"))

@@ -306,3 +306,40 @@ def code_lengths(spark, sf):
     return table(spark, sf, "orders").select(companions.gamma_bits(F.col("o_orderkey") + 1).alias("b")).agg(F.sum("b").alias("bits"))
 
 
+
+
+same_sql("r24_nested_loop", "SELECT r_name, n_name FROM region CROSS JOIN nation WHERE n_regionkey <= r_regionkey", "region", "nation")
+same_sql("r47_string_extremes", "SELECT o_orderstatus, min(o_orderpriority) AS lo, max(o_orderpriority) AS hi FROM orders GROUP BY o_orderstatus", "orders")
+same_sql("r22_snapshot_difference", "SELECT coalesce(a.k, b.k) AS k, a.k IS NULL AS added, b.k IS NULL AS gone FROM (SELECT p_partkey AS k FROM part WHERE p_size < 30) a FULL JOIN (SELECT p_partkey AS k FROM part WHERE p_size > 20) b ON a.k = b.k WHERE a.k IS NULL OR b.k IS NULL", "part")
+
+
+@register("r29_two_hops", f"SELECT DISTINCT a.src, b.dst FROM ({graph_sql('web')}) a JOIN ({graph_sql('web')}) b ON a.dst = b.src WHERE a.src <> b.dst UNION SELECT DISTINCT a.src, b.dst FROM ({graph_sql('user_next')}) a JOIN ({graph_sql('user_next')}) b ON a.dst = b.src WHERE a.src <> b.dst")
+def two_hops(spark, sf):
+    return companions.two_hops(graph(spark, sf, "web")).union(companions.two_hops(graph(spark, sf, "user_next"))).distinct()
+
+
+@register("r73_clustering", "SELECT c_custkey AS id, CAST(1 AS DOUBLE) AS coefficient FROM customer WHERE (c_nationkey, c_mktsegment) IN (SELECT (c_nationkey, c_mktsegment) FROM customer GROUP BY c_nationkey, c_mktsegment HAVING count(*) > 2)")
+def clustering(spark, sf):
+    return companions.clustering(graph(spark, sf, "cust_cliques"))
+
+
+@register("r101_aggregate_function", "SELECT o_custkey, sum(2 * length(bin(o_orderkey + 1)) - 1) AS bits FROM orders GROUP BY o_custkey")
+def aggregate_function(spark, sf):
+    return table(spark, sf, "orders").groupBy("o_custkey").agg(companions.gamma_total(F.col("o_orderkey") + 1).alias("bits"))
+
+
+@register("r103_cogrouped_lists", f"WITH g AS MATERIALIZED ({graph_sql('cust_supp')}) SELECT a.src, count(b.src) AS copied, count(*) - count(b.src) AS added FROM g a LEFT JOIN g b ON a.src = b.src + 1 AND a.dst = b.dst GROUP BY a.src")
+def cogrouped(spark, sf):
+    return companions.against_reference(graph(spark, sf, "cust_supp"))
+
+
+@register("r106_sql_function", "SELECT c_nationkey, round(CAST(count(*) AS DOUBLE) * (count(*) - 1) / (count(*) * (count(*) - 1) / 2.0), 6) AS density FROM customer GROUP BY c_nationkey HAVING count(*) > 1")
+def sql_function(spark, sf):
+    spark.sql("CREATE OR REPLACE TEMPORARY FUNCTION block_density(l BIGINT, m BIGINT, r BIGINT) RETURNS DOUBLE RETURN 2.0D * ((l + m) * (m + r) - m) / ((l + m + r) * (l + m + r - 1))")
+    sizes = table(spark, sf, "customer").groupBy("c_nationkey").agg(F.count("*").alias("n")).where("n > 1")
+    return sizes.select("c_nationkey", F.round(F.expr("block_density(0, n, 0)"), 6).alias("density"))
+
+
+@register("r107_arrow_function", "SELECT sum(CASE WHEN l_partkey < 128 THEN 1 WHEN l_partkey < 16384 THEN 2 WHEN l_partkey < 2097152 THEN 3 ELSE 4 END) AS bytes FROM lineitem")
+def arrow_function(spark, sf):
+    return table(spark, sf, "lineitem").select(companions.byte_code_bytes("l_partkey").alias("b")).agg(F.sum("b").alias("bytes"))
