@@ -22,10 +22,19 @@ def _begin(spark: SparkSession) -> None:
     scratch.clear(spark)
 
 
-def _keep(docs: DataFrame, kept: DataFrame) -> DataFrame:
-    """The rows of ``docs`` whose doc_id is among those of ``kept``; a null id is an id of its own."""
-    ids = kept.select(F.col("doc_id").alias("__kept")).distinct()
-    return docs.join(ids, F.col("doc_id").cast("long").eqNullSafe(F.col("__kept")), "left_semi")
+#: Ids (8 bytes each) that are broadcast at most; more are joined by a shuffle.
+BROADCAST_IDS = 500_000
+
+
+def _drop(docs: DataFrame, verdicts: DataFrame) -> DataFrame:
+    """``docs`` without the ids of which no verdict (doc_id, keep) is to keep; a null id is an id of its own.
+
+    What goes is little beside what stays, so the texts aren't shuffled unless many ids go.
+    """
+    gone = verdicts.groupBy(F.col("doc_id").alias("__gone")).agg(F.max("keep").alias("__keep")).where("NOT __keep").select("__gone")
+    gone = scratch.stored(gone, "gone")
+    gone = F.broadcast(gone) if gone.count() <= BROADCAST_IDS else gone
+    return docs.join(gone, F.col("doc_id").cast("long").eqNullSafe(F.col("__gone")), "left_anti")
 
 
 def language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -36,13 +45,13 @@ def language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     _begin(spark)
     out = langid.held_out(F.col("doc_id"), 3, 1)
     model = langid.train(docs.where(~out).select("text", "lang"))
-    return _keep(docs, langid.identify(docs, model).where("lang_pred <> 'und' and score >= 0.5"))
+    return _drop(docs, langid.identify(docs, model).selectExpr("doc_id", "lang_pred <> 'und' AND score >= 0.5 AS keep"))
 
 
 def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Keeps the document of least id of each group of near duplicates (similarity 0.8 of five-word shingles)."""
     _begin(spark)
-    return _keep(docs, neardup.near_duplicates(docs, percent=80).where("kept"))
+    return _drop(docs, neardup.near_duplicates(docs, percent=80).select("doc_id", F.col("kept").alias("keep")))
 
 
 def repeated_passages(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -63,8 +72,7 @@ def decontamination(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFr
     """Drops documents that hold ten words in a row of a test item (or a whole shorter one)."""
     _begin(spark)
     found = decontam.decontaminate(docs, spark.read.parquet(f"{sf_dir}/benchmark.parquet"), window=10)
-    bad = found.where("n_hit > 0").select(F.col("doc_id").alias("__hit")).distinct()
-    return docs.join(bad, F.col("doc_id").cast("long").eqNullSafe(F.col("__hit")), "left_anti")
+    return _drop(docs, found.groupBy("doc_id").agg((F.max("n_hit") == 0).alias("keep")))
 
 
 def packed(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
