@@ -4,13 +4,12 @@ Counting. Each task counts words and pairs of its training texts by hash, and de
 bits of the hash (*ranges*). A range's task adds them up; it owns one segment of the filter. A count c has the
 level 1 + floor(log2 c), and for an n-gram of level q the events (n-gram, 2) to (n-gram, q) are set, so that
 repeated membership probes with rising levels give back its level, hence its count within a factor of two.
-Singletons have no event. The filter is bounded by ``max_bits``; with more events than that allows, segments get
-fewer bits an event.
+Singletons have no event. A segment has ``bits_per_event`` bits for each event, however many there are.
 
 Scoring. P(w | v) = weight * c(v, w) / c(v) + (1 - weight) * (c(w) + 1) / (N + V + 1), all counts by probes; where
-c(v) isn't known, the second part stands alone. Beside it stands the exact add-one unigram score: texts are put
-in blocks, each block asks the ranges for the counts of its distinct words, and gets them in the order of its
-question. So no task holds the vocabulary.
+c(v) isn't known, the second part stands alone. Beside it stands the exact add-one unigram score. Texts are put in
+blocks; each block asks the ranges for its distinct words and pairs, and gets levels (and the words' exact counts)
+in the order of its question. So no task holds the vocabulary or more of the filter than a segment.
 """
 
 from __future__ import annotations
@@ -30,6 +29,8 @@ START, END = U64(0x243F6A8885A308D3), U64(0x13198A2E03707344)
 HELD, BLOCK = 3_000_000, 16_000_000
 PROBES, LEVELS = 5, 40
 ONE, TWO, STATS = 0, 1, 2
+#: The middle of the range of counts that each level stands for.
+MIDDLE = np.array([0.0, 0.0, *(1.5 * 2.0 ** (q - 1) for q in range(2, LEVELS))])
 
 
 def _packed(hashes: np.ndarray, counts: np.ndarray | None = None) -> bytes:
@@ -56,6 +57,16 @@ def _unpacked(blob: bytes, counted: bool = True) -> tuple[np.ndarray, np.ndarray
     return hashes, counts
 
 
+def _question(words: np.ndarray, pairs: np.ndarray) -> bytes:
+    head = _packed(words)
+    return len(head).to_bytes(8, "little") + head + _packed(pairs)
+
+
+def _asked(blob: bytes) -> tuple[np.ndarray, np.ndarray]:
+    n = 8 + int.from_bytes(blob[:8], "little")
+    return _unpacked(blob[8:n], counted=False)[0], _unpacked(blob[n:], counted=False)[0]
+
+
 def _added(hashes: list[np.ndarray], counts: list[np.ndarray]) -> tuple[np.ndarray, np.ndarray]:
     h, c = (np.concatenate(x) if x else np.zeros(0, k) for x, k in ((hashes, U64), (counts, np.int64)))
     if not len(h):
@@ -116,30 +127,33 @@ class Filter:
             out[alive] = (self.data[place >> 3] >> (place & 7).astype(np.uint8)) & 1
         return out
 
-    def counts(self, hashes: np.ndarray) -> np.ndarray:
-        """The middle of the range of counts that each n-gram's level stands for; 0 without one."""
-        out, alive = np.zeros(len(hashes)), np.arange(len(hashes))
+    def levels(self, hashes: np.ndarray) -> np.ndarray:
+        """The level of each n-gram; 0 without one."""
+        out, alive = np.zeros(len(hashes), np.uint8), np.arange(len(hashes))
         for level in range(2, LEVELS):
             alive = alive[self.has(hashes[alive], level)]
             if not len(alive):
                 break
-            out[alive] = 1.5 * 2.0 ** (level - 1)
+            out[alive] = level
         return out
 
+    def counts(self, hashes: np.ndarray) -> np.ndarray:
+        return MIDDLE[self.levels(hashes)]
+
 
 def _places(hashes: np.ndarray, level: int, k: int, size) -> np.ndarray:
     return (textscan.mix(hashes + U64((level * PROBES + k) * 0x9E3779B97F4A7C15 & (1 << 64) - 1)) % np.asarray(size).astype(U64)).astype(np.int64)
 
 
-def segment(hashes: np.ndarray, counts: np.ndarray, most_bits: int, bits_per_event: int) -> bytes:
-    """The filter's segment for these n-grams."""
+def segment(hashes: np.ndarray, counts: np.ndarray, most_bits: int | None, bits_per_event: int) -> bytes:
+    """The filter's segment for these n-grams, of ``most_bits`` at most if that is given."""
     level = np.array([int(c).bit_length() for c in range(256)], np.int64)[np.minimum(counts, 255)]
     over = counts > 255
     level[over] = np.floor(np.log2(counts[over])).astype(np.int64) + 1
     events = int(np.maximum(level - 1, 0).sum())
     if not events:
         return b""
-    size = max(64, min(most_bits, events * bits_per_event)) // 8 * 8
+    size = max(64, events * bits_per_event if most_bits is None else min(most_bits, events * bits_per_event)) // 8 * 8
     bits = np.zeros(size, bool)
     for q in range(2, int(level.max()) + 1):
         own = hashes[level >= q]
@@ -148,7 +162,7 @@ def segment(hashes: np.ndarray, counts: np.ndarray, most_bits: int, bits_per_eve
     return np.packbits(bits, bitorder="little").tobytes()
 
 
-def score(docs: DataFrame, folds: int = 7, fold: int = 2, weight: float = 0.6, max_bits: int = 1 << 29, bits_per_event: int = 8, doc: str = "doc_id", text: str = "text") -> DataFrame:
+def score(docs: DataFrame, folds: int = 7, fold: int = 2, weight: float = 0.6, bits_per_event: int = 8, doc: str = "doc_id", text: str = "text") -> DataFrame:
     """One row for each row of ``docs``: doc_id, held_out, n_tokens, n_known, train_tokens, base_score, score.
 
     Training rows are those whose crc32 of the id as text, modulo ``folds``, isn't ``fold`` (a null id counts as 0).
@@ -186,7 +200,7 @@ def score(docs: DataFrame, folds: int = 7, fold: int = 2, weight: float = 0.6, m
         def done(k, got, read):
             h, c = _added(got[ONE][0], got[ONE][1])
             g, n = _added(got[TWO][0], got[TWO][1])
-            both = segment(np.concatenate((h, g)), np.concatenate((c, n)), max_bits >> bits, bits_per_event)
+            both = segment(np.concatenate((h, g)), np.concatenate((c, n)), None, bits_per_event)
             stats = np.array([c.sum(), len(h), read], "<i8").tobytes()
             return _rows([(k, ONE, _packed(h, c)), (k, TWO, both), (k, STATS, stats)])
 
@@ -210,18 +224,17 @@ def score(docs: DataFrame, folds: int = 7, fold: int = 2, weight: float = 0.6, m
     counts = scratch.stored(counts, "counts")
     stats = sum((np.frombuffer(r["blob"], "<i8") for r in counts.where(F.col("kind") == STATS).select("blob").collect()), np.zeros(3, np.int64))
     total, distinct, read = (int(x) for x in stats)
-    model = spark.sparkContext.broadcast(Filter([(r["bucket"], bytes(r["blob"])) for r in counts.where(F.col("kind") == TWO).select("bucket", "blob").collect()], bits))
 
     blocks = max(parts, -(-read // BLOCK))
     placed = rows.withColumn("block", F.pmod(F.xxhash64("doc_id", "text"), F.lit(blocks)).cast("int")).repartition(parts, "block")
 
     def ask(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         def done(block, seen):
-            h = np.unique(np.concatenate(seen))
-            at = _ranges(h, bits)
-            return _rows([(k, block, _packed(h[a:b])) for k, (a, b) in enumerate(zip(at[:-1], at[1:], strict=True)) if b > a])
+            h, g = (np.unique(np.concatenate(x)) for x in seen)
+            at, to = _ranges(h, bits), _ranges(g, bits)
+            return _rows([(k, block, _question(h[a:b], g[c:d])) for k, (a, b, c, d) in enumerate(zip(at[:-1], at[1:], to[:-1], to[1:], strict=True)) if b > a or d > c])
 
-        last, seen, size = None, [], 0
+        last, seen, size, most = None, ([], []), 0, HELD
         for batch in batches:
             names = batch.column(batch.schema.get_field_index("block")).to_numpy()
             edge = np.flatnonzero(np.diff(names)) + 1
@@ -230,36 +243,42 @@ def score(docs: DataFrame, folds: int = 7, fold: int = 2, weight: float = 0.6, m
                     continue
                 if last is not None and names[a] != last:
                     yield done(last, seen)
-                    seen, size = [], 0
+                    seen, size, most = ([], []), 0, HELD
                 last = int(names[a])
-                for _, _, words, _ in tokens(batch.column(batch.schema.get_field_index("text")).slice(a, b - a)):
-                    seen.append(np.unique(words))
-                    size += len(seen[-1])
-                    if size > HELD:
-                        seen = [np.unique(np.concatenate(seen))]
-                        size = len(seen[0])
+                for _, _, words, first in tokens(batch.column(batch.schema.get_field_index("text")).slice(a, b - a)):
+                    for x, own in zip(seen, (words, _pairs(words, first)[1]), strict=True):
+                        x.append(np.unique(own))
+                        size += len(x[-1])
+                    if size > most:
+                        seen = tuple([np.unique(np.concatenate(x))] for x in seen)
+                        size = sum(len(x[0]) for x in seen)
+                        most = max(HELD, 2 * size)
         if last is not None:
             yield done(last, seen)
 
     def answer(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        last, known = None, None
+        last, known, own = None, None, None
         for batch in batches:
             for k, block, blob in zip(*(batch.column(i).to_pylist() for i in range(3)), strict=True):
                 if k != last:
-                    last, known = k, (np.zeros(0, U64), np.zeros(0, np.int64))
-                if block < 0:
+                    last, known, own = k, (np.zeros(0, U64), np.zeros(0, np.int64)), Filter([], 0)
+                if block == -1 - ONE:
                     known = _unpacked(blob)
                     continue
-                h, _ = _unpacked(blob, counted=False)
+                if block == -1 - TWO:
+                    own = Filter([(0, blob)], 0)
+                    continue
+                h, g = _asked(blob)
                 got = np.zeros(len(h), np.int64)
                 if len(known[0]):
                     at = np.minimum(np.searchsorted(known[0], h), len(known[0]) - 1)
                     same = known[0][at] == h
                     got[same] = known[1][at[same]]
-                yield _rows([(block, k, got.astype("<u4").tobytes() if got.max() < 1 << 32 else got.astype("<u8").tobytes())])
+                levels = own.levels(np.concatenate((h, g))).tobytes()
+                yield _rows([(block, k, levels + (got.astype("<u4") if got.max(initial=0) < 1 << 32 else got.astype("<u8")).tobytes())])
 
     asked = placed.sortWithinPartitions("block").mapInArrow(ask, sql)
-    known = counts.where(F.col("kind") == ONE).select("bucket", F.lit(-1).alias("kind"), "blob")
+    known = counts.where(F.col("kind").isin(ONE, TWO)).select("bucket", (-1 - F.col("kind")).alias("kind"), "blob")
     answers = asked.union(known).repartition(parts, "bucket").sortWithinPartitions("bucket", "kind").mapInArrow(answer, "block int, part int, blob binary")
 
     schema = pa.schema([("doc_id", pa.int64()), ("held_out", pa.bool_()), ("n_tokens", pa.int64()), ("n_known", pa.int64()), ("train_tokens", pa.int64()), ("base_score", pa.float64()), ("score", pa.float64())])
@@ -268,22 +287,24 @@ def score(docs: DataFrame, folds: int = 7, fold: int = 2, weight: float = 0.6, m
     def rate(left: pa.Table, right: pa.Table) -> pa.Table:
         if not left.num_rows:
             return pa.Table.from_pylist([], schema=schema)
-        text, filter_ = left.column("text").combine_chunks(), model.value
-        rows = list(tokens(text))
+        rows = list(tokens(left.column("text").combine_chunks()))
         h = np.unique(np.concatenate([np.unique(words) for _, _, words, _ in rows]))
-        at = _ranges(h, bits)
-        c = np.zeros(len(h))
+        g = np.unique(np.concatenate([np.unique(_pairs(words, first)[1]) for _, _, words, first in rows]))
+        at, to = _ranges(h, bits), _ranges(g, bits)
+        c, level, level_two = np.zeros(len(h)), np.zeros(len(h), np.uint8), np.zeros(len(g), np.uint8)
         for k, blob in zip(right.column("part").to_pylist(), right.column("blob").to_pylist(), strict=True):
-            n = at[k + 1] - at[k]
-            c[at[k] : at[k + 1]] = np.frombuffer(blob, f"<u{len(blob) // n}")
-        rough = filter_.counts(h)
+            n, m = at[k + 1] - at[k], to[k + 1] - to[k]
+            level[at[k] : at[k + 1]] = np.frombuffer(blob, np.uint8, n)
+            level_two[to[k] : to[k + 1]] = np.frombuffer(blob, np.uint8, m, n)
+            if n:
+                c[at[k] : at[k + 1]] = np.frombuffer(blob, f"<u{(len(blob) - n - m) // n}", offset=n + m)
+        rough = MIDDLE[level]
         exact, alone = np.log10(c + 1), (rough + 1) / (total + distinct + 1)
         out = [[], [], [], []]
         for _, _, words, first in rows:
             own = np.searchsorted(h, words)
             before, pair = _pairs(words, first)
-            pair, back = np.unique(pair, return_inverse=True)
-            both = filter_.counts(pair)[back]
+            both = MIDDLE[level_two[np.searchsorted(g, pair)]]
             prior = rough[np.searchsorted(h, np.where(before == START, END, before))]  # as many starts as ends
             share = np.minimum(1.0, both / np.maximum(prior, 1.0))
             p = np.where(prior > 0, weight * share + (1 - weight) * alone[own], alone[own])

@@ -77,3 +77,15 @@ def test_packed():
 def test_query(spark, sf):
     rows = [(r.doc_id, r.text) for r in spark.read.parquet(f"{sf}/documents.parquet").collect()]
     same(QUERIES["op9_bloom_filter_lm"](spark, sf).collect(), brute(rows), 0.02)
+
+
+def test_filter_follows_its_events(spark, monkeypatch):
+    """Every segment gets its bits for each event, and no filter goes to all tasks."""
+    assert "max_bits" not in lm.score.__code__.co_varnames
+    rng = np.random.default_rng(5)
+    h = np.unique(rng.integers(0, 1 << 63, 1 << 17).astype(np.uint64))
+    assert len(lm.segment(h, np.full(len(h), 2), None, 8)) == len(h)
+    rows = [(k, "the cat sat on the mat") for k in range(40)]
+    want = brute(rows)
+    monkeypatch.setattr(type(spark.sparkContext), "broadcast", lambda *_: 1 / 0)
+    same(lm.score(spark.createDataFrame(rows, "doc_id long, text string"), bits_per_event=64).collect(), want, 1e-6)
