@@ -18,29 +18,60 @@ from pyspark.sql import functions as F
 
 from . import suffix
 from .suffix import NOBODY, RANGES
+from .textscan import mix
 
 #: A sentence ends behind . ! ? and what closes it, before white space, or with the line.
 END = re.compile(r"[.!?]+[\"')\]]*\s+|\n+\s*")
-#: A longer sentence is cut behind each of so many words, so that a passage of few long sentences has runs too.
-LONGEST = 16
+#: A sentence is also cut behind each word whose hash, with that of the word before it, is the least of so many words
+#: to either side: equal passages get equal cuts wherever they begin. A unit has at most ``LONGEST`` words.
+NEAR, LONGEST = 3, 16
 WORD = re.compile(r"\S+\s*")
 RUNS = 4
 _RUN = ("<u8", "<u8", "<i8", "<u2", "<u4")  # two hashes, document, tag, first sentence
 
 
+class _Hashes(dict):
+    """64-bit hashes of words, each computed once."""
+
+    def __missing__(self, word: str) -> int:
+        if len(self) > 200_000:
+            self.clear()
+        self[word] = h = xxhash.xxh3_64_intdigest(word)
+        return h
+
+
+_hashes = _Hashes()
+
+
+def _cuts(text: str, ends: list[int]) -> list[int]:
+    """Where the text is cut, given the ends of its sentences."""
+    stops = np.array([m.end() for m in WORD.finditer(text)], np.int64)
+    n = len(stops)
+    if not n:
+        return ends
+    h = np.array([_hashes[w] for w in text.lower().split()], np.uint64)
+    h[1:] = mix(h[:-1] * np.uint64(0x9E3779B97F4A7C15) + h[1:])
+    last = np.isin(stops, ends)  # words that end a sentence
+    last[-1] = True
+    least = np.zeros(n, bool)
+    least[NEAR : n - NEAR] = True
+    for k in range(1, NEAR + 1):
+        below = h[k:] < h[:-k]
+        least[k:] &= below
+        least[:-k] &= h[:-k] < h[k:]
+    for k in range(-NEAR, NEAR):  # the whole neighbourhood is of one sentence
+        least[max(0, -k) : n - max(0, k)] &= ~last[max(0, k) : n - max(0, -k)]
+    cut = np.flatnonzero(least | last)
+    words = np.diff(cut, prepend=-1)
+    long = np.flatnonzero(words > LONGEST)
+    more = [np.arange(cut[x] - words[x] + LONGEST, cut[x], LONGEST) for x in long]
+    return sorted({*ends, *stops[cut].tolist(), *(stops[np.concatenate(more)].tolist() if more else ())})
+
+
 def sentences(text: str) -> list[str]:
-    """The sentences of a text with the white space behind them; joined they are the text."""
-    out, at = [], 0
-    for end in [m.end() for m in END.finditer(text)] + [len(text)]:
-        part = text[at:end]
-        if part.count(" ") < LONGEST:
-            out.append(part)
-        else:
-            words = [m.end() for m in WORD.finditer(part)][LONGEST - 1 :: LONGEST]
-            cuts = [0, *(x for x in words if x < len(part)), len(part)]
-            out += [part[a:b] for a, b in zip(cuts, cuts[1:], strict=False)]
-        at = end
-    return [x for x in out if x]
+    """The sentences of a text, cut by content, with the white space behind them; joined they are the text."""
+    cuts = [0, *_cuts(text, [*(m.end() for m in END.finditer(text)), len(text)])]
+    return [text[a:b] for a, b in zip(cuts, cuts[1:], strict=False) if b > a]
 
 
 def _runs(text: str, run: int) -> np.ndarray:

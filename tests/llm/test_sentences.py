@@ -42,3 +42,18 @@ def test_query(spark, sf):
     rows = [(r.doc_id, r.text) for r in spark.read.parquet(f"{sf}/documents.parquet").collect()]
     got = QUERIES["op2_sentence_spans"](spark, sf).collect()
     assert sorted(((r.doc_id, r.n_sentences, r.n_removed, r.kept_text) for r in got), key=str) == brute(rows, 3)
+
+
+def test_passages_inside_other_sentences(spark):
+    """Every repeated passage of 50 words loses a run, at any offset in host sentences without ends."""
+    rng = random.Random(8)
+    words = lambda n: [f"w{rng.randrange(3000)}" for _ in range(n)]
+    rows = []
+    for k in range(300):
+        passage = words(50)
+        if k % 2:  # sentences of 12 words
+            passage = [w + "." if i % 12 == 11 else w for i, w in enumerate(passage)]
+        rows += [(2 * k, " ".join(words(rng.randrange(40)) + passage + words(20))), (2 * k + 1, " ".join(words(rng.randrange(40)) + passage + words(20)))]
+    got = {r.doc_id: r.n_removed for r in sentences.remove_repeats(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
+    assert not any(got[2 * k] for k in range(300))
+    assert all(got[2 * k + 1] >= 3 for k in range(300))
