@@ -6,6 +6,8 @@ kinds of nodes share no ids.
 
 from __future__ import annotations
 
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
@@ -119,16 +121,54 @@ def user_keys(spark: SparkSession, sf_dir: str) -> DataFrame:
 USER_KEYS_SQL = f"SELECT DISTINCT user_id AS src, CAST(json_extract_string(props, '$.k') AS BIGINT) + {SHIFT} AS dst FROM events WHERE user_id IS NOT NULL AND json_extract_string(props, '$.k') IS NOT NULL"
 
 
+#: Vectors of a block, on average.
+BLOCK = 4096
+
+
 def vector_neighbours(spark: SparkSession, sf_dir: str, k: int = 10) -> DataFrame:
-    """Vector → its k most similar vectors of the same label; ties go to the lesser id."""
-    v = table(spark, sf_dir, "embeddings").select("vec_id", "label", "embedding")
-    norm = lambda c: F.sqrt(F.aggregate(c, F.lit(0.0), lambda s, x: s + x.cast("double") * x.cast("double")))
-    v = v.withColumn("norm", norm(F.col("embedding")))
-    a, b = (v.select("label", *(F.col(c).alias(c + i) for c in ("vec_id", "embedding", "norm"))) for i in "ab")
-    dot = F.aggregate(F.zip_with("embeddinga", "embeddingb", lambda x, y: x.cast("double") * y.cast("double")), F.lit(0.0), lambda s, x: s + x)
-    pairs = a.join(b, "label").where("vec_ida <> vec_idb").select(F.col("vec_ida").alias("src"), F.col("vec_idb").alias("dst"), (dot / (F.col("norma") * F.col("normb"))).alias("cosine"))
-    best = F.row_number().over(Window.partitionBy("src").orderBy(F.desc("cosine"), "dst"))
-    return pairs.withColumn("r", best).where(F.col("r") <= k).select("src", "dst")
+    """Vector → its k most similar vectors of all, exactly; ties (cosines to 2^-40) go to the lesser id.
+
+    Every block of vectors meets every block, so the work grows with the square of the table. A vector of length 0
+    has no cosine and is left out.
+    """
+    return nearest(table(spark, sf_dir, "embeddings"), k)
+
+
+def nearest(vectors: DataFrame, k: int) -> DataFrame:
+    """(src, dst) of the k most similar vectors of each of (vec_id, embedding)."""
+    v = vectors.select(F.col("vec_id").cast("long").alias("id"), F.col("embedding").cast("array<double>").alias("x")).dropna()
+    blocks = max(1, -(-v.count() // BLOCK))
+    v = v.withColumn("own", F.pmod(F.xxhash64("id"), F.lit(blocks)).cast("int")).withColumn("other", F.explode(F.sequence(F.lit(0), F.lit(blocks - 1))))
+
+    def units(t: pa.Table) -> tuple[np.ndarray, np.ndarray]:
+        """Ids, ascending, and their vectors scaled to length 1."""
+        ids = t.column("id").to_numpy()
+        x = t.column("x").combine_chunks().flatten().to_numpy(zero_copy_only=False).reshape(len(ids), -1)
+        norm = np.sqrt((x * x).sum(1))
+        order = np.argsort(ids, kind="stable")
+        order = order[norm[order] > 0]
+        return ids[order], x[order] / norm[order, None]
+
+    def best(left: pa.Table, right: pa.Table) -> pa.Table:
+        out = [[np.zeros(0, np.int64)] for _ in range(3)]
+        if left.num_rows and right.num_rows:
+            (a, x), (b, y) = units(left), units(right)
+            n, bits = len(b), len(b).bit_length()
+            most = min(n, k + 1)  # one may be the vector itself
+            for at in range(0, len(a) if n else 0, 512):
+                own = a[at : at + 512]
+                score = np.rint((x[at : at + 512] @ y.T) * 2.0**40).astype(np.int64)
+                top = np.partition((score << bits) | (n - 1 - np.arange(n)), n - most, axis=1)[:, n - most :]
+                dst = b[n - 1 - (top & (1 << bits) - 1)]
+                keep = dst != own[:, None]
+                for o, c in zip(out, (np.broadcast_to(own[:, None], dst.shape), dst, top >> bits), strict=True):
+                    o.append(c[keep])
+        return pa.table({c: np.concatenate(o) for c, o in zip(("src", "dst", "score"), out, strict=True)})
+
+    right = v.select(F.col("other").alias("p"), F.col("own").alias("q"), F.col("id").alias("id"), F.col("x").alias("x"))
+    found = v.groupBy("own", "other").cogroup(right.groupBy("p", "q")).applyInArrow(best, "src long, dst long, score long")
+    rank = F.row_number().over(Window.partitionBy("src").orderBy(F.desc("score"), "dst"))
+    return found.withColumn("r", rank).where(F.col("r") <= k).select("src", "dst")
 
 
 def powerlaw_sql(levels: int, seed: int = 3) -> str:

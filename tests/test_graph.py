@@ -172,3 +172,32 @@ def test_numbers_follow_the_order(spark):
     df = spark.range(1000).selectExpr("id * 7919 % 1009 AS x")
     got = numbered(df.repartition(7), ["x"], "n", 5).orderBy("x").collect()
     assert [r.n for r in got] == list(range(5, 1005))
+
+
+def test_nearest_vectors_are_of_all(spark, sf, monkeypatch):
+    import numpy as np
+    from densegraph.sources import graphs
+
+    ship(spark)
+    monkeypatch.setattr(graphs, "BLOCK", 150)
+    rows = spark.read.parquet(f"{sf}/embeddings.parquet").select("vec_id", "embedding").collect()
+    rows = [(r.vec_id, list(r.embedding)) for r in rows] + [(10_000 + k, list(rows[0].embedding)) for k in range(15)] + [(20_000, [0.0] * 64), (None, [1.0] * 64), (20_001, None)]
+    got = pairs(graphs.nearest(spark.createDataFrame(rows, "vec_id long, embedding array<float>").repartition(5), 10))
+    good = sorted((i, x) for i, x in rows if i is not None and x is not None and any(x))
+    x = np.array([np.array(x, np.float32) for _, x in good], float)
+    x /= np.sqrt((x * x).sum(1))[:, None]
+    score = np.rint(x @ x.T * 2.0**40)
+    want = []
+    for k, (i, _) in enumerate(good):
+        order = [j for j in np.lexsort((np.arange(len(good)), -score[k])) if j != k][:10]
+        want += [(i, good[j][0]) for j in order]
+    assert got == sorted(want)
+
+
+def test_vector_graph_crosses_labels(spark, sf):
+    from densegraph.sources import graphs
+
+    ship(spark)
+    label = {r.vec_id: r.label for r in spark.read.parquet(f"{sf}/embeddings.parquet").collect()}
+    got = pairs(graphs.graph(spark, sf, "vec_knn"))
+    assert len(got) == 10 * len(label) and any(label[a] != label[b] for a, b in got)
