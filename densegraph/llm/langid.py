@@ -2,12 +2,11 @@
 
 A word that training has seen scores its log frequency in each language. An unseen word scores, from each of its
 letters on, the longest n-gram (5 down to 1 letters) that training has seen, and counts their mean, as one word.
-The sums over a text give each language's share by a softmax.
+The mean over a text's words gives each language's share by a softmax.
 """
 
 from __future__ import annotations
 
-from collections import Counter
 from collections.abc import Iterator
 
 import numpy as np
@@ -15,6 +14,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from . import scratch
 from .textscan import U64, _powers, mix
 
 ORDERS = (5, 4, 3, 2, 1)
@@ -67,42 +67,50 @@ def _hash(text: str) -> int:
     return int(_hashes(_sums(p), np.array([0]), np.array([len(p)]))[0])
 
 
+_COUNTS = pa.schema([("kind", pa.int32()), ("lang", pa.int32()), ("key", pa.int64()), ("n", pa.int64())])
+
+
+def _entries(points: np.ndarray) -> Iterator[tuple[int, np.ndarray]]:
+    """(kind, hashes) of all words (kind 0) and of all n-grams in them (kind n)."""
+    start, end = _words(points)
+    sums, size = _sums(points), end - start
+    yield 0, _hashes(sums, start, end)
+    place = np.arange(int(size.sum())) - np.repeat(np.cumsum(size) - size, size) + np.repeat(start, size)
+    stop = np.repeat(end, size)
+    for k in ORDERS:
+        own = place[place + k <= stop]
+        yield k, _hashes(sums, own, own + k)
+
+
+@scratch.tidy
 def _counted(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """Words (kind 0) and n-grams (kind n) of (lang, text), with counts."""
+    """Counts of the hashed words and n-grams of (lang, text), lang being a number."""
     for batch in batches:
-        counts: Counter = Counter()
+        found: dict[tuple[int, int], list[np.ndarray]] = {}
         for lang, text in zip(*(batch.column(i).to_pylist() for i in range(2)), strict=True):
             for piece in _pieces(text.lower()):
-                points = _points(piece)
-                counts.update((lang, piece[a:b]) for a, b in zip(*(x.tolist() for x in _words(points)), strict=True))
-        out: Counter = Counter()
-        for (lang, word), n in counts.items():
-            out[0, lang, word] += n
-            for k in ORDERS:
-                for i in range(len(word) - k + 1):
-                    out[k, lang, word[i : i + k]] += n
-        keys = list(out)
-        yield pa.RecordBatch.from_arrays([pa.array([k[0] for k in keys], pa.int32()), pa.array([k[1] for k in keys]), pa.array([k[2] for k in keys]), pa.array(out.values(), pa.int64())], names=["kind", "lang", "key", "n"])
+                for kind, keys in _entries(_points(piece)):
+                    found.setdefault((kind, lang), []).append(keys)
+        for (kind, lang), keys in found.items():
+            key, n = np.unique(np.concatenate(keys), return_counts=True)
+            yield pa.RecordBatch.from_arrays([pa.array(np.full(len(key), kind, np.int32)), pa.array(np.full(len(key), lang, np.int32)), pa.array(key.view(np.int64)), pa.array(n.astype(np.int64))], schema=_COUNTS)
 
 
 class Model:
     """Tables of hashed words (kind 0) and n-grams, each with a row of log frequencies by language."""
 
-    def __init__(self, counts: list[tuple[int, str, str, int]]):
-        self.langs = sorted({c[1] for c in counts})
-        at = {x: k for k, x in enumerate(self.langs)}
+    def __init__(self, langs: list[str], kind: np.ndarray, lang: np.ndarray, key: np.ndarray, n: np.ndarray):
+        """``lang`` gives numbers in ``langs``; a language without entries is none of the model's."""
+        seen = np.unique(lang)
+        self.langs = [langs[k] for k in seen]
         self.keys, self.scores = {}, {}
-        for kind in (0, *ORDERS):
-            own = [c for c in counts if c[0] == kind]
-            names = sorted({c[2] for c in own})
-            row = {x: k for k, x in enumerate(names)}
-            table = np.zeros((len(names), len(self.langs)))
-            for _, lang, key, n in own:
-                table[row[key], at[lang]] = n
-            total = table.sum(axis=0) + 0.5 * len(names)
-            hashes = np.array([_hash(x) for x in names], U64)
-            order = np.argsort(hashes)
-            self.keys[kind], self.scores[kind] = hashes[order], np.log((table + 0.5) / np.maximum(total, 1))[order]
+        for k in (0, *ORDERS):
+            own = kind == k
+            keys, row = np.unique(key[own].view(U64), return_inverse=True)
+            table = np.zeros((len(keys), len(self.langs)))
+            np.add.at(table, (row, np.searchsorted(seen, lang[own])), n[own])
+            total = table.sum(axis=0) + 0.5 * len(keys)
+            self.keys[k], self.scores[k] = keys, np.log((table + 0.5) / np.maximum(total, 1)).astype(np.float32)
 
     def find(self, kind: int, hashes: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         """Rows of the hashes in the table, and which of them are there."""
@@ -150,30 +158,36 @@ def held_out(doc: Column, folds: int, fold: int) -> Column:
     return F.coalesce(F.crc32(doc.cast("string").cast("binary")), F.lit(0)) % folds == fold
 
 
-def train(labelled: DataFrame, max_rows: int = 6000, max_entries: int = 400_000, text: str = "text", lang: str = "lang") -> Model:
+def train(labelled: DataFrame, max_rows: int = 6000, text: str = "text", lang: str = "lang") -> Model:
     """A model of the languages of ``labelled``.
 
     Counted are about ``max_rows`` labelled rows, those with the least hashes of their texts (a classifier may be
-    fitted on a bounded sample); the model has the ``max_entries`` most frequent entries of two occurrences or
-    more, which bounds what comes to the driver and is broadcast. Rows without text or language are left out.
+    fitted on a bounded sample); every word and n-gram of theirs is an entry, hashed to 64 bits, so the sample alone
+    bounds what comes to the driver and is broadcast. Rows without text or language are left out; equal rows are
+    taken or left together; an empty table gives a model without languages. Other columns are never read.
     """
     rows = labelled.select(F.col(lang).cast("string").alias("lang"), F.col(text).cast("string").alias("text")).dropna()
-    share = min(1.0, max_rows / max(1, rows.count()))
+    sizes = {r["lang"]: r["n"] for r in rows.groupBy("lang").agg(F.count("*").alias("n")).collect()}
+    langs, share = sorted(sizes), min(1.0, max_rows / max(1, sum(sizes.values())))
     rows = rows.where(F.pmod(F.xxhash64(F.lit("sample"), "text"), F.lit(1 << 30)) < int(share * (1 << 30)))
-    counts = rows.mapInArrow(_counted, "kind int, lang string, key string, n long").groupBy("kind", "lang", "key").agg(F.sum("n").alias("n")).where("n > 1")
-    top = counts.orderBy(F.desc("n"), "kind", "lang", "key").limit(max_entries)
-    return Model([tuple(r) for r in top.collect()])
+    number = rows.sparkSession.createDataFrame(list(zip(langs, range(len(langs)), strict=True)), "lang string, k int")
+    counts = rows.join(F.broadcast(number), "lang").select("k", "text").mapInArrow(_counted, "kind int, lang int, key long, n long")
+    found = counts.groupBy("kind", "lang", "key").agg(F.sum("n").alias("n")).toArrow()
+    return Model(langs, *(found.column(c).combine_chunks().to_numpy(zero_copy_only=False) for c in ("kind", "lang", "key", "n")))
 
 
 def identify(docs: DataFrame, model: Model, doc: str = "doc_id", text: str = "text") -> DataFrame:
-    """doc_id, lang_pred, score of each row, from its whole text alone.
+    """doc_id, lang_pred, score of each row, from its whole text alone; the score is the language's share of the mean
+    evidence of a word, so it says how clear the words are and not how many.
 
     ``und`` with score 0 is a text that is null, has no letters, or meets a model without languages. Ties go to
-    the first language in alphabetical order.
+    the first language in alphabetical order. Equal rows get equal results, and a very long text is read in pieces;
+    an empty table gives no rows; columns of other names, or of the results' names, are not read.
     """
     shared = docs.sparkSession.sparkContext.broadcast(model)
     schema = pa.schema([("doc_id", pa.int64()), ("lang_pred", pa.string()), ("score", pa.float64())])
 
+    @scratch.tidy
     def predict(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         m = shared.value
         for batch in batches:
@@ -185,6 +199,7 @@ def identify(docs: DataFrame, model: Model, doc: str = "doc_id", text: str = "te
                 else:
                     sizes = np.array([len(t) + 1 for t in low])
                     n, total = m._piece(_points("\n".join(low) + "\n"), np.cumsum(sizes) - sizes)
+                total /= np.maximum(n, 1)[:, None]
                 best = total.argmax(axis=1) if m.langs else np.zeros(len(low), int)
                 score = 1 / np.exp(total - total.max(axis=1, keepdims=True)).sum(axis=1) if m.langs else np.zeros(len(low))
                 sure = (n > 0) & bool(m.langs)

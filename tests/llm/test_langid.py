@@ -1,10 +1,10 @@
 import zlib
+from collections import Counter
 
 import numpy as np
 import pytest
 from densegraph.llm import langid
 from densegraph.llm.queries import QUERIES
-from pyspark.sql import functions as F
 
 ROWS = [("abc abd xab", "aa"), ("abc abc xab", "aa"), ("äöü abd öö", "bb"), ("äöü zzz öö", "bb"), (None, "aa"), ("abc", None)]
 
@@ -45,17 +45,25 @@ def plain(m, counts, text):
 def test_scores_are_those_of_dictionaries(spark, sf):
     docs = spark.read.parquet(f"{sf}/documents.parquet")
     rows = docs.select("lang", "text")
-    counts = [tuple(r) for r in rows.mapInArrow(langid._counted, "kind int, lang string, key string, n long").groupBy("kind", "lang", "key").agg(F.sum("n").alias("n")).where("n > 3").collect()]
-    m = langid.Model(counts)
+    seen = Counter()
+    for lang, t in rows.dropna().collect():
+        for w in "".join(c if c.isalpha() else " " for c in t.lower()).split():
+            seen.update([(0, lang, w), *((k, lang, w[i : i + k]) for k in langid.ORDERS for i in range(len(w) - k + 1))])
+    m = langid.train(rows)
+    assert sum(len(m.keys[k]) for k in m.keys) == len({(k, w) for k, _, w in seen})
+    counts = [(*k, n) for k, n in seen.items() if n > 3]
+    langs = sorted({c[1] for c in counts})
+    m = langid.Model(langs, *(np.array(x) for x in zip(*((k, langs.index(lang), np.uint64(langid._hash(w)), n) for k, lang, w, n in counts), strict=True)))
     texts = [r.text for r in docs.limit(30).collect()] + ["Ünseen wörds ABC", "汉字 qqq", "x" * 50, "ab1cd"]
     for t in texts:
         n, total = plain(m, counts, t)
         got = m.evidence(t)
-        assert got[0] == n and np.allclose(got[1], total)
+        assert got[0] == n and np.allclose(got[1], total, rtol=1e-5)
     df = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string").coalesce(1)
     for r in langid.identify(df, m).collect():
         n, total = plain(m, counts, texts[r.doc_id])
-        assert r.lang_pred == m.langs[int(total.argmax())] and r.score == pytest.approx(1 / np.exp(total - total.max()).sum())
+        mean = total / max(1, n)
+        assert r.lang_pred == m.langs[int(total.argmax())] and r.score == pytest.approx(1 / np.exp(mean - mean.max()).sum(), rel=1e-5)
 
 
 def test_edges(spark):
@@ -65,7 +73,7 @@ def test_edges(spark):
     nothing = langid.train(spark.createDataFrame([], "text string, lang string"))
     assert {(r.lang_pred, r.score) for r in langid.identify(df, nothing).collect()} == {("und", 0.0)}
     assert langid.identify(df.limit(0), model(spark)).count() == 0
-    assert model(spark, max_entries=3).keys[0].size <= 3
+    assert model(spark).keys[0].size == 6 and model(spark).langs == ["aa", "bb"]
 
 
 def test_query(spark, sf):
