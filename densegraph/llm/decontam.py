@@ -15,7 +15,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from . import textscan
+from . import scratch, textscan
 
 #: ASCII signs and white space separate words; A-Z become a-z; digits, letters and all beyond ASCII are words.
 _TABLE = bytearray(textscan.FOLD_BYTES)
@@ -96,6 +96,7 @@ def decontaminate(docs: DataFrame, items: DataFrame, window: int = 10, doc: str
     blocks.append(spark.sparkContext.broadcast(found))
     kinds = [("doc_id", pa.int64()), ("n_words", pa.int64()), ("n_hit", pa.int64()), ("items", pa.list_(pa.string())), ("spans", pa.list_(pa.struct([("start", pa.int64()), ("end", pa.int64())])))]
 
+    @scratch.tidy
     def find(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         machines = [_automaton(b.value) if b.value else None for b in blocks]
         for batch in batches:

@@ -174,6 +174,7 @@ def score(docs: DataFrame, folds: int = 7, fold: int = 2, weight: float = 0.6, b
     bits = max(1, (2 * parts - 1).bit_length())
     rows = docs.select(F.col(doc).cast("long").alias("doc_id"), langid.held_out(F.col(doc), folds, fold).alias("held_out"), F.coalesce(F.col(text).cast("string"), F.lit("")).alias("text"))
 
+    @scratch.tidy
     def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held, size, read = ([], []), 0, 0
 
@@ -196,6 +197,7 @@ def score(docs: DataFrame, folds: int = 7, fold: int = 2, weight: float = 0.6, b
         yield from flush()
         yield _rows([(0, STATS, read.to_bytes(16, "little"))])
 
+    @scratch.tidy
     def add(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         def done(k, got, read):
             h, c = _added(got[ONE][0], got[ONE][1])
@@ -228,6 +230,7 @@ def score(docs: DataFrame, folds: int = 7, fold: int = 2, weight: float = 0.6, b
     blocks = max(parts, -(-read // BLOCK))
     placed = rows.withColumn("block", F.pmod(F.xxhash64("doc_id", "text"), F.lit(blocks)).cast("int")).repartition(parts, "block")
 
+    @scratch.tidy
     def ask(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         def done(block, seen):
             h, g = (np.unique(np.concatenate(x)) for x in seen)
@@ -256,6 +259,7 @@ def score(docs: DataFrame, folds: int = 7, fold: int = 2, weight: float = 0.6, b
         if last is not None:
             yield done(last, seen)
 
+    @scratch.tidy
     def answer(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         last, known, own = None, None, None
         for batch in batches:

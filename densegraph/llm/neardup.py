@@ -65,6 +65,7 @@ def sketches(docs: DataFrame, width: int = 5, k: int = K, doc: str = "doc_id", t
     """doc_id, n (set size), p and q (fingerprint), sketch (ascending) of each row."""
     schema = pa.schema([("doc_id", pa.int64()), ("n", pa.int64()), ("p", pa.int64()), ("q", pa.int64()), ("sketch", pa.list_(pa.int64()))])
 
+    @scratch.tidy
     def sketch(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             for at in range(0, batch.num_rows, 2048):
@@ -80,6 +81,7 @@ def whole_sets(docs: DataFrame, ids: DataFrame, width: int = 5, doc: str = "doc_
     """doc_id, shingles (ascending) of the rows whose id is in ``ids`` (column doc_id)."""
     schema = pa.schema([("doc_id", pa.int64()), ("shingles", pa.list_(pa.int64()))])
 
+    @scratch.tidy
     def sets(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             for at in range(0, batch.num_rows, 256):

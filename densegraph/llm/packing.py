@@ -104,6 +104,7 @@ def pieces(docs: DataFrame, end_id: int, tokenizer: str | None = None, capacity:
     names = [("doc_id", pa.int64()), ("piece", pa.int32()), ("start", pa.int64()), ("length", pa.int64()), ("ids_crc32", pa.int64()), ("part", pa.int32()), ("place", pa.int64())] + [("ids", pa.list_(pa.int64()))] * with_ids
     arrow = pa.schema(names)
 
+    @scratch.tidy
     def cut(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         part, seen, out = TaskContext.get().partitionId(), np.zeros(capacity + 1, np.int64), []
         for i, ids in encode.encoded(batches, tokenizer, end_id):
@@ -135,6 +136,7 @@ def pack(docs: DataFrame, end_id: int, tokenizer: str | None = None, capacity: i
     runs = table.sparkSession.sparkContext.broadcast((runs, runs[:, 0] * (1 << 48) + runs[:, 1]))
     kept = ["doc_id", "piece", "start", "length", "ids_crc32"] + ["ids"] * with_ids
 
+    @scratch.tidy
     def place(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         table, keys = runs.value
         for batch in batches:

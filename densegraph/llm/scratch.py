@@ -1,14 +1,15 @@
 """Tables that an operator writes between two of its jobs.
 
 They go to the folder that the cluster names in ``spark.checkpoint.dir`` and that all executors share, so a
-lost executor costs no finished work. Only where that setting is absent (tests, a laptop) a temporary folder
-is used.
+lost executor costs no finished work. Only where that setting is absent and the master is local (tests, a laptop)
+a temporary folder is used.
 """
 
 from __future__ import annotations
 
 import tempfile
 import uuid
+from collections.abc import Callable, Iterator
 
 from pyspark.sql import DataFrame, SparkSession
 
@@ -18,6 +19,8 @@ _made: list[str] = []
 def base(spark: SparkSession) -> str:
     """The shared folder."""
     conf = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getConf().get("spark.checkpoint.dir")
+    if not conf and not spark.sparkContext.master.startswith("local"):
+        raise ValueError("spark.checkpoint.dir must name a folder that all executors share")
     return (conf or f"file://{tempfile.gettempdir()}/densegraph-shared").rstrip("/")
 
 
@@ -40,12 +43,43 @@ def stored(df: DataFrame, name: str) -> DataFrame:
     return spark.read.schema(schema).parquet(path)
 
 
-def small_batches(spark: SparkSession, rows: int = 1000) -> None:
-    """Send workers this many rows at once, unless the session says other than Spark's default of 10,000: texts are
-    long rows, and both sides hold a batch in memory."""
-    key = "spark.sql.execution.arrow.maxRecordsPerBatch"
-    if spark.conf.get(key) == "10000":
-        spark.conf.set(key, str(rows))
+def small_batches(spark: SparkSession, rows: int = 1000, size: str = "4m") -> None:
+    """For a query or a pipeline, not for an operator: send workers this many rows, and bytes, at once. Texts are long
+    rows, and both sides hold a batch in memory. What the session has set itself stays."""
+    own = {k for k, _ in spark.sparkContext.getConf().getAll()}
+    for key, usual, value in (("maxRecordsPerBatch", "10000", str(rows)), ("maxBytesPerBatch", None, size)):
+        key = f"spark.sql.execution.arrow.{key}"
+        if key not in own and usual in (None, spark.conf.get(key)):
+            spark.conf.set(key, value)
+
+
+def tidy(f: Callable[[Iterator], Iterator]) -> Callable[[Iterator], Iterator]:
+    """A worker function that gives its memory back to the system when its rows end: workers outlive their stage, and
+    an allocator keeps what it has freed."""
+
+    def run(batches: Iterator) -> Iterator:
+        try:
+            yield from f(batches)
+        finally:
+            release()
+
+    return run
+
+
+def release() -> None:
+    """Drop this process's caches, and free memory that no object uses."""
+    import ctypes
+
+    import pyarrow as pa
+
+    from . import textscan
+
+    textscan.forget()
+    pa.default_memory_pool().release_unused()
+    try:
+        ctypes.CDLL(None).malloc_trim(0)
+    except (AttributeError, OSError):  # not glibc
+        pass
 
 
 def clear(spark: SparkSession) -> None:

@@ -16,7 +16,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from . import suffix
+from . import scratch, suffix
 from .suffix import NOBODY, RANGES
 from .textscan import mix
 
@@ -101,6 +101,7 @@ def remove_repeats(docs: DataFrame, run: int = 3, doc: str = "doc_id", text: str
         ranges = suffix._merged(d, tag, s, s.astype(np.int64) + run)
         return [c[~later] for c in cols], suffix._dealt(ranges, suffix._by_document(ranges, buckets), RANGES, suffix._RANGE)
 
+    @scratch.tidy
     def find(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         def combined(held):
             firsts, ranges = split([np.concatenate(x) for x in zip(*held, strict=True)])
@@ -120,6 +121,7 @@ def remove_repeats(docs: DataFrame, run: int = 3, doc: str = "doc_id", text: str
         if held:
             yield from combined(held)
 
+    @scratch.tidy
     def compare(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for bucket, got in suffix._buckets(batches):
             for blob in got.get(RANGES, []):
@@ -129,6 +131,7 @@ def remove_repeats(docs: DataFrame, run: int = 3, doc: str = "doc_id", text: str
     found = source.mapInArrow(find, suffix._SQL).repartition(parts, "bucket").sortWithinPartitions("bucket").mapInArrow(compare, suffix._SQL)
     kinds = [("doc_id", pa.int64()), ("n_sentences", pa.int64()), ("n_removed", pa.int64()), ("removed", pa.list_(pa.struct([("start", pa.int64()), ("end", pa.int64())]))), ("kept_text", pa.string())]
 
+    @scratch.tidy
     def remove(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         out = []
         for d, text, _, spans in suffix.with_ranges(batches):

@@ -266,6 +266,7 @@ def remove_repeats(docs: DataFrame, length: int = 100, doc: str = "doc_id", text
     whole = whole.select("d", F.pmod(F.xxhash64("text"), F.lit(65536)).cast("int").alias("tag"), "text", "rest")
     source = whole.select("d", "tag", "text")
 
+    @scratch.tidy
     def find(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         def combined(held):
             cols = [np.concatenate(x) for x in zip(*held, strict=True)]
@@ -288,6 +289,7 @@ def remove_repeats(docs: DataFrame, length: int = 100, doc: str = "doc_id", text
         if held:
             yield from combined(held)
 
+    @scratch.tidy
     def compare(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for bucket, got in _buckets(batches):
             for blob in got.get(RANGES, []):
@@ -308,6 +310,7 @@ def remove_repeats(docs: DataFrame, length: int = 100, doc: str = "doc_id", text
     found = source.mapInArrow(find, _SQL).repartition(parts, "bucket").sortWithinPartitions("bucket").mapInArrow(compare, _SQL)
     found = scratch.stored(found, "repeats")
 
+    @scratch.tidy
     def ids(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             for blob in batch.column(0).to_pylist():
@@ -317,6 +320,7 @@ def remove_repeats(docs: DataFrame, length: int = 100, doc: str = "doc_id", text
     who = scratch.stored(asked.select("blob").mapInArrow(ids, "d long").distinct(), "asked")
     who = F.broadcast(who) if who.count() <= BROADCAST_IDS else who
 
+    @scratch.tidy
     def cut(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         last, wants, blobs, held, size = None, None, [], [], 0
         parts = (batch.slice(k, 256) for batch in batches for k in range(0, batch.num_rows, 256))
@@ -342,6 +346,7 @@ def remove_repeats(docs: DataFrame, length: int = 100, doc: str = "doc_id", text
         if held:
             yield _with_bytes(held, buckets)
 
+    @scratch.tidy
     def resolve(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for _, got in _buckets(batches):
             cols, data = _read_bytes(got[BYTES])
@@ -354,6 +359,7 @@ def remove_repeats(docs: DataFrame, length: int = 100, doc: str = "doc_id", text
 
     kinds = [("doc_id", pa.int64()), ("n_bytes", pa.int64()), ("spans", pa.list_(pa.struct([("start", pa.int64()), ("end", pa.int64())]))), ("kept", pa.binary())] + [("kept_text", pa.string())] * with_text
 
+    @scratch.tidy
     def remove(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         first = next(batches, None)
         if first is None:

@@ -40,6 +40,11 @@ def _powers(n: int) -> tuple[np.ndarray, np.ndarray]:
     return _power["up"][:n], _power["down"][:n]
 
 
+def forget() -> None:
+    """Drop the tables of powers."""
+    _power.update(up=np.ones(1, U64), down=np.ones(1, U64))
+
+
 def mix(x: np.ndarray) -> np.ndarray:
     """A bijection of 64-bit numbers that spreads each bit over all."""
     x = x ^ (x >> U64(30))

@@ -25,7 +25,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import encode
+from . import encode, scratch
 
 BLOCK = 256
 SEGMENT = 1 << 14
@@ -113,6 +113,7 @@ def write(docs: DataFrame, path: str, end_id: int, tokenizer: str | None = None,
     rows = docs.select(F.col(doc).cast("long").alias("doc"), F.col(text).cast("string").alias("text"))
     rows = rows.repartitionByRange("doc", F.xxhash64("text")).sortWithinPartitions("doc", "text")
 
+    @scratch.tidy
     def pack_all(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         shard, seq, before = TaskContext.get().partitionId(), 0, 0
         ids, docs, size = [], [], 0
@@ -151,6 +152,7 @@ def read(spark: SparkSession, path: str, with_ids: bool = False) -> DataFrame:
     kinds = [("doc_id", pa.int64()), ("start", pa.int64()), ("n_tokens", pa.int64()), ("ids_crc32", pa.int64())] + [("ids", pa.list_(pa.int64()))] * with_ids
     arrow = pa.schema(kinds)
 
+    @scratch.tidy
     def unpack(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             for k in range(batch.num_rows):

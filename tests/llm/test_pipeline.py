@@ -7,7 +7,7 @@ import pytest
 sys.path.insert(0, str(Path(__file__).resolve().parents[2]))
 corpus_pipeline = pytest.importorskip("corpus_pipeline")
 
-from densegraph.llm import packing  # noqa: E402
+from densegraph.llm import langid, packing  # noqa: E402
 from test_decontam import brute as contaminated  # noqa: E402
 from test_neardup import brute as near  # noqa: E402
 from test_suffix import brute as repeats  # noqa: E402
@@ -23,7 +23,10 @@ def test_stages_against_brute_force(spark, sf, tmp_path):
         docs = out
     texts = lambda rows: [(r.doc_id, r.text) for r in rows]
     a, b = seen["language"]
-    assert set(texts(b)) <= set(texts(a)) and len(b) >= 0.98 * len(a) and not any(x.isalpha() for r in set(a) - set(b) for x in r.text or "")
+    assert set(texts(b)) <= set(texts(a)) and len(b) >= 0.98 * len(a)
+    first = spark.read.parquet(f"{sf}/documents.parquet")
+    found = langid.identify(first, langid.train(first.where(~langid.held_out(first.doc_id, 3, 1)))).collect()
+    assert {r.doc_id for r in b} == {r.doc_id for r in found if r.lang_pred != "und" and r.score >= 0.5}
     a, b = seen["near_duplicates"]
     kept = {i for i, _, _, k in near(texts(a), 80) if k}
     assert sorted(b) == sorted(r for r in a if r.doc_id in kept)
