@@ -1,15 +1,24 @@
-"""Scores of texts by an n-gram model whose counts are in a log-frequency Bloom filter.
-
-Counting. Each task counts words and pairs of its training texts by hash, and deals the counts out by the leading
-bits of the hash (*ranges*). A range's task adds them up; it owns one segment of the filter. A count c has the
-level 1 + floor(log2 c), and for an n-gram of level q the events (n-gram, 2) to (n-gram, q) are set, so that
-repeated membership probes with rising levels give back its level, hence its count within a factor of two.
-Singletons have no event. A segment has ``bits_per_event`` bits for each event, however many there are.
-
-Scoring. P(w | v) = weight * c(v, w) / c(v) + (1 - weight) * (c(w) + 1) / (N + V + 1), all counts by probes; where
-c(v) isn't known, the second part stands alone. Beside it stands the exact add-one unigram score. Texts are put in
-blocks; each block asks the ranges for its distinct words and pairs, and gets levels (and the words' exact counts)
-in the order of its question. So no task holds the vocabulary or more of the filter than a segment.
+"""Scores of texts by a model of three-word runs whose counts are in a log-frequency Bloom filter.
+
+Counting. Each task counts words, pairs and triples of its training texts by hash, and deals the counts out by the
+leading bits of the hash (*ranges*). A range's task adds them up; it owns one segment of the filter. A count has a
+level: 1 to 15 each have their own, and above there are four to each doubling. For a gram of level q the events
+(gram, 1) to (gram, q) are set, singletons too, so that repeated membership probes with rising levels give back its
+level, hence its count. A segment has ``bits_per_event`` bits for each event, however many there are, so false
+positives are as rare at any size: (1 - exp(-PROBES / bits)) ** PROBES, 0.4 % a probe with 12 bits.
+
+Scoring, with counts c of words exact and those of pairs and triples by probes:
+
+    P(w)        = (c(w) + 1) / (N + V + 1)
+    P(w | v)    = (c(vw) + a P(w)) / (c(v) + a),            a = c(v) ** 0.7, about the number of different followers
+    P(w | u v)  = (c(uvw) + b P(w | v)) / (c(uv) + b),      b = 1
+
+Each line sums to one over all words and one unknown word, as the followers' counts add up to their context's; what
+remains is the rounding of counts above 15, and false positives. A run's level is at most that of its parts.
+
+Beside it stands the exact add-one unigram score. Texts are put in blocks; each block asks the ranges for its distinct
+words, pairs and triples, and gets levels (and the words' exact counts) in the order of its question. So no task holds
+the vocabulary or more of the filter than a segment, and nothing of it is broadcast.
 """
 
 from __future__ import annotations
@@ -25,12 +34,40 @@ from . import langid, scratch, textscan
 from .textscan import U64
 
 START, END = U64(0x243F6A8885A308D3), U64(0x13198A2E03707344)
-#: Words that a task holds before it adds up equal ones; text bytes in a block.
-HELD, BLOCK = 3_000_000, 16_000_000
-PROBES, LEVELS = 5, 40
-ONE, TWO, STATS = 0, 1, 2
-#: The middle of the range of counts that each level stands for.
-MIDDLE = np.array([0.0, 0.0, *(1.5 * 2.0 ** (q - 1) for q in range(2, LEVELS))])
+#: Tokens that a task holds before it adds up equal ones; text bytes in a block; text bytes for each range.
+HELD, BLOCK, RANGE = 2_000_000, 12_000_000, 8_000_000
+PROBES = 6
+ONE, MORE, STATS = 0, 1, 2
+#: Bits of a hash of a pair or triple; the low ``LOW`` are written as they are, the others by their order.
+BITS, LOW = 52, 32
+#: The least count of each level from 1 on, and the middle of the range of counts that each level (from 0) stands for.
+LEAST = np.array([*range(1, 16), *((16 + 4 * k) << j for j in range(36) for k in range(4))], np.int64)
+MIDDLE = np.array([0.0, *(LEAST[:-1] + LEAST[1:] - 1) / 2.0, float(LEAST[-1])])
+FOLLOWERS, LAST = 0.7, 1.0
+
+
+def _thin(hashes: np.ndarray, bits: int, counts: np.ndarray | None = None) -> bytes:
+    """Sorted hashes of one range of pairs and triples, in some 34 bits each: their low bytes, and a bitmap that has a
+    one for each hash and a zero for each step of the high bits. Counts follow, those over 254 apart."""
+    n, most = len(hashes), 1 << (BITS - LOW - bits)
+    mark = np.zeros(n + most, np.uint8)
+    mark[((hashes >> U64(LOW)).astype(np.int64) & (most - 1)) + np.arange(n)] = 1
+    head = n.to_bytes(8, "little") + (hashes & U64((1 << LOW) - 1)).astype("<u4").tobytes() + np.packbits(mark).tobytes()
+    return head if counts is None else head + np.minimum(counts, 255).astype(np.uint8).tobytes() + counts[counts > 254].astype("<u8").tobytes()
+
+
+def _full(blob: bytes, bits: int, k: int, counted: bool = True) -> tuple[np.ndarray, np.ndarray | None]:
+    """What ``_thin`` was given, for range ``k``."""
+    n, most = int.from_bytes(blob[:8], "little"), 1 << (BITS - LOW - bits)
+    at = 8 + 4 * n
+    size = -(-(n + most) // 8)
+    high = np.flatnonzero(np.unpackbits(np.frombuffer(blob, np.uint8, size, at), count=n + most)) - np.arange(n) + k * most
+    hashes = (high.astype(U64) << U64(LOW)) | np.frombuffer(blob, "<u4", n, 8)
+    if not counted:
+        return hashes, None
+    counts = np.frombuffer(blob, np.uint8, n, at + size).astype(np.int64)
+    counts[counts == 255] = np.frombuffer(blob, "<u8", offset=at + size + n).astype(np.int64)
+    return hashes, counts
 
 
 def _packed(hashes: np.ndarray, counts: np.ndarray | None = None) -> bytes:
@@ -57,14 +94,14 @@ def _unpacked(blob: bytes, counted: bool = True) -> tuple[np.ndarray, np.ndarray
     return hashes, counts
 
 
-def _question(words: np.ndarray, pairs: np.ndarray) -> bytes:
+def _question(words: np.ndarray, grams: np.ndarray, bits: int) -> bytes:
     head = _packed(words)
-    return len(head).to_bytes(8, "little") + head + _packed(pairs)
+    return len(head).to_bytes(8, "little") + head + _thin(grams, bits)
 
 
-def _asked(blob: bytes) -> tuple[np.ndarray, np.ndarray]:
+def _asked(blob: bytes, bits: int, k: int) -> tuple[np.ndarray, np.ndarray]:
     n = 8 + int.from_bytes(blob[:8], "little")
-    return _unpacked(blob[8:n], counted=False)[0], _unpacked(blob[n:], counted=False)[0]
+    return _unpacked(blob[8:n], counted=False)[0], _full(blob[n:], bits, k, counted=False)[0]
 
 
 def _added(hashes: list[np.ndarray], counts: list[np.ndarray]) -> tuple[np.ndarray, np.ndarray]:
@@ -86,16 +123,24 @@ def tokens(column: pa.Array) -> Iterator[tuple[int, int, np.ndarray, np.ndarray]
         yield i, j, out, first + np.arange(rows + 1)
 
 
-def _pairs(words: np.ndarray, first: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """The token before each token (a start, for a text's first), and the hash of both."""
+def _grams(words: np.ndarray, first: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """The token before each token (a start, for a text's first); the hash of both; and that of them with the one
+    before (of a text's first token, there is none: a zero)."""
     before = np.concatenate(([START], words[:-1]))
     before[first[:-1]] = START
-    return before, textscan.mix(before * U64(0x9E3779B97F4A7C15) + words)
+    pairs = textscan.mix(before * U64(0x9E3779B97F4A7C15) + words)
+    triples = textscan.mix(np.concatenate(([START], pairs[:-1])) * U64(0xD1B54A32D192ED03) + words) >> U64(64 - BITS)
+    triples[first[:-1]] = 0
+    return before, pairs >> U64(64 - BITS), triples
+
+
+def _both(pairs: np.ndarray, triples: np.ndarray) -> np.ndarray:
+    return np.concatenate((pairs, triples[triples > 0]))
 
 
-def _ranges(hashes: np.ndarray, bits: int) -> np.ndarray:
-    """Where each of the 2**bits ranges starts in sorted hashes."""
-    edges = np.arange(1 << bits, dtype=U64) << U64(64 - bits) if bits else np.zeros(1, U64)
+def _ranges(hashes: np.ndarray, bits: int, width: int = 64) -> np.ndarray:
+    """Where each of the 2**bits ranges starts in sorted hashes of ``width`` bits."""
+    edges = np.arange(1 << bits, dtype=U64) << U64(width - bits) if bits else np.zeros(1, U64)
     return np.append(np.searchsorted(hashes, edges), len(hashes))
 
 
@@ -106,72 +151,61 @@ def _rows(rows: list[tuple]) -> pa.RecordBatch:
     return pa.RecordBatch.from_arrays([pa.array(x, f.type) for x, f in zip(zip(*rows, strict=True), _OUT, strict=True)] if rows else [pa.array([], f.type) for f in _OUT], schema=_OUT)
 
 
-class Filter:
-    """The segments of a log-frequency Bloom filter, end to end."""
+def _places(hashes: np.ndarray, level: int, k: int, size: int) -> np.ndarray:
+    return (textscan.mix(hashes + U64((level * PROBES + k) * 0x9E3779B97F4A7C15 & (1 << 64) - 1)) % U64(size)).astype(np.int64)
 
-    def __init__(self, segments: list[tuple[int, bytes]], bits: int):
-        self.bits = bits
-        size = np.zeros(1 << bits, np.int64)
-        for k, s in segments:
-            size[k] = len(s)
-        self.start, self.size = (np.cumsum(size) - size) * 8, size * 8
-        self.data = np.frombuffer(b"".join(s for _, s in sorted(segments)), np.uint8)
 
-    def has(self, hashes: np.ndarray, level: int) -> np.ndarray:
-        segment = (hashes >> U64(64 - self.bits)).astype(np.int64) if self.bits else np.zeros(len(hashes), np.int64)
-        size, start = self.size[segment], self.start[segment]
-        out = size > 0
-        for k in range(PROBES):
-            alive = np.flatnonzero(out)
-            place = start[alive] + _places(hashes[alive], level, k, size[alive])
-            out[alive] = (self.data[place >> 3] >> (place & 7).astype(np.uint8)) & 1
-        return out
-
-    def levels(self, hashes: np.ndarray) -> np.ndarray:
-        """The level of each n-gram; 0 without one."""
-        out, alive = np.zeros(len(hashes), np.uint8), np.arange(len(hashes))
-        for level in range(2, LEVELS):
-            alive = alive[self.has(hashes[alive], level)]
-            if not len(alive):
-                break
-            out[alive] = level
-        return out
-
-    def counts(self, hashes: np.ndarray) -> np.ndarray:
-        return MIDDLE[self.levels(hashes)]
-
-
-def _places(hashes: np.ndarray, level: int, k: int, size) -> np.ndarray:
-    return (textscan.mix(hashes + U64((level * PROBES + k) * 0x9E3779B97F4A7C15 & (1 << 64) - 1)) % np.asarray(size).astype(U64)).astype(np.int64)
-
-
-def segment(hashes: np.ndarray, counts: np.ndarray, most_bits: int | None, bits_per_event: int) -> bytes:
-    """The filter's segment for these n-grams, of ``most_bits`` at most if that is given."""
-    level = np.array([int(c).bit_length() for c in range(256)], np.int64)[np.minimum(counts, 255)]
-    over = counts > 255
-    level[over] = np.floor(np.log2(counts[over])).astype(np.int64) + 1
-    events = int(np.maximum(level - 1, 0).sum())
+def levels_of(counts: np.ndarray) -> np.ndarray:
+    """The level of each count; 0 of none."""
+    return np.searchsorted(LEAST, counts, "right")
+
+
+def segment(hashes: np.ndarray, counts: np.ndarray, bits_per_event: int) -> bytes:
+    """The filter's segment for these grams."""
+    level = levels_of(counts)
+    events = int(level.sum())
     if not events:
         return b""
-    size = max(64, events * bits_per_event if most_bits is None else min(most_bits, events * bits_per_event)) // 8 * 8
+    size = max(64, -(-events * bits_per_event // 8) * 8)
     bits = np.zeros(size, bool)
-    for q in range(2, int(level.max()) + 1):
-        own = hashes[level >= q]
+    for q in range(1, int(level.max()) + 1):
+        hashes, level = hashes[level >= q], level[level >= q]
         for k in range(PROBES):
-            bits[_places(own, q, k, size)] = True
+            bits[_places(hashes, q, k, size)] = True
     return np.packbits(bits, bitorder="little").tobytes()
 
 
-def score(docs: DataFrame, folds: int = 7, fold: int = 2, weight: float = 0.6, bits_per_event: int = 8, doc: str = "doc_id", text: str = "text") -> DataFrame:
+def levels(blob: bytes, hashes: np.ndarray) -> np.ndarray:
+    """The level of each gram by probes of a segment; 0 without one."""
+    out, alive, data = np.zeros(len(hashes), np.uint8), np.arange(len(hashes) if blob else 0), np.frombuffer(blob, np.uint8)
+    for q in range(1, len(LEAST) + 1):
+        for k in range(PROBES):
+            place = _places(hashes[alive], q, k, 8 * len(data)) if len(alive) else alive
+            alive = alive[(data[place >> 3] >> (place & 7).astype(np.uint8)) & 1 > 0]
+        if not len(alive):
+            break
+        out[alive] = q
+    return out
+
+
+def smoothed(alone, pair, before, triple, context):
+    """P(w | u v) from P(w), c(vw), c(v), c(uvw) and c(uv); where a context was never seen, what the shorter one gives."""
+    a = np.maximum(before, 1.0) ** FOLLOWERS
+    two = (np.minimum(pair, before) + a * alone) / (before + a)
+    return (np.minimum(triple, context) + LAST * two) / (context + LAST)
+
+
+def score(docs: DataFrame, folds: int = 7, fold: int = 2, bits_per_event: int = 12, doc: str = "doc_id", text: str = "text") -> DataFrame:
     """One row for each row of ``docs``: doc_id, held_out, n_tokens, n_known, train_tokens, base_score, score.
 
     Training rows are those whose crc32 of the id as text, modulo ``folds``, isn't ``fold`` (a null id counts as 0).
     A null or empty text has one token, the end. Without training rows all counts are 0. Rows of one id are texts
-    of their own.
+    of their own, and equal rows get equal scores; a very long text is one row of its block, read in pieces; an empty
+    table gives no rows; columns of other names, or of the results' names, are not read.
     """
     spark = docs.sparkSession
-    parts = int(spark.conf.get("spark.sql.shuffle.partitions"))
-    bits = max(1, (2 * parts - 1).bit_length())
+    parts = scratch.partitions(docs, text, 2 * RANGE)
+    bits = min(BITS - LOW, max(1, (2 * parts - 1).bit_length()))
     rows = docs.select(F.col(doc).cast("long").alias("doc_id"), langid.held_out(F.col(doc), folds, fold).alias("held_out"), F.coalesce(F.col(text).cast("string"), F.lit("")).alias("text"))
 
     @scratch.tidy
@@ -179,17 +213,18 @@ def score(docs: DataFrame, folds: int = 7, fold: int = 2, weight: float = 0.6, b
         held, size, read = ([], []), 0, 0
 
         def flush():
-            for kind in (ONE, TWO):
-                h, c = _added(held[kind], [np.ones(len(x), np.int64) for x in held[kind]])
-                at = _ranges(h, bits)
+            for kind, width in ((ONE, 64), (MORE, BITS)):
+                h, c = np.unique(np.concatenate(held[kind]) if held[kind] else np.zeros(0, U64), return_counts=True)
+                at = _ranges(h, bits, width)
                 held[kind].clear()
-                yield _rows([(k, kind, _packed(h[a:b], c[a:b])) for k, (a, b) in enumerate(zip(at[:-1], at[1:], strict=True)) if b > a])
+                pack = _packed if kind == ONE else lambda h, c: _thin(h, bits, c)
+                yield _rows([(k, kind, pack(h[a:b], c[a:b])) for k, (a, b) in enumerate(zip(at[:-1], at[1:], strict=True)) if b > a])
 
         for batch in batches:
             read += batch.column(1).nbytes
             for _, _, words, first in tokens(batch.filter(pa.compute.invert(batch.column(0))).column(1)):
                 held[ONE].append(words)
-                held[TWO].append(_pairs(words, first)[1])
+                held[MORE].append(_both(*_grams(words, first)[1:]))
                 size += len(words)
                 if size >= HELD:
                     yield from flush()
@@ -201,10 +236,9 @@ def score(docs: DataFrame, folds: int = 7, fold: int = 2, weight: float = 0.6, b
     def add(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         def done(k, got, read):
             h, c = _added(got[ONE][0], got[ONE][1])
-            g, n = _added(got[TWO][0], got[TWO][1])
-            both = segment(np.concatenate((h, g)), np.concatenate((c, n)), None, bits_per_event)
+            g, n = _added(got[MORE][0], got[MORE][1])
             stats = np.array([c.sum(), len(h), read], "<i8").tobytes()
-            return _rows([(k, ONE, _packed(h, c)), (k, TWO, both), (k, STATS, stats)])
+            return _rows([(k, ONE, _packed(h, c)), (k, MORE, segment(g, n, bits_per_event)), (k, STATS, stats)])
 
         last, got, read = None, None, 0
         for batch in batches:
@@ -216,7 +250,7 @@ def score(docs: DataFrame, folds: int = 7, fold: int = 2, weight: float = 0.6, b
                 if kind == STATS:
                     read += int.from_bytes(blob, "little")
                 else:
-                    for x, y in zip(got[kind], _unpacked(blob), strict=True):
+                    for x, y in zip(got[kind], _unpacked(blob) if kind == ONE else _full(blob, bits, k), strict=True):
                         x.append(y)
         if last is not None:
             yield done(last, got, read)
@@ -234,8 +268,8 @@ def score(docs: DataFrame, folds: int = 7, fold: int = 2, weight: float = 0.6, b
     def ask(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         def done(block, seen):
             h, g = (np.unique(np.concatenate(x)) for x in seen)
-            at, to = _ranges(h, bits), _ranges(g, bits)
-            return _rows([(k, block, _question(h[a:b], g[c:d])) for k, (a, b, c, d) in enumerate(zip(at[:-1], at[1:], to[:-1], to[1:], strict=True)) if b > a or d > c])
+            at, to = _ranges(h, bits), _ranges(g, bits, BITS)
+            return _rows([(k, block, _question(h[a:b], g[c:d], bits)) for k, (a, b, c, d) in enumerate(zip(at[:-1], at[1:], to[:-1], to[1:], strict=True)) if b > a or d > c])
 
         last, seen, size, most = None, ([], []), 0, HELD
         for batch in batches:
@@ -249,7 +283,7 @@ def score(docs: DataFrame, folds: int = 7, fold: int = 2, weight: float = 0.6, b
                     seen, size, most = ([], []), 0, HELD
                 last = int(names[a])
                 for _, _, words, first in tokens(batch.column(batch.schema.get_field_index("text")).slice(a, b - a)):
-                    for x, own in zip(seen, (words, _pairs(words, first)[1]), strict=True):
+                    for x, own in zip(seen, (words, _both(*_grams(words, first)[1:])), strict=True):
                         x.append(np.unique(own))
                         size += len(x[-1])
                     if size > most:
@@ -261,28 +295,40 @@ def score(docs: DataFrame, folds: int = 7, fold: int = 2, weight: float = 0.6, b
 
     @scratch.tidy
     def answer(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        last, known, own = None, None, None
+        def found(k, known, own, held):
+            """The held questions' answers, by one walk through the levels."""
+            g = levels(own, np.concatenate([g for _, _, g in held]))
+            rows, at = [], 0
+            for block, h, grams in held:
+                got = np.zeros(len(h), np.int64)
+                if len(known[0]):
+                    place = np.minimum(np.searchsorted(known[0], h), len(known[0]) - 1)
+                    same = known[0][place] == h
+                    got[same] = known[1][place[same]]
+                rows.append((block, k, g[at : at + len(grams)].tobytes() + (got.astype("<u4") if got.max(initial=0) < 1 << 32 else got.astype("<u8")).tobytes()))
+                at += len(grams)
+            return _rows(rows)
+
+        last, known, own, held, size = None, None, b"", [], 0
         for batch in batches:
             for k, block, blob in zip(*(batch.column(i).to_pylist() for i in range(3)), strict=True):
+                if held and (k != last or size >= HELD // 4):
+                    yield found(last, known, own, held)
+                    held, size = [], 0
                 if k != last:
-                    last, known, own = k, (np.zeros(0, U64), np.zeros(0, np.int64)), Filter([], 0)
+                    last, known, own = k, (np.zeros(0, U64), np.zeros(0, np.int64)), b""
                 if block == -1 - ONE:
                     known = _unpacked(blob)
-                    continue
-                if block == -1 - TWO:
-                    own = Filter([(0, blob)], 0)
-                    continue
-                h, g = _asked(blob)
-                got = np.zeros(len(h), np.int64)
-                if len(known[0]):
-                    at = np.minimum(np.searchsorted(known[0], h), len(known[0]) - 1)
-                    same = known[0][at] == h
-                    got[same] = known[1][at[same]]
-                levels = own.levels(np.concatenate((h, g))).tobytes()
-                yield _rows([(block, k, levels + (got.astype("<u4") if got.max(initial=0) < 1 << 32 else got.astype("<u8")).tobytes())])
+                elif block == -1 - MORE:
+                    own = blob
+                else:
+                    held.append((block, *_asked(blob, bits, k)))
+                    size += len(held[-1][2])
+        if held:
+            yield found(last, known, own, held)
 
     asked = placed.sortWithinPartitions("block").mapInArrow(ask, sql)
-    known = counts.where(F.col("kind").isin(ONE, TWO)).select("bucket", (-1 - F.col("kind")).alias("kind"), "blob")
+    known = counts.where(F.col("kind").isin(ONE, MORE)).select("bucket", (-1 - F.col("kind")).alias("kind"), "blob")
     answers = asked.union(known).repartition(parts, "bucket").sortWithinPartitions("bucket", "kind").mapInArrow(answer, "block int, part int, blob binary")
 
     schema = pa.schema([("doc_id", pa.int64()), ("held_out", pa.bool_()), ("n_tokens", pa.int64()), ("n_known", pa.int64()), ("train_tokens", pa.int64()), ("base_score", pa.float64()), ("score", pa.float64())])
@@ -293,27 +339,27 @@ def score(docs: DataFrame, folds: int = 7, fold: int = 2, weight: float = 0.6, b
             return pa.Table.from_pylist([], schema=schema)
         rows = list(tokens(left.column("text").combine_chunks()))
         h = np.unique(np.concatenate([np.unique(words) for _, _, words, _ in rows]))
-        g = np.unique(np.concatenate([np.unique(_pairs(words, first)[1]) for _, _, words, first in rows]))
-        at, to = _ranges(h, bits), _ranges(g, bits)
-        c, level, level_two = np.zeros(len(h)), np.zeros(len(h), np.uint8), np.zeros(len(g), np.uint8)
+        g = np.unique(np.concatenate([np.unique(_both(*_grams(words, first)[1:])) for _, _, words, first in rows]))
+        at, to = _ranges(h, bits), _ranges(g, bits, BITS)
+        c, level = np.zeros(len(h)), np.zeros(len(g), np.uint8)
         for k, blob in zip(right.column("part").to_pylist(), right.column("blob").to_pylist(), strict=True):
             n, m = at[k + 1] - at[k], to[k + 1] - to[k]
-            level[at[k] : at[k + 1]] = np.frombuffer(blob, np.uint8, n)
-            level_two[to[k] : to[k + 1]] = np.frombuffer(blob, np.uint8, m, n)
+            level[to[k] : to[k + 1]] = np.frombuffer(blob, np.uint8, m)
             if n:
-                c[at[k] : at[k + 1]] = np.frombuffer(blob, f"<u{(len(blob) - n - m) // n}", offset=n + m)
-        rough = MIDDLE[level]
-        exact, alone = np.log10(c + 1), (rough + 1) / (total + distinct + 1)
-        out = [[], [], [], []]
+                c[at[k] : at[k + 1]] = np.frombuffer(blob, f"<u{(len(blob) - m) // n}", offset=m)
+        exact, out = np.log10(c + 1), [[], [], [], []]
         for _, _, words, first in rows:
-            own = np.searchsorted(h, words)
-            before, pair = _pairs(words, first)
-            both = MIDDLE[level_two[np.searchsorted(g, pair)]]
-            prior = rough[np.searchsorted(h, np.where(before == START, END, before))]  # as many starts as ends
-            share = np.minimum(1.0, both / np.maximum(prior, 1.0))
-            p = np.where(prior > 0, weight * share + (1 - weight) * alone[own], alone[own])
+            own, start = np.searchsorted(h, words), first[:-1]
+            before, pairs, triples = _grams(words, first)
+            pair = level[np.searchsorted(g, pairs)]
+            triple = level[np.minimum(np.searchsorted(g, triples), len(g) - 1)]
+            context = np.concatenate(([0], pair[:-1])).astype(np.uint8)
+            context[start], triple[start] = 0, 0  # a text's first token has one token before it, the start
+            triple = np.minimum(triple, np.minimum(pair, context))
+            prior = c[np.searchsorted(h, np.where(before == START, END, before))]  # as many starts as ends
+            p = smoothed((c[own] + 1) / (total + distinct + 1), MIDDLE[pair], prior, MIDDLE[triple], MIDDLE[context])
             n = np.diff(first)
-            for x, y in zip(out, (n, np.add.reduceat((c[own] > 0).astype(np.int64), first[:-1]), np.add.reduceat(exact[own], first[:-1]) - n * floor, np.add.reduceat(np.log10(p), first[:-1])), strict=True):
+            for x, y in zip(out, (n, np.add.reduceat((c[own] > 0).astype(np.int64), start), np.add.reduceat(exact[own], start) - n * floor, np.add.reduceat(np.log10(p), start)), strict=True):
                 x.append(y)
         n, known, base, model_score = (np.concatenate(x) for x in out)
         return pa.Table.from_arrays([left.column("doc_id").combine_chunks(), left.column("held_out").combine_chunks(), pa.array(n), pa.array(known), pa.array(np.full(len(n), total)), pa.array(base), pa.array(model_score)], schema=schema)

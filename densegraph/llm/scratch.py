@@ -12,6 +12,7 @@ import uuid
 from collections.abc import Callable, Iterator
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
 _made: list[str] = []
 
@@ -43,6 +44,12 @@ def stored(df: DataFrame, name: str) -> DataFrame:
     return spark.read.schema(schema).parquet(path)
 
 
+def partitions(docs: DataFrame, text: str, size: int) -> int:
+    """How many partitions the texts' bytes ask for, at ``size`` bytes each; the session's number at least."""
+    read = docs.agg(F.sum(F.octet_length(F.col(text).cast("string")))).first()[0] or 0
+    return max(int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions")), -(-read // size))
+
+
 def small_batches(spark: SparkSession, rows: int = 1000, size: str = "4m") -> None:
     """For a query or a pipeline, not for an operator: send workers this many rows, and bytes, at once. Texts are long
     rows, and both sides hold a batch in memory. What the session has set itself stays."""

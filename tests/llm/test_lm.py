@@ -1,7 +1,7 @@
 import re
 import zlib
 from collections import Counter
-from math import floor, isclose, log2, log10
+from math import isclose, log10
 
 import numpy as np
 from densegraph.llm import lm
@@ -14,23 +14,37 @@ def split(t):
     return WORD.findall(re.sub("[A-Z]", lambda m: m[0].lower(), t or "")) + ["\n"]
 
 
-def brute(rows, weight=0.6):
+def middle(c):
+    """The middle of the counts of one level: 1 to 15 alone, then four levels to a doubling."""
+    if c < 16:
+        return float(c)
+    step = 1 << (c.bit_length() - 3)
+    return c // step * step + (step - 1) / 2
+
+
+def brute(rows):
     """Exact base scores, and the model's with counts in their levels' middles but no false positives."""
     out = lambda i: zlib.crc32(b"" if i is None else str(i).encode()) % 7 == 2
-    one, two = Counter(), Counter()
+    one, two, three = Counter(), Counter(), Counter()
     for i, t in rows:
         if not out(i):
             w = split(t)
             one.update(w)
             two.update(zip(["\t", *w[:-1]], w, strict=True))
+            three.update(zip(["\t", *w[:-2]], w[:-1], w[1:], strict=False))
     n, v = sum(one.values()), len(one)
-    middle = lambda c: 1.5 * 2 ** floor(log2(c)) if c > 1 else 0
     found = []
     for i, t in rows:
         w, score = split(t), 0.0
-        for a, b in zip(["\t", *w[:-1]], w, strict=True):
-            alone, prior = (middle(one[b]) + 1) / (n + v + 1), middle(one["\n" if a == "\t" else a])
-            score += log10(weight * min(1, middle(two[a, b]) / max(prior, 1)) + (1 - weight) * alone if prior else alone)
+        for k, x in enumerate(w):
+            b = w[k - 1] if k else "\t"
+            a = w[k - 2] if k > 1 else "\t"
+            c = one["\n" if b == "\t" else b]
+            add = max(c, 1) ** 0.7
+            p = (min(c, middle(two[b, x])) + add * (one[x] + 1) / (n + v + 1)) / (c + add)
+            if k:
+                p = (min(middle(three[a, b, x]), middle(two[a, b])) + p) / (middle(two[a, b]) + 1)
+            score += log10(p)
         found.append((i, out(i), len(w), sum(one[x] > 0 for x in w), n, sum(log10((one[x] + 1) / (n + v + 1)) for x in w), score))
     return sorted(found, key=str)
 
@@ -53,17 +67,39 @@ def test_against_counts(spark):
 
 
 def test_filter():
+    """Levels never fall short, and false positives are as rare whatever the number of events."""
     rng = np.random.default_rng(3)
-    h = np.unique(rng.integers(0, 1 << 63, 20000).astype(np.uint64) * np.uint64(2))
-    c = rng.integers(1, 3000, len(h))
-    top = (h >> np.uint64(62)).astype(int)
-    f = lm.Filter([(k, lm.segment(h[top == k], c[top == k], 1 << 22, 12)) for k in range(4)], 2)
-    want = np.where(c > 1, 1.5 * 2.0 ** np.floor(np.log2(c)), 0)
-    got = f.counts(h)
-    assert (got >= want).all() and (got == want).mean() > 0.98
-    assert (f.counts(h + np.uint64(1)) > 0).mean() < 0.02
-    small = lm.segment(h, c, 4096, 8)
-    assert len(small) == 512
+    for n in (2000, 200_000):
+        h = np.unique(rng.integers(0, 1 << 51, n).astype(np.uint64) * np.uint64(2))
+        c = np.minimum(rng.zipf(1.7, len(h)), 100_000)
+        blob = lm.segment(h, c, 12)
+        assert len(blob) == -(-12 * lm.levels_of(c).sum() // 8)
+        got, want = lm.MIDDLE[lm.levels(blob, h)], np.array([middle(int(x)) for x in c])
+        assert (got >= want).all() and (got == want).mean() > 0.99
+        assert 0.001 < (lm.levels(blob, h + np.uint64(1)) > 0).mean() < 0.008
+    assert not lm.levels(b"", h).any() and lm.segment(h[:0], c[:0], 12) == b""
+
+
+def test_levels():
+    c = np.array([*range(1, 5000), 10**6, 10**9])
+    assert lm.MIDDLE[lm.levels_of(c)].tolist() == [middle(int(x)) for x in c]
+
+
+def test_probabilities_sum_to_one():
+    """Over the vocabulary and one unknown word, behind any context seen or not."""
+    rng = np.random.default_rng(1)
+    text = [f"w{k}" for k in rng.zipf(1.6, 3000) % 60]
+    one, two, three = Counter(text), Counter(zip(text, text[1:], strict=False)), Counter(zip(text, text[1:], text[2:], strict=False))
+    n, v = len(text), len(one)
+    ends = Counter({k: sum(x for (a, _), x in two.items() if a == k) for k in one})
+    pairs = Counter()
+    for (a, b, _), x in three.items():
+        pairs[a, b] += x
+    for a, b in [*list(two)[:200], ("w1", "unseen"), ("unseen", "w1"), ("x", "y")]:
+        words = [*one, "unknown"]
+        get = lambda f: np.array([float(f(w)) for w in words])
+        p = lm.smoothed(get(lambda w: (one[w] + 1) / (n + v + 1)), get(lambda w: two[b, w]), get(lambda w: ends[b]), get(lambda w: three[a, b, w]), get(lambda w: pairs[a, b]))
+        assert isclose(p.sum(), 1.0, rel_tol=1e-9) and (p > 0).all()
 
 
 def test_packed():
@@ -72,6 +108,13 @@ def test_packed():
     a, b = lm._unpacked(lm._packed(h, c))
     assert a.tolist() == h.tolist() and b.tolist() == c.tolist()
     assert lm._unpacked(lm._packed(h), False)[0].tolist() == h.tolist()
+    for bits in (0, 3, 20):
+        for k in (0, (1 << bits) - 1):
+            g = np.unique(np.random.default_rng(bits).integers(0, 1 << (52 - bits), 4)).astype(np.uint64) + np.uint64(k << (52 - bits))
+            for x, y in ((g, c[: len(g)]), (g[:0], c[:0])):
+                a, b = lm._full(lm._thin(x, bits, y), bits, k)
+                assert a.tolist() == x.tolist() and b.tolist() == y.tolist()
+                assert lm._full(lm._thin(x, bits), bits, k, False)[0].tolist() == x.tolist()
 
 
 def test_query(spark, sf):
@@ -84,7 +127,7 @@ def test_filter_follows_its_events(spark, monkeypatch):
     assert "max_bits" not in lm.score.__code__.co_varnames
     rng = np.random.default_rng(5)
     h = np.unique(rng.integers(0, 1 << 63, 1 << 17).astype(np.uint64))
-    assert len(lm.segment(h, np.full(len(h), 2), None, 8)) == len(h)
+    assert len(lm.segment(h, np.full(len(h), 1), 8)) == len(h)
     rows = [(k, "the cat sat on the mat") for k in range(40)]
     want = brute(rows)
     monkeypatch.setattr(type(spark.sparkContext), "broadcast", lambda *_: 1 / 0)
