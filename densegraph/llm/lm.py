@@ -114,6 +114,23 @@ def _added(hashes: list[np.ndarray], counts: list[np.ndarray]) -> tuple[np.ndarr
     return h[new], np.add.reduceat(c, new)
 
 
+def _summed(hashes: list[np.ndarray], counts: list[np.ndarray]) -> tuple[np.ndarray, np.ndarray]:
+    """The same of hashes of ``BITS`` bits: counts are sorted with them in the bits that are left, large ones in parts."""
+    room = 64 - BITS
+    most = (1 << room) - 1
+    h, c = (np.concatenate(x) if x else np.zeros(0, k) for x, k in ((hashes, U64), (counts, np.int64)))
+    if not len(h):
+        return h, c
+    big = np.flatnonzero(c > most)
+    more, extra = h[big], c[big] - most
+    key = np.sort((h << U64(room)) | np.minimum(c, most).astype(U64))
+    h, c = key >> U64(room), (key & U64(most)).astype(np.int64)
+    new = np.flatnonzero(np.concatenate(([True], h[1:] != h[:-1])))
+    h, c = h[new], np.add.reduceat(c, new)
+    np.add.at(c, np.searchsorted(h, more), extra)
+    return h, c
+
+
 def tokens(column: pa.Array) -> Iterator[tuple[int, int, np.ndarray, np.ndarray]]:
     """For each group of rows i..j-1: their tokens (words, then one end) and the j-i+1 places where rows start."""
     for i, j, words, first in textscan.hashed_words(column):
@@ -236,7 +253,7 @@ def score(docs: DataFrame, folds: int = 7, fold: int = 2, bits_per_event: int =
     def add(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         def done(k, got, read):
             h, c = _added(got[ONE][0], got[ONE][1])
-            g, n = _added(got[MORE][0], got[MORE][1])
+            g, n = _summed(got[MORE][0], got[MORE][1])
             stats = np.array([c.sum(), len(h), read], "<i8").tobytes()
             return _rows([(k, ONE, _packed(h, c)), (k, MORE, segment(g, n, bits_per_event)), (k, STATS, stats)])
 
@@ -267,7 +284,7 @@ def score(docs: DataFrame, folds: int = 7, fold: int = 2, bits_per_event: int =
     @scratch.tidy
     def ask(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         def done(block, seen):
-            h, g = (np.unique(np.concatenate(x)) for x in seen)
+            h, g = (textscan.distinct(np.concatenate(x)) for x in seen)
             at, to = _ranges(h, bits), _ranges(g, bits, BITS)
             return _rows([(k, block, _question(h[a:b], g[c:d], bits)) for k, (a, b, c, d) in enumerate(zip(at[:-1], at[1:], to[:-1], to[1:], strict=True)) if b > a or d > c])
 
@@ -284,10 +301,10 @@ def score(docs: DataFrame, folds: int = 7, fold: int = 2, bits_per_event: int =
                 last = int(names[a])
                 for _, _, words, first in tokens(batch.column(batch.schema.get_field_index("text")).slice(a, b - a)):
                     for x, own in zip(seen, (words, _both(*_grams(words, first)[1:])), strict=True):
-                        x.append(np.unique(own))
+                        x.append(textscan.distinct(own))
                         size += len(x[-1])
                     if size > most:
-                        seen = tuple([np.unique(np.concatenate(x))] for x in seen)
+                        seen = tuple([textscan.distinct(np.concatenate(x))] for x in seen)
                         size = sum(len(x[0]) for x in seen)
                         most = max(HELD, 2 * size)
         if last is not None:
@@ -338,8 +355,9 @@ def score(docs: DataFrame, folds: int = 7, fold: int = 2, bits_per_event: int =
         if not left.num_rows:
             return pa.Table.from_pylist([], schema=schema)
         rows = list(tokens(left.column("text").combine_chunks()))
-        h = np.unique(np.concatenate([np.unique(words) for _, _, words, _ in rows]))
-        g = np.unique(np.concatenate([np.unique(_both(*_grams(words, first)[1:])) for _, _, words, first in rows]))
+        h = textscan.distinct(np.concatenate([textscan.distinct(words) for _, _, words, _ in rows]))
+        g = textscan.distinct(np.concatenate([textscan.distinct(_both(*_grams(words, first)[1:])) for _, _, words, first in rows]))
+        of_word, of_gram = textscan.Index(h, 64), textscan.Index(g, BITS)
         at, to = _ranges(h, bits), _ranges(g, bits, BITS)
         c, level = np.zeros(len(h)), np.zeros(len(g), np.uint8)
         for k, blob in zip(right.column("part").to_pylist(), right.column("blob").to_pylist(), strict=True):
@@ -349,14 +367,14 @@ def score(docs: DataFrame, folds: int = 7, fold: int = 2, bits_per_event: int =
                 c[at[k] : at[k + 1]] = np.frombuffer(blob, f"<u{(len(blob) - m) // n}", offset=m)
         exact, out = np.log10(c + 1), [[], [], [], []]
         for _, _, words, first in rows:
-            own, start = np.searchsorted(h, words), first[:-1]
-            before, pairs, triples = _grams(words, first)
-            pair = level[np.searchsorted(g, pairs)]
-            triple = level[np.minimum(np.searchsorted(g, triples), len(g) - 1)]
+            own, start = of_word.places(words), first[:-1]
+            _, pairs, triples = _grams(words, first)
+            pair, triple = level[of_gram.places(pairs)], level[of_gram.places(triples)]
             context = np.concatenate(([0], pair[:-1])).astype(np.uint8)
             context[start], triple[start] = 0, 0  # a text's first token has one token before it, the start
             triple = np.minimum(triple, np.minimum(pair, context))
-            prior = c[np.searchsorted(h, np.where(before == START, END, before))]  # as many starts as ends
+            prior = np.concatenate(([0.0], c[own[:-1]]))
+            prior[start] = c[own[first[1:] - 1]]  # as many starts as ends
             p = smoothed((c[own] + 1) / (total + distinct + 1), MIDDLE[pair], prior, MIDDLE[triple], MIDDLE[context])
             n = np.diff(first)
             for x, y in zip(out, (n, np.add.reduceat((c[own] > 0).astype(np.int64), start), np.add.reduceat(exact[own], start) - n * floor, np.add.reduceat(np.log10(p), start)), strict=True):

@@ -45,7 +45,7 @@ def shingle_sets(column: pa.Array, width: int = 5) -> Iterator[np.ndarray]:
         grams = textscan.ngrams(words, width)
         for a, b in zip(first[:-1], first[1:], strict=True):
             if b - a >= width:
-                yield np.unique(grams[a : b - width + 1] >> U64(1))
+                yield textscan.distinct(grams[a : b - width + 1] >> U64(1))
             elif b > a:
                 yield textscan.ngrams(words[a:b], int(b - a)) >> U64(1)
             else:

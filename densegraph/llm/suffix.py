@@ -314,7 +314,7 @@ def remove_repeats(docs: DataFrame, length: int = 100, doc: str = "doc_id", text
     def ids(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             for blob in batch.column(0).to_pylist():
-                yield pa.RecordBatch.from_arrays([pa.array(np.unique(_columns([blob], _WANTED)[1]))], names=["d"])
+                yield pa.RecordBatch.from_arrays([pa.array(textscan.distinct(_columns([blob], _WANTED)[1]))], names=["d"])
 
     asked = found.where(F.col("kind") == WANTED)
     who = scratch.stored(asked.select("blob").mapInArrow(ids, "d long").distinct(), "asked")

@@ -69,6 +69,47 @@ def range_hash(sums: np.ndarray, start: np.ndarray, end: np.ndarray) -> np.ndarr
     return mix((sums[end] - sums[start]) * down[start])
 
 
+def distinct(x: np.ndarray) -> np.ndarray:
+    """The different values, ascending; by a sort, since a hash table of millions misses every cache."""
+    x = np.sort(x)
+    return x[np.concatenate(([True], x[1:] != x[:-1]))] if len(x) else x
+
+
+def order(x: np.ndarray, bits: int) -> np.ndarray:
+    """The places of ascending values below 2**bits: places are packed behind the values' leading bits and sorted with
+    them, which is faster than sorting by index; values that agree in those bits and differ behind are rare."""
+    room = max(1, len(x).bit_length())
+    keep = min(bits, 64 - room)
+    key = np.sort((x >> U64(bits - keep) << U64(room)) | np.arange(len(x), dtype=U64)) if keep else x
+    out = (key & U64((1 << room) - 1)).astype(np.int64)
+    y = x[out]
+    return out if (y[1:] >= y[:-1]).all() else np.argsort(x, kind="stable")
+
+
+class Index:
+    """Finds hashes of ``bits`` bits in ascending ones: from where their leading bits begin, steps to the right."""
+
+    def __init__(self, keys: np.ndarray, bits: int):
+        self.keys, self.bits = keys, bits
+        self.shift = U64(bits - min(bits, 20, max(1, len(keys).bit_length())))
+        counts = np.bincount((keys >> self.shift).astype(np.int64), minlength=1 << (bits - int(self.shift)))
+        self.first = np.concatenate(([0], np.cumsum(counts)))
+
+    def places(self, x: np.ndarray) -> np.ndarray:
+        """Where each value stands, or would stand (of one above all, the last place)."""
+        by = order(x, self.bits)
+        y = x[by]
+        at, most = self.first[(y >> self.shift).astype(np.int64)], len(self.keys) - 1
+        at = np.minimum(at, most)
+        low = np.flatnonzero((self.keys[at] < y) & (at < most))
+        while len(low):
+            at[low] += 1
+            low = low[(self.keys[at[low]] < y[low]) & (at[low] < most)]
+        out = np.empty(len(x), np.int64)
+        out[by] = at
+        return out
+
+
 def texts(column: pa.Array) -> tuple[np.ndarray, np.ndarray]:
     """UTF-8 bytes of a string column, and the n+1 places where its rows start; a null is an empty text."""
     column = pc.fill_null(column, "")

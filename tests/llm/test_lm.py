@@ -4,7 +4,7 @@ from collections import Counter
 from math import isclose, log10
 
 import numpy as np
-from densegraph.llm import lm
+from densegraph.llm import lm, textscan
 from densegraph.llm.queries import QUERIES
 
 WORD = re.compile(r"[^\x20\x09-\x0D]+")
@@ -80,6 +80,21 @@ def test_filter():
     assert not lm.levels(b"", h).any() and lm.segment(h[:0], c[:0], 12) == b""
 
 
+def test_sums_and_places():
+    rng = np.random.default_rng(2)
+    for n in (0, 1, 5000):
+        h, c = rng.integers(0, 1 << 52, 300)[rng.integers(0, 300, n)].astype(np.uint64), rng.integers(1, 9000, n)
+        got, want = lm._summed([h, h], [c, c]), lm._added([h, h], [c, c])
+        assert (got[0] == want[0]).all() and (got[1] == want[1]).all()
+        keys = textscan.distinct(h)
+        assert keys.tolist() == sorted(set(h.tolist()))
+        if n:
+            assert (textscan.Index(keys, 52).places(h) == np.searchsorted(keys, h)).all()
+            assert textscan.Index(keys, 52).places(np.array([(1 << 52) - 1], np.uint64)).tolist() == [len(keys) - 1]
+    close = (np.uint64(1) << np.uint64(63)) + rng.integers(0, 4, 999).astype(np.uint64)  # the leading bits don't tell them apart
+    assert (np.diff(close[textscan.order(close, 64)].astype(float)) >= 0).all() and (textscan.Index(textscan.distinct(close), 64).places(close) == close % np.uint64(4)).all()
+
+
 def test_levels():
     c = np.array([*range(1, 5000), 10**6, 10**9])
     assert lm.MIDDLE[lm.levels_of(c)].tolist() == [middle(int(x)) for x in c]
