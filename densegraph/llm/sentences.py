@@ -27,7 +27,7 @@ END = re.compile(r"[.!?]+[\"')\]]*\s+|\n+\s*")
 NEAR, LONGEST = 3, 16
 WORD = re.compile(r"\S+\s*")
 RUNS = 4
-_RUN = ("<u8", "<u8", "<i8", "<u2", "<u4")  # two hashes, document, tag, first sentence
+_RUN = ("<u8", "<u8", "<i8", "<i8", "<u4")  # two hashes, document, tag, first sentence
 
 
 class _Hashes(dict):
@@ -88,10 +88,10 @@ def remove_repeats(docs: DataFrame, run: int = 3, doc: str = "doc_id", text: str
     A null text is empty; texts of fewer sentences than ``run`` stay. A null doc_id is before all others. Rows of one
     doc_id have one place in the order, so equal rows are treated alike: none is later than the other.
     """
-    parts = int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+    parts = scratch.partitions(docs, text, suffix.SHARE)
     buckets = 2 * parts
     source = docs.select(F.coalesce(F.col(doc).cast("long"), F.lit(NOBODY)).alias("d"), F.coalesce(F.col(text).cast("string"), F.lit("")).alias("text"))
-    source = source.select("d", F.pmod(F.xxhash64("text"), F.lit(65536)).cast("int").alias("tag"), "text")
+    source = source.select("d", F.xxhash64("text").alias("tag"), "text")
 
     def split(cols: list[np.ndarray]) -> tuple[list[np.ndarray], pa.RecordBatch]:
         """Firsts of each run, and the sentences of later ones, dealt out by document."""
@@ -99,7 +99,7 @@ def remove_repeats(docs: DataFrame, run: int = 3, doc: str = "doc_id", text: str
         cols = [c[order] for c in cols]
         d, tag, s = (c[later] for c in cols[2:])
         ranges = suffix._merged(d, tag, s, s.astype(np.int64) + run)
-        return [c[~later] for c in cols], suffix._dealt(ranges, suffix._by_document(ranges, buckets), RANGES, suffix._RANGE)
+        return [c[~later] for c in cols], suffix._dealt(ranges, suffix._by_document(ranges[0], ranges[1], buckets), RANGES, suffix._RANGE)
 
     @scratch.tidy
     def find(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -113,7 +113,7 @@ def remove_repeats(docs: DataFrame, run: int = 3, doc: str = "doc_id", text: str
             for k in range(0, batch.num_rows, 256):
                 for d, tag, text in zip(*(c.to_pylist() for c in batch.slice(k, 256).columns), strict=True):
                     h = _runs(text, run)
-                    held.append([h[:, 0], h[:, 1], np.full(len(h), d, np.int64), np.full(len(h), tag, np.uint16), np.arange(len(h), dtype=np.uint32)])
+                    held.append([h[:, 0], h[:, 1], np.full(len(h), d, np.int64), np.full(len(h), tag, np.int64), np.arange(len(h), dtype=np.uint32)])
                     size += len(h)
                 if size >= suffix.FLUSH:
                     yield from combined(held)

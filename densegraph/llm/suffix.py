@@ -11,8 +11,9 @@ earlier in the same document). Such a string starts at p if the longest previous
    others' windows are removed. Tasks do this for their own texts before anything is shuffled, so a passage that
    a third of all documents hold costs one row a task.
 3. Where a gram has runs of different content (at the ends of copied passages), the first of each content sends
-   its bytes. The windows are put in suffix order; neighbours of the order that agree in ``length`` bytes give
-   each window's previous factor, by the least earlier start among them (previous and next smaller positions).
+   its bytes. A bucket's windows are put in suffix order, with the common prefixes of neighbours; of each window the
+   nearest smaller position before and after it in that order gives its longest previous factor, and where that has
+   ``length`` bytes the window goes.
 4. Removed ranges meet their texts again, one shuffle by document.
 
 Comparisons in step 2 are by 128 bits of hash, in step 3 by bytes.
@@ -36,11 +37,13 @@ GRAM = 24
 #: Anchors that a task gathers before it combines them (50 bytes each).
 FLUSH = 500_000
 NOBODY = -(1 << 63)
+#: Text bytes for each partition; a partition has two buckets.
+SHARE = 16_000_000
 #: Document ids that are broadcast at most (8 bytes each).
 BROADCAST_IDS = 500_000
 
-_ANCHOR = ("<u8", "<u8", "<i8", "<u2", "<u4", "u1", "u1")  # gram, content, document, tag, first start, anchor's offset, windows
-_RANGE = ("<i8", "<u2", "<u4", "<u4")  # document, tag, start, end
+_ANCHOR = ("<u8", "<u8", "<i8", "<i8", "<u4", "u1", "u1")  # gram, content, document, tag, first start, anchor's offset, windows
+_RANGE = ("<i8", "<i8", "<u4", "<u4")  # document, tag, start, end
 
 
 def _blob(columns: list[np.ndarray], kinds: tuple[str, ...]) -> bytes:
@@ -157,8 +160,9 @@ def _dealt(cols: list[np.ndarray], by: np.ndarray, kind: int, kinds: tuple[str,
     return pa.RecordBatch.from_arrays([pa.array(by[new], pa.int32()), pa.array(np.full(len(new), kind), pa.int32()), pa.array(blobs, pa.binary())], schema=_OUT)
 
 
-def _by_document(cols: list[np.ndarray], buckets: int) -> np.ndarray:
-    return np.mod(sparks_xxhash64(cols[0]), buckets)
+def _by_document(d: np.ndarray, tag: np.ndarray, buckets: int) -> np.ndarray:
+    """Documents are dealt out by id and text, so that those without an id don't meet in one bucket."""
+    return np.mod(sparks_xxhash64(d ^ tag), buckets)
 
 
 def _buckets(batches: Iterator[pa.RecordBatch]) -> Iterator[tuple[int, dict[int, list[bytes]]]]:
@@ -180,8 +184,8 @@ def with_texts(blobs: DataFrame, texts: DataFrame, parts: int, buckets: int) ->
     if "rest" not in texts.columns:
         texts = texts.withColumn("rest", F.lit(0))
     rest = F.lit(None).cast(texts.schema["rest"].dataType)
-    both = blobs.select("bucket", "kind", "blob", F.lit(0).cast("long").alias("d"), F.lit(0).alias("tag"), F.lit("").alias("text"), rest.alias("rest"))
-    bucket = F.pmod(F.xxhash64("d"), F.lit(buckets)).cast("int").alias("bucket")
+    both = blobs.select("bucket", "kind", "blob", F.lit(0).cast("long").alias("d"), F.lit(0).cast("long").alias("tag"), F.lit("").alias("text"), rest.alias("rest"))
+    bucket = F.pmod(F.xxhash64(F.col("d").bitwiseXOR(F.col("tag"))), F.lit(buckets)).cast("int").alias("bucket")
     both = both.union(texts.select(bucket, F.lit(TEXT), F.lit(None).cast("binary"), "d", "tag", "text", "rest"))
     return both.repartition(parts, "bucket").sortWithinPartitions("bucket", "kind")
 
@@ -204,48 +208,85 @@ def with_ranges(batches: Iterator[pa.RecordBatch]) -> Iterator[tuple[int, str, o
                 yield d, text, rest, list(zip(ranges[2][i:j][own].tolist(), ranges[3][i:j][own].tolist(), strict=True))
 
 
-def longest_previous_at_least(data: np.ndarray, starts: np.ndarray, length: int, rank: np.ndarray) -> np.ndarray:
-    """Which of the suffixes at ``starts`` (in text order, their ``rank``; equal ranks are one position) have a
-    previous factor of ``length`` bytes or more.
+def _ranks(data: np.ndarray, most: int) -> tuple[dict[int, np.ndarray], np.ndarray]:
+    """Ranks of all places by their next 2, 4, 8, ... bytes (the greatest power of two up to ``most``), and by ``most``."""
+    n = len(data)
+    wide = np.zeros(n + most, np.int32)
+    wide[:n] = data
+    ranks, size = {1: wide[:n], 2: wide[:n] << 8 | wide[1 : n + 1]}, 2
+
+    def joined(by: np.ndarray, step: int) -> np.ndarray:
+        """Ranks by two ranks, the second one ``step`` bytes on."""
+        bits, room = max(16, n.bit_length()), max(1, n.bit_length())
+        by, after = by.astype(np.int64), np.zeros(n, np.int64)
+        after[: n - step] = by[step:]
+        if 2 * bits + room <= 63:
+            key = np.sort(by << (bits + room) | after << room | np.arange(n))
+            place, key = key & ((1 << room) - 1), key >> room
+        else:
+            place = np.lexsort((after, by))
+            key = by[place] << 31 | after[place]
+        out = np.empty(n, np.int32)
+        out[place] = np.cumsum(np.concatenate(([0], key[1:] != key[:-1]))) if n else 0
+        return out
+
+    while 2 * size <= most:
+        ranks[2 * size] = joined(ranks[size], size)
+        size *= 2
+    return ranks, joined(ranks[size], most - size) if most > size else ranks[size]
+
+
+def _nearest_smaller(position: np.ndarray, common: np.ndarray) -> np.ndarray:
+    """Of each suffix in suffix order, the common prefix with the nearest one before it of a smaller position (0
+    without one); ``common`` holds the common prefixes with the suffix just before.
 
-    The suffixes are sorted by their first ``length`` bytes; a suffix and its neighbours in that order share a
-    factor that long where they are equal there, and the previous one exists if a smaller position is among them.
+    All walk at once: a suffix whose candidate isn't smaller goes on to that one's own candidate, and whatever lies
+    between is no smaller than the candidate was, hence than the suffix.
     """
-    if not len(starts):
-        return np.zeros(0, bool)
-    rows = data[starts[:, None] + np.arange(length)]
-    keys = np.ascontiguousarray(rows).view(f"S{length}").ravel()
-    order = np.argsort(keys, kind="stable")
-    new = np.concatenate(([True], (rows[order[1:]] != rows[order[:-1]]).any(axis=1)))
-    smallest = np.minimum.reduceat(order, np.flatnonzero(new))[np.cumsum(new) - 1]
-    out = np.zeros(len(starts), bool)
-    out[order] = rank[order] > rank[smallest]
+    n = len(position)
+    to, least = np.arange(n) - 1, common.copy()
+    walking = np.flatnonzero(to >= 0)
+    while len(walking := walking[position[to[walking]] >= position[walking]]):
+        at = to[walking]
+        to_next, least_next = to[at], np.minimum(least[walking], least[at])
+        to[walking], least[walking] = to_next, least_next
+        walking = walking[to_next >= 0]
+    return np.where(to >= 0, least, 0)
+
+
+def longest_previous_factors(data: np.ndarray, starts: np.ndarray, position: np.ndarray, most: int) -> np.ndarray:
+    """For each place of ``starts`` in ``data``, how many bytes from it on (up to ``most``; so many must follow it)
+    also begin at a smaller one of their ``position``s. Equal positions aren't earlier than each other."""
+    n = len(starts)
+    if not n:
+        return np.zeros(0, np.int64)
+    ranks, rank = _ranks(data, most)
+    order = np.argsort(rank[starts], kind="stable")
+    at, own = starts[order], position[order]
+    common, a, b = np.zeros(n, np.int64), at[1:], at[:-1]
+    for size in sorted(ranks, reverse=True):
+        got = common[1:]
+        on = np.flatnonzero(got + size <= most)
+        got[on] += size * (ranks[size][a[on] + got[on]] == ranks[size][b[on] + got[on]])
+    before = _nearest_smaller(own, common)
+    after = _nearest_smaller(own[::-1], np.concatenate((common[1:], [0]))[::-1])[::-1]
+    out = np.empty(n, np.int64)
+    out[order] = np.maximum(before, after)
     return out
 
 
 def _compared(cols: list[np.ndarray], data: np.ndarray, at: np.ndarray, length: int) -> list[np.ndarray]:
-    """Ranges to remove among runs of one gram each and of different contents; ``data`` holds their bytes."""
-    g, d, tag, s, off, n = (c.astype(np.int64) if c.dtype != np.dtype("<u8") else c for c in cols)
-    sums, out = textscan.prefix_hash(data), []
-    for t in range(int((off + 1).max()) if len(off) else 0):  # the anchor stands t bytes behind the start
-        own = np.flatnonzero((off >= t) & (off - t < n))
-        if len(own) < 2:
-            continue
-        place = at[own] + off[own] - t
-        key = textscan.mix(g[own] + U64(0x9E3779B97F4A7C15) * textscan.range_hash(sums, place, place + length))
-        order = np.lexsort((s[own] + off[own], d[own], key))
-        k = key[order]
-        same = np.concatenate(([False], k[1:] == k[:-1])) | np.concatenate((k[1:] == k[:-1], [False]))
-        chosen = order[same]
-        if not len(chosen):
-            continue
-        by_place = chosen[np.lexsort((s[own[chosen]] + off[own[chosen]], d[own[chosen]]))]
-        rows = own[by_place]
-        start = s[rows] + off[rows] - t
-        rank = np.cumsum(np.concatenate(([0], (d[rows][1:] != d[rows][:-1]) | (start[1:] != start[:-1]))))
-        later = longest_previous_at_least(data, place[by_place], length, rank)
-        out.append([d[rows][later], tag[rows][later], start[later], start[later] + length])
-    return [np.concatenate(x) for x in zip(*out, strict=True)] if out else [np.zeros(0, np.int64)] * 4
+    """Ranges to remove among runs; ``data`` holds their bytes, each run's from ``at`` on."""
+    _, d, tag, s, _, n = (c.astype(np.int64) if c.dtype != np.dtype("<u8") else c for c in cols)
+    run = np.repeat(np.arange(len(n)), n)
+    step = np.arange(len(run)) - np.repeat(np.cumsum(n) - n, n)
+    start = s[run] + step
+    order = np.lexsort((start, d[run]))
+    o, e = d[run][order], start[order]
+    position = np.empty(len(run), np.int64)
+    position[order] = np.cumsum(np.concatenate(([0], (o[1:] != o[:-1]) | (e[1:] != e[:-1])))) if len(run) else 0
+    gone = longest_previous_factors(data, at[run] + step, position, length) >= length
+    return [d[run][gone], tag[run][gone], start[gone], start[gone] + length]
 
 
 def remove_repeats(docs: DataFrame, length: int = 100, doc: str = "doc_id", text: str = "text", with_text: bool = False, keep: list[str] | None = None) -> DataFrame:
@@ -254,16 +295,17 @@ def remove_repeats(docs: DataFrame, length: int = 100, doc: str = "doc_id", text
     ``keep`` names columns of ``docs`` that are wanted too, in a struct ``rest``.
 
     A null text is empty, a text shorter than ``length`` stays whole. A null doc_id is before all others. Rows of
-    one doc_id have one place in the order, so equal rows are treated alike: none is earlier than the other.
+    one doc_id have one place in the order, so equal rows are treated alike: none is earlier than the other. A very
+    long text is read in pieces. An empty table gives no rows; columns that aren't named here are not read.
     """
     if length < 2 * GRAM or length - GRAM > 255:
         raise ValueError(f"length must be {2 * GRAM} to {255 + GRAM}")
     spark = docs.sparkSession
-    parts = int(spark.conf.get("spark.sql.shuffle.partitions"))
+    parts = scratch.partitions(docs, text, SHARE)
     buckets = 2 * parts
     rest = F.struct(*(F.col(c) for c in keep)) if keep else F.lit(0)
     whole = docs.select(F.coalesce(F.col(doc).cast("long"), F.lit(NOBODY)).alias("d"), F.coalesce(F.col(text).cast("string"), F.lit("")).alias("text"), rest.alias("rest"))
-    whole = whole.select("d", F.pmod(F.xxhash64("text"), F.lit(65536)).cast("int").alias("tag"), "text", "rest")
+    whole = whole.select("d", F.xxhash64("text").alias("tag"), "text", "rest")
     source = whole.select("d", "tag", "text")
 
     @scratch.tidy
@@ -274,7 +316,7 @@ def remove_repeats(docs: DataFrame, length: int = 100, doc: str = "doc_id", text
             cols = [c[order] for c in cols]
             g, _, d, tag, s, _, n = (c[later] for c in cols)
             ranges = _merged(d, tag, s, s + n - 1 + length)
-            yield _dealt(ranges, _by_document(ranges, buckets), RANGES, _RANGE)
+            yield _dealt(ranges, _by_document(ranges[0], ranges[1], buckets), RANGES, _RANGE)
             cols = [c[~later] for c in cols]
             yield _dealt(cols, (cols[0] % U64(buckets)).astype(np.int64), ANCHORS, _ANCHOR)
 
@@ -299,13 +341,13 @@ def remove_repeats(docs: DataFrame, length: int = 100, doc: str = "doc_id", text
             cols = [c[order] for c in cols]
             d, tag, s, n = (cols[k][later] for k in (2, 3, 4, 6))
             ranges = _merged(d, tag, s, s.astype(np.int64) + n - 1 + length)
-            yield _dealt(ranges, _by_document(ranges, buckets), RANGES, _RANGE)
+            yield _dealt(ranges, _by_document(ranges[0], ranges[1], buckets), RANGES, _RANGE)
             grams = cols[0]
             start = np.flatnonzero(np.concatenate(([True], grams[1:] != grams[:-1]))) if len(grams) else np.zeros(0, int)
             contents = np.add.reduceat(new.astype(np.int64), start) if len(start) else np.zeros(0, int)
             wanted = ~later & np.repeat(contents > 1, np.diff(np.append(start, len(grams)))) if len(grams) else ~later
             own = [cols[k][wanted] for k in (0, 2, 3, 4, 5, 6)]
-            yield _dealt(own, np.mod(sparks_xxhash64(own[1]), buckets), WANTED, _WANTED)
+            yield _dealt(own, _by_document(own[1], own[2], buckets), WANTED, _WANTED)
 
     found = source.mapInArrow(find, _SQL).repartition(parts, "bucket").sortWithinPartitions("bucket").mapInArrow(compare, _SQL)
     found = scratch.stored(found, "repeats")
@@ -352,7 +394,7 @@ def remove_repeats(docs: DataFrame, length: int = 100, doc: str = "doc_id", text
             cols, data = _read_bytes(got[BYTES])
             sizes = cols[5].astype(np.int64) - 1 + length
             ranges = _merged(*_compared(cols, data, np.concatenate(([0], np.cumsum(sizes)))[:-1], length))
-            yield _dealt(ranges, _by_document(ranges, buckets), RANGES, _RANGE)
+            yield _dealt(ranges, _by_document(ranges[0], ranges[1], buckets), RANGES, _RANGE)
 
     fragments = with_texts(asked, source.join(who, "d", "left_semi"), parts, buckets).mapInArrow(cut, _SQL)
     more = fragments.repartition(parts, "bucket").sortWithinPartitions("bucket").mapInArrow(resolve, _SQL)
@@ -403,7 +445,7 @@ def _characters(raw: bytes, spans: list[tuple[int, int]]) -> str:
     return b"".join([*kept, raw[at:]]).decode()
 
 
-_WANTED = ("<u8", "<i8", "<u2", "<u4", "u1", "u1")  # gram, document, tag, first start, anchor's offset, windows
+_WANTED = ("<u8", "<i8", "<i8", "<u4", "u1", "u1")  # gram, document, tag, first start, anchor's offset, windows
 
 
 def _with_bytes(held: list, buckets: int) -> pa.RecordBatch:

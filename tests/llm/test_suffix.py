@@ -57,6 +57,21 @@ def test_against_all_strings(spark, seed):
     assert got(suffix.remove_repeats(df)) == brute(rows)
 
 
+@pytest.mark.parametrize("most", [2, 7, 16, 100])
+def test_previous_factors(most):
+    """The array itself, against every pair of places."""
+    rng = np.random.default_rng(most)
+    for n, letters in ((most, 2), (250, 1), (250, 2), (400, 3)):
+        data = rng.integers(0, letters, n + most).astype(np.uint8)
+        data[n // 2 :] = data[: len(data) - n // 2]
+        starts = rng.permutation(n + 1)[: n - 3 if n > most else 1]
+        position = rng.permutation(len(starts)) // 2  # some places stand at one position
+        raw = data.tobytes()
+        common = lambda a, b: next((k for k in range(most) if raw[a + k] != raw[b + k]), most)
+        want = [max((common(a, b) for b, q in zip(starts, position, strict=True) if q < p), default=0) for a, p in zip(starts, position, strict=True)]
+        assert suffix.longest_previous_factors(data, starts, position, most).tolist() == want
+
+
 def test_rows_of_one_id(spark):
     rng = random.Random(9)
     a, b = ("".join(rng.choice("abcdef") for _ in range(300)) for _ in "ab")
