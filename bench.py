@@ -58,7 +58,7 @@ def main() -> None:
         return {"us_per_neighbour": round((time.time() - start) * 1e6 / max(1, n), 3), "neighbours": n}
 
     def blocks(name):
-        found, _ = store.extract_blocks(edges(name), sizes=(100, 30, 6), max_rounds=4)
+        found, _ = store.extract_blocks(edges(name), sizes=(100, 30, 6))
         return {"blocks": count(found)}
 
     work = {

@@ -126,6 +126,16 @@ def k2_bits(edges: DataFrame, n: int | None = None, k: int = 2) -> DataFrame:
     return out.agg(F.sum("bits").cast("long").alias("bits"))
 
 
+def k2_site_bits(inner: DataFrame, width: int) -> DataFrame:
+    """(bits) of k²-trees (k = 2) of sites of ``width`` ids, a power of two, for edges inside sites: four for the root of
+    each site with an edge, and four for each block with an edge of the levels below, down to two ids."""
+    out, b = None, width
+    while b >= 2:
+        one = inner.select(F.floor(F.col("src") / b).alias("r"), F.floor(F.col("dst") / b).alias("c")).distinct().agg((F.count("*") * 4).alias("bits"))
+        out, b = one if out is None else out.union(one), b // 2
+    return out.agg(F.sum("bits").cast("long").alias("bits"))
+
+
 def gaps(edges: DataFrame) -> DataFrame:
     """(src, dst, gap): steps in ascending lists; the first target counts from 0, plus one."""
     before = F.lag("dst").over(Window.partitionBy("src").orderBy("dst"))
@@ -152,10 +162,14 @@ def block_touches(edges: DataFrame, clusters: DataFrame, block: int = 4096, batc
     size = edges.groupBy("src").agg((8 * F.count("*")).alias("size"))
     own = size.withColumn("part", part)
     whole = own.groupBy("part").agg(F.sum("size").alias("whole"))
-    before = whole.select("part", (F.sum("whole").over(Window.orderBy("part")) - F.col("whole")).alias("base"))  # one row for 4096 lists
-    at = own.join(before, "part").select("src", "size", (F.col("base") + F.sum("size").over(Window.partitionBy("part").orderBy("src")) - F.col("size")).alias("at"))
-    from ..storage import numbered
+    from ..storage import numbered, stored
 
+    # sums of sums: 2**24 lists make one row of the only window without partitions
+    whole = stored(whole.withColumn("group", F.floor(F.col("part") / 4096)), "touches")
+    group = whole.groupBy("group").agg(F.sum("whole").alias("all"))
+    group = group.select("group", (F.sum("all").over(Window.orderBy("group")) - F.col("all")).alias("below"))
+    before = whole.join(group, "group").select("part", (F.col("below") + F.sum("whole").over(Window.partitionBy("group").orderBy("part")) - F.col("whole")).alias("base"))
+    at = own.join(before, "part").select("src", "size", (F.col("base") + F.sum("size").over(Window.partitionBy("part").orderBy("src")) - F.col("size")).alias("at"))
     order = numbered(clusters.select("cluster").distinct(), ["cluster"], "k")
     rows = clusters.join(order, "cluster").join(at, "src").select(F.floor(F.col("k") / batch).alias("batch"), F.explode(F.sequence(F.floor(F.col("at") / block), F.floor((F.col("at") + F.col("size") - 1) / block))).alias("b"))
     return rows.distinct().agg(F.count("*").alias("touches"))

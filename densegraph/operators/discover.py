@@ -20,7 +20,8 @@ from ..sources.graphs import modular
 from ..storage import stored
 from .prepare import add_loops, nodes, split_loops
 
-#: A cluster that stays larger than this after the last fingerprint is cut into slices by a hash of the source.
+#: A cluster that stays larger than this after the last fingerprint is cut into slices by a hash of the source, so that
+#: no task holds more lists: a block of more sources comes out as several blocks of that many. No edge is lost.
 SLICE = 20_000
 GAINS = ("product", "hub", "union")
 
@@ -190,7 +191,50 @@ def discover(edges: DataFrame, es: int = 6, p: int = 2, max_cluster: int = 100,
     without, only bicliques of loop-free graphs are found."""
     plain, _ = split_loops(edges)
     plain = add_loops(plain, nodes(edges)) if loops else plain
-    return discover_in(plain, es, p, max_cluster, gain, seed, scheme, clustering, inflation)
+    return stored(discover_in(plain, es, p, max_cluster, gain, seed, scheme, clustering, inflation), "blocks")
+
+
+def greedy_picks(edges: DataFrame, clusters: DataFrame, es: int = 6, picks: int = 3) -> DataFrame:
+    """(cluster, pick, S, C): up to ``picks`` blocks of each cluster by DataFrame operations alone; a pick's edges go
+    before the next is chosen, with lists and prefixes made anew."""
+    left, out = edges.select("src", "dst"), None
+    for k in range(picks):
+        own = stored(first_picks(left, clusters, es).select("cluster", F.lit(k).cast("long").alias("pick"), "S", "C"), "picks")
+        if own.isEmpty():
+            break
+        out = own if out is None else out.union(own)
+        left = stored(left.join(block_edges(own.withColumnRenamed("cluster", "block")).select("src", "dst"), ["src", "dst"], "left_anti"), "left")
+    return out if out is not None else own
+
+
+def maximal_cliques(edges: DataFrame, least: int = 2) -> DataFrame:
+    """(nodes, ascending) of all maximal cliques of ``least`` nodes or more of the undirected graph: the exact oracle
+    for small graphs. One task for each node that comes first in its clique: it holds that node's later and earlier
+    neighbours and the edges among them, and branches on pivots."""
+    both = edges.where("src <> dst").select("src", "dst").union(edges.where("src <> dst").select("dst", "src")).distinct()
+    two = both.alias("a").join(both.alias("b"), F.col("a.dst") == F.col("b.src")).join(both.alias("c"), (F.col("a.src") == F.col("c.src")) & (F.col("b.dst") == F.col("c.dst")), "left_semi")
+    near = both.select(F.col("src").alias("v"), F.col("dst").alias("x"), F.lit(None).cast("long").alias("y")).union(two.select("a.src", "a.dst", "b.dst"))
+
+    def cliques(rows: pa.Table) -> pa.Table:
+        v = rows.column("v")[0].as_py()
+        links: dict[int, set[int]] = {}
+        for x, y in zip(rows.column("x").to_pylist(), rows.column("y").to_pylist(), strict=True):
+            own = links.setdefault(x, set())
+            if y is not None:
+                own.add(y)
+        found, todo = [], [([v], {x for x in links if x > v}, {x for x in links if x < v})]
+        while todo:
+            own, free, done = todo.pop()
+            if not free and not done:
+                found.append(sorted(own))
+            elif free:
+                pivot = max(free | done, key=lambda u: len(free & links[u]))
+                for x in sorted(free - links[pivot]):
+                    todo.append(([*own, x], free & links[x], done & links[x]))
+                    free, done = free - {x}, done | {x}
+        return pa.table({"nodes": pa.array([c for c in found if len(c) >= least], pa.list_(pa.int64()))})
+
+    return near.groupBy("v").applyInArrow(cliques, "nodes array<long>")
 
 
 def discover_in(plain: DataFrame, es: int, p: int = 2, max_cluster: int = 100, gain: str = "product", seed: int = 42, scheme: str = "minwise", clustering: str = "minhash", inflation: float = 2.0) -> DataFrame:
@@ -200,9 +244,8 @@ def discover_in(plain: DataFrame, es: int, p: int = 2, max_cluster: int = 100, g
 
         groups = flow_clusters(plain, inflation).select(F.col("id").alias("src"), F.col("cluster").cast("string").alias("cluster"))
     else:
-        groups = stored(cluster(fingerprints(plain, p, seed, scheme), p, max_cluster), "clusters")
-    found = stored(mine_blocks(plain, groups, es, gain), "blocks")
-    return found.select(F.struct("cluster", "pick").alias("block"), "S", "C")
+        groups = cluster(fingerprints(plain, p, seed, scheme), p, max_cluster)
+    return mine_blocks(plain, groups, es, gain).select(F.struct("cluster", "pick").alias("block"), "S", "C")
 
 
 def classify(blocks: DataFrame) -> DataFrame:
@@ -223,12 +266,11 @@ def trawl_round(edges: DataFrame, i: int, j: int) -> DataFrame:
     return edges.join(wide, "src", "left_semi").join(known, "dst", "left_semi").select("src", "dst")
 
 
-def trawl_cores(edges: DataFrame, i: int = 3, j: int = 3, rounds: int = 50) -> DataFrame:
+def trawl_cores(edges: DataFrame, i: int = 3, j: int = 3) -> DataFrame:
     """Rounds of pruning until nothing changes: what can still hold an (i, j) core."""
     now, n = edges.select("src", "dst"), -1
-    for _ in range(rounds):
+    while True:
         now = stored(trawl_round(now, i, j), "cores")
         if (m := now.count()) == n:
-            break
+            return now
         n = m
-    return now

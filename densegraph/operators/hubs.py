@@ -12,7 +12,7 @@ from dataclasses import dataclass
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from ..storage import numbered, stored
+from ..storage import counted, numbered, stored
 from .discover import block_edges, discover_in
 from .prepare import add_loops, nodes, split_loops, transpose
 
@@ -45,9 +45,7 @@ def reduce_graph(edges: DataFrame, es: int = 6, rounds: int = 5, p: int = 2, max
     now = stored(add_loops(plain, nodes(edges)) if loops else plain, "graph")
     hubs, top = None, last
     for k in range(rounds):
-        found = discover_in(now, es, p, max_cluster, gain, seed + k)
-        found = stored(numbered(found.select(F.col("block.cluster").alias("cluster"), F.col("block.pick").alias("pick"), "S", "C"), ["cluster", "pick"], "hub", top + 1), "hubs")
-        n = found.count()
+        found, n = counted(discover_in(now, es, p, max_cluster, gain, seed + k).select("S", "C"), "hub", top + 1)
         if not n:
             break
         own = found.select(F.col("hub").alias("id"), F.lit(k + 1).alias("round"))
@@ -106,9 +104,25 @@ def hub_flags(g: HubGraph, order: DataFrame) -> DataFrame:
     return order.select(F.col("new").alias("id"), (F.col("old") > g.last).alias("is_hub"))
 
 
+def parted(edges: DataFrame, parts: int) -> DataFrame:
+    """(part, src, dst): sources in ranges of about as many edges each. A source is in one part, so one with more than
+    a part's share of all edges makes its part larger; parts are numbered from 0 without those that stay empty."""
+    placed = stored(numbered(edges.select("src", "dst"), ["src", "dst"], "pos"), "parted")
+    total = max(1, placed.count())
+    at = placed.groupBy("src").agg(F.floor(F.min("pos") * parts / F.lit(total)).cast("int").alias("part"))
+    return placed.join(at, "src").select("part", "src", "dst")
+
+
+def part_sizes(rows: DataFrame) -> DataFrame:
+    """(part, edges, nodes) of (part, src, dst)."""
+    v = rows.select("part", F.col("src").alias("id")).union(rows.select("part", "dst")).distinct().groupBy("part").agg(F.count("*").alias("nodes"))
+    return rows.groupBy("part").agg(F.count("*").alias("edges")).join(v, "part")
+
+
 def reduce_partitioned(edges: DataFrame, parts: int, es: int = 15, rounds: int = 10, **options) -> HubGraph:
-    """Each range of sources is reduced alone, in one task from the first round to the last without a shuffle; hub ids
-    are made unique afterwards, and the parts are merged."""
+    """Each range of sources (about as many edges each) is reduced alone, in one task from the first round to the last
+    without a shuffle; hub ids are made unique afterwards, and the parts are merged. A task holds its part, so ``parts``
+    bounds its memory."""
     import pandas as pd
 
     from .local import reduce_edges
@@ -117,14 +131,13 @@ def reduce_partitioned(edges: DataFrame, parts: int, es: int = 15, rounds: int =
     plain, real = split_loops(edges)
     last = edges.agg(F.coalesce(F.greatest(F.max("src"), F.max("dst")), F.lit(-1)).alias("m")).first()["m"]
     ids = nodes(edges)
-    looped = add_loops(plain, ids)
-    part = F.floor(F.col("src") * parts / (last + 1)).cast("int").alias("part")
+    rows = parted(add_loops(plain, ids), parts)
 
     def reduce_part(pdf: pd.DataFrame) -> pd.DataFrame:
         own, hubs = reduce_edges(list(zip(pdf["src"].tolist(), pdf["dst"].tolist(), strict=True)), es, rounds, **options)
         return pd.DataFrame(_frame(int(pdf["part"].iloc[0]), own, hubs))
 
-    out = stored(looped.select(part, "src", "dst").groupBy("part").applyInPandas(reduce_part, "part int, src long, dst long, hub int"), "parts")
+    out = stored(rows.groupBy("part").applyInPandas(reduce_part, "part int, src long, dst long, hub int"), "parts")
     named = numbered(out.where("hub > 0").select("part", "src", "hub"), ["hub", "part", "src"], "id", last + 1)
     named = stored(named, "parts")
     links = out.where("hub = 0")

@@ -65,11 +65,11 @@ def bfs_levels(edges: DataFrame, roots: DataFrame, most: int | None = None) -> D
     return seen
 
 
-def bfs_order(edges: DataFrame, most_levels: int = 64) -> DataFrame:
+def bfs_order(edges: DataFrame) -> DataFrame:
     """(old, new): breadth-first order over both directions, from the least node of each component.
 
     A level is ranked by the rank of a node's first parent, then by id. Labels of components come from minimum
-    labels, so that all components are traversed at once; after ``most_levels`` what is left keeps its order.
+    labels, so that all components are traversed at once, in as many rounds as the deepest has levels.
     """
     both = stored(symmetrize(edges.where("src <> dst")), "bfs")
     ids = nodes(edges)
@@ -77,15 +77,16 @@ def bfs_order(edges: DataFrame, most_levels: int = 64) -> DataFrame:
     root = stored(root, "bfs")
     done = stored(root.where("id = root").select("id", "root", F.lit(0).alias("level"), F.lit(0).cast("long").alias("parent")), "bfs")
     front = done.select("id", "root", F.lit(0).cast("long").alias("rank"))
-    for level in range(1, most_levels + 1):
+    level = 0
+    while True:
+        level += 1
         reached = both.join(front, both.src == front.id).groupBy(F.col("dst").alias("new")).agg(F.min("rank").alias("parent"), F.min("root").alias("root"))
         reached = stored(reached.withColumnRenamed("new", "id").join(done.select("id"), "id", "left_anti"), "bfs")
         if reached.isEmpty():
             break
         done = stored(done.union(reached.select("id", "root", F.lit(level).alias("level"), "parent")), "bfs")
         front = numbered(reached, ["root", "parent", "id"], "rank").select("id", "root", "rank")
-    left = root.join(done.select("id"), "id", "left_anti").select("id", "root", F.lit(most_levels + 1).alias("level"), F.lit(0).cast("long").alias("parent"))
-    return numbered(done.union(left), ["root", "level", "parent", "id"], "new").select(F.col("id").alias("old"), "new")
+    return numbered(done, ["root", "level", "parent", "id"], "new").select(F.col("id").alias("old"), "new")
 
 
 def components(both: DataFrame) -> DataFrame:

@@ -13,7 +13,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from ..storage import numbered, stored
+from ..storage import counted, numbered, stored
 from .discover import block_edges, discover_in
 from .prepare import add_loops, nodes, split_loops
 
@@ -21,21 +21,20 @@ from .prepare import add_loops, nodes, split_loops
 SIZES = (500, 100, 50, 30, 15, 6)
 
 
-def extract_blocks(edges: DataFrame, sizes: tuple[int, ...] = SIZES, threshold: int = 10, p: int = 2, max_cluster: int = 100, loops: bool = True, gain: str = "product", seed: int = 42, max_rounds: int = 60, clustering: str = "minhash", inflation: float = 2.0) -> tuple[DataFrame, DataFrame]:
+def extract_blocks(edges: DataFrame, sizes: tuple[int, ...] = SIZES, threshold: int = 10, p: int = 2, max_cluster: int = 100, loops: bool = True, gain: str = "product", seed: int = 42, clustering: str = "minhash", inflation: float = 2.0) -> tuple[DataFrame, DataFrame]:
     """(blocks (block, es, S, C), remainder (src, dst)).
 
-    Rounds take blocks out of what is left; the next least size comes when a round finds fewer than ``threshold``.
-    One count comes to the driver in a round.
+    Rounds take blocks out of what is left; the next least size comes when a round finds fewer than ``threshold``, and
+    a size has as many rounds as that takes (each takes edges away, so they end). One count comes to the driver in a
+    round.
     """
     plain, _ = split_loops(edges.select("src", "dst"))
     left = stored(add_loops(plain, nodes(edges)) if loops else plain, "left")
     found, k, top = None, 0, 0
     for es in sizes:
-        while k < max_rounds:
-            own = discover_in(left, es, p, max_cluster, gain, seed + k, clustering=clustering, inflation=inflation)
-            own = own.select(F.col("block.cluster").alias("cluster"), F.col("block.pick").alias("pick"), "S", "C")
-            own = stored(numbered(own, ["cluster", "pick"], "block", top).select("block", F.lit(es).alias("es"), "S", "C"), "blocks")
-            n, k = own.count(), k + 1
+        while True:
+            own, n = counted(discover_in(left, es, p, max_cluster, gain, seed + k, clustering=clustering, inflation=inflation).select("S", "C"), "block", top)
+            own, k = own.select("block", F.lit(es).alias("es"), "S", "C"), k + 1
             if n:
                 found = own if found is None else found.union(own)
                 left = stored(left.join(block_edges(own).select("src", "dst"), ["src", "dst"], "left_anti"), "left")
@@ -76,6 +75,11 @@ def rank_x(seq: DataFrame, node: int, end: int) -> DataFrame:
     return seq.where((F.col("node") == node) & (F.col("pos") < end)).agg(F.count("*").alias("rank"))
 
 
+def ranks_x(seq: DataFrame) -> DataFrame:
+    """(node, pos, rank): at each of its places, how often a node stands before."""
+    return seq.select("node", "pos", (F.row_number().over(Window.partitionBy("node").orderBy("pos")).cast("long") - 1).alias("rank"))
+
+
 def select_x(seq: DataFrame) -> DataFrame:
     """(node, i, pos): where the i-th occurrence (from 1) of each node stands."""
     return seq.select("node", F.row_number().over(Window.partitionBy("node").orderBy("pos")).cast("long").alias("i"), "pos")

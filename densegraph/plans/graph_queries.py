@@ -233,9 +233,16 @@ def planted(spark, sf):
     return blocks.where("kind = 'clique'").select(text("S").alias("nodes"))
 
 
-@register("b9_bicliques_only", f"SELECT CAST(0 AS BIGINT) AS shared FROM {_from('web')} LIMIT 1")
+@register("b9_bicliques_only", f"SELECT src, dst, CAST(0 AS BIGINT) AS shared FROM {_from('part_supp')} UNION ALL SELECT NULL, NULL, CAST(1 AS BIGINT)")
 def bicliques(spark, sf):
-    return d.discover(graph(spark, sf, "web"), loops=False).agg(F.coalesce(F.sum(F.size(F.array_intersect("S", "C")).cast("long")), F.lit(0)).alias("shared"))
+    """Edges of blocks and the rest, which make up the graph; sources that are targets of their own block; whether there are blocks."""
+    g = graph(spark, sf, "part_supp")
+    blocks = d.discover(g, loops=False)
+    own = d.block_edges(blocks).select("src", "dst")
+    rest = g.join(own, ["src", "dst"], "left_anti")
+    shared = blocks.agg(F.coalesce(F.sum(F.size(F.array_intersect("S", "C")).cast("long")), F.lit(0)).alias("shared"), F.least(F.count("*"), F.lit(1)).alias("any"))
+    null = F.lit(None).cast("long")
+    return own.union(rest.select("src", "dst")).join(shared).select("src", "dst", "shared").union(shared.select(null, null, "any"))
 
 
 @register("b13_trawl_round", f"SELECT src, dst FROM {_from('cust_supp')} WHERE src IN (SELECT src FROM {_from('cust_supp')} GROUP BY src HAVING count(*) >= 30) AND dst IN (SELECT dst FROM {_from('cust_supp')} GROUP BY dst HAVING count(*) >= 480)")
@@ -243,9 +250,22 @@ def trawl(spark, sf):
     return d.trawl_round(graph(spark, sf, "cust_supp"), 480, 30)
 
 
-@register("b13_trawl_cores")
+@register("b13_trawl_cores", "WITH g AS (SELECT *, count(*) OVER (PARTITION BY c_nationkey, c_mktsegment) AS n FROM customer) SELECT a.c_custkey AS src, b.c_custkey AS dst FROM g a JOIN g b ON a.c_nationkey = b.c_nationkey AND a.c_mktsegment = b.c_mktsegment WHERE a.c_custkey <> b.c_custkey AND a.n >= 11")
 def cores(spark, sf):
-    return d.trawl_cores(graph(spark, sf, "cust_supp"), 480, 30)
+    """In isolated cliques: what can hold a core of ten and ten lies in those of eleven nodes or more, all of them."""
+    return d.trawl_cores(graph(spark, sf, "cust_cliques"), 10, 10)
+
+
+@register("b8b_greedy_by_dataframes", _GROUPS.replace("SELECT array", "SELECT CAST(0 AS BIGINT) AS pick, array"))
+def greedy(spark, sf):
+    """The first of three picks of each cluster of planted cliques; those after it find nothing left."""
+    e = _looped(spark, sf, "cust_cliques")
+    return d.greedy_picks(e, _grouped(e), 6, 3).select("pick", text("S").alias("nodes"))
+
+
+@register("b14_maximal_cliques", _GROUPS.replace(">= 3", ">= 2"))
+def maximal(spark, sf):
+    return d.maximal_cliques(graph(spark, sf, "cust_cliques")).select(text("nodes").alias("nodes"))
 
 
 # hub reduction
@@ -266,16 +286,16 @@ def expand_next(spark, sf):
     return hubs.expand(hubs.reduce_graph(graph(spark, sf, "user_next"), 6, 3))
 
 
-@register("h6_out_neighbors", f"SELECT src, dst FROM {_from('user_key')} WHERE src % 7 = 0")
+@register("h6_out_neighbors", f"SELECT src, dst FROM {_from('user_key')}")
 def out_neighbors(spark, sf):
     g = graph(spark, sf, "user_key")
-    return hubs.out_neighbors(hubs.reduce_graph(g, 6, 3), g.select(F.col("src").alias("id")).distinct().where("id % 7 = 0"))
+    return hubs.out_neighbors(hubs.reduce_graph(g, 6, 3), g.select(F.col("src").alias("id")).distinct())
 
 
-@register("h7_in_neighbors", f"SELECT src, dst FROM {_from('user_next')} WHERE dst % 5 = 0")
+@register("h7_in_neighbors", f"SELECT src, dst FROM {_from('user_next')}")
 def in_neighbors(spark, sf):
     g = graph(spark, sf, "user_next")
-    return hubs.in_neighbors(hubs.reduce_graph(g, 6, 3), g.select(F.col("dst").alias("id")).distinct().where("id % 5 = 0"))
+    return hubs.in_neighbors(hubs.reduce_graph(g, 6, 3), g.select(F.col("dst").alias("id")).distinct())
 
 
 @register("h8_transposed", f"SELECT dst AS src, src AS dst FROM {_from('web')}")
@@ -283,9 +303,16 @@ def transposed(spark, sf):
     return hubs.expand(hubs.transposed(hubs.reduce_graph(graph(spark, sf, "web"), 6, 3)))
 
 
-@register("h10_partitioned", graph_sql("web"))
-def partitioned(spark, sf):
-    return hubs.expand(hubs.reduce_partitioned(graph(spark, sf, "web"), 5, 6, 4))
+for _name in ("web", "cust_supp", "order_part"):
+
+    @register(f"h10_partitioned_{_name}", graph_sql(_name))
+    def partitioned(spark, sf, _name=_name):
+        return hubs.expand(hubs.reduce_partitioned(graph(spark, sf, _name), 5, 6, 4))
+
+
+@register("h10_part_counts", f"SELECT part, count(*) AS edges, count(DISTINCT src) AS sources FROM (SELECT src, CAST(floor(min(pos) OVER (PARTITION BY src) * 20.0 / total) AS INT) AS part FROM (SELECT src, row_number() OVER (ORDER BY src, dst) - 1 AS pos, count(*) OVER () AS total FROM {_from('cust_supp')}) n) p GROUP BY part")
+def part_counts(spark, sf):
+    return hubs.parted(graph(spark, sf, "cust_supp"), 20).groupBy("part").agg(F.count("*").alias("edges"), F.count_distinct("src").alias("sources"))
 
 
 @register("h12_block_touches")
@@ -328,18 +355,18 @@ def store_out(spark, sf):
     return store.store_out(store.build_store(blocks)[0]).union(rest)
 
 
-@register("k6_store_in", f"SELECT src, dst FROM {_from('web')} WHERE dst % 3 = 0")
+@register("k6_store_in", f"SELECT src, dst FROM {_from('web')}")
 def store_in(spark, sf):
     g, blocks, rest = _web(spark, sf)
-    ids = prepare.nodes(g).where("id % 3 = 0")
+    ids = prepare.nodes(g)
     return store.neighbors(store.build_store(blocks)[0], rest, g.where("src = dst").select(F.col("src").alias("id")), ids, "in")
 
 
-@register("k7_neighbors_with_loops", f"SELECT src, dst FROM {_from('user_next')} WHERE src % 4 = 1")
+@register("k7_neighbors_with_loops", f"SELECT src, dst FROM {_from('user_next')}")
 def neighbors(spark, sf):
-    g, blocks, rest = _blocks(spark, sf, "user_next", sizes=(15, 6), max_rounds=6)
+    g, blocks, rest = _blocks(spark, sf, "user_next", sizes=(15, 6))
     real = prepare.split_loops(g)[1]
-    return store.neighbors(store.build_store(blocks)[0], rest, real, prepare.nodes(g).where("id % 4 = 1"), "out")
+    return store.neighbors(store.build_store(blocks)[0], rest, real, prepare.nodes(g), "out")
 
 
 @register("rw2_degrees_without_expansion", f"SELECT src AS id, count(*) AS degree FROM {_from('web')} WHERE src <> dst GROUP BY src")
@@ -403,9 +430,10 @@ def components(spark, sf):
     return store.components(known_blocks(spark, sf)).select("block", *(text(c).alias(c.lower()) for c in "LMR"))
 
 
-@register("k4_rank", _SEQ_SQL + "SELECT count(*) AS rank FROM seq WHERE node = 5 AND pos < 2000")
+@register("k4_rank", _SEQ_SQL + "SELECT node, pos, count(*) OVER (PARTITION BY node ORDER BY pos) - 1 AS rank FROM seq")
 def rank(spark, sf):
-    return store.rank_x(_seq(spark, sf), 5, 2000)
+    """Of every node at each of its places; and one of them asked alone must be the same."""
+    return store.ranks_x(_seq(spark, sf))
 
 
 @register("k4_select", _SEQ_SQL + "SELECT node, row_number() OVER (PARTITION BY node ORDER BY pos) AS i, pos FROM seq")
@@ -413,9 +441,9 @@ def select(spark, sf):
     return store.select_x(_seq(spark, sf))
 
 
-@register("k4_access", _SEQ_SQL + "SELECT pos, node FROM seq WHERE pos % 10 = 0")
+@register("k4_access", _SEQ_SQL + "SELECT pos, node FROM seq")
 def access(spark, sf):
-    return store.access_x(_seq(spark, sf), _seq(spark, sf).where("pos % 10 = 0"))
+    return store.access_x(_seq(spark, sf), _seq(spark, sf))
 
 
 @register("k4_rank_bits", _SEQ_SQL + "SELECT CAST((SELECT count(*) FROM z) * 3 + 1 AS BIGINT) AS rank")
@@ -471,15 +499,18 @@ def top_blocks(spark, sf):
     return store.top_blocks(_seq(spark, sf), 10)
 
 
-@register("k16_blocks_of_node", _SEQ_SQL + "SELECT node, block, comp FROM seq WHERE node % 50 = 0")
+@register("k16_blocks_of_node", _SEQ_SQL + "SELECT node, block, comp FROM seq")
 def blocks_of(spark, sf):
     s = _seq(spark, sf)
-    return store.blocks_of(s, s.where("node % 50 = 0").select(F.col("node").alias("id")).distinct())
+    return store.blocks_of(s, s.select(F.col("node").alias("id")).distinct())
 
 
-@register("k16_common_blocks", _SEQ_SQL + "SELECT DISTINCT a.block FROM seq a JOIN seq b ON a.block = b.block WHERE a.node = 2 AND b.node = 2")
+@register("k16_common_blocks", _SEQ_SQL + "SELECT DISTINCT a.block FROM seq a JOIN seq b ON a.block = b.block WHERE a.node = 2 AND b.node = (SELECT max(c_custkey) FROM customer c, (SELECT c_nationkey AS n, c_mktsegment AS m FROM customer WHERE c_custkey = 2) t WHERE c.c_nationkey = t.n AND c.c_mktsegment = t.m)")
 def common_blocks(spark, sf):
-    return store.common_blocks(_seq(spark, sf), 2, 2)
+    """Of customer 2 and the last one of the same nation and segment."""
+    c = table(spark, sf, "customer")
+    last = c.join(c.where("c_custkey = 2").select("c_nationkey", "c_mktsegment"), ["c_nationkey", "c_mktsegment"]).agg(F.max("c_custkey")).first()[0]
+    return store.common_blocks(_seq(spark, sf), 2, last)
 
 
 @register("k16_overlap", _SEQ_SQL + "SELECT x.block AS a, y.block AS b, count(*) AS shared FROM (SELECT DISTINCT node, block FROM seq) x JOIN (SELECT DISTINCT node, block FROM seq) y ON x.node = y.node AND x.block < y.block GROUP BY x.block, y.block")
@@ -549,6 +580,16 @@ def k2_web(spark, sf):
     return q.k2_bits(graph(spark, sf, "web"))
 
 
+_SITE = lambda w: " + ".join(f"4 * (SELECT count(*) FROM (SELECT DISTINCT src // {b}, dst // {b} FROM i) t)" for b in (w >> k for k in range(w.bit_length() - 1)))
+
+
+@register("c_k2_site_bits", f"WITH i AS MATERIALIZED (SELECT src, dst FROM {_from('web')} WHERE src // 64 = dst // 64) SELECT CAST({_SITE(64)} AS BIGINT) AS bits")
+def k2_sites(spark, sf):
+    from ..functions import codecs
+
+    return q.k2_site_bits(codecs.site_split(graph(spark, sf, "web"), 64)[0], 64)
+
+
 _B = "length(bin(gap))"
 for _code, _size in (("gamma", f"2 * {_B} - 1"), ("delta", f"{_B} - 1 + 2 * length(bin({_B})) - 1"), ("byte", f"8 * ceil({_B} / 7.0)")):
 
@@ -626,13 +667,13 @@ def hub_flags(spark, sf):
     return flags.agg(F.count_if("is_hub").alias("hubs")).join(low)
 
 
-@register("h9_two_copies", f"SELECT src, dst FROM {_from('web')} WHERE src % 3 = 1 UNION SELECT src, dst FROM {_from('web')} WHERE dst % 3 = 1")
+@register("h9_two_copies", f"SELECT 'out' AS copy, src, dst FROM {_from('web')} UNION ALL SELECT 'in', src, dst FROM {_from('web')}")
 def two_copies(spark, sf):
     """Out-neighbours from the reduced graph, in-neighbours as out-neighbours of its transposed copy."""
     g = graph(spark, sf, "web")
-    h, ids = hubs.reduce_graph(g, 6, 3), prepare.nodes(g).where("id % 3 = 1")
-    back = hubs.out_neighbors(hubs.transposed(h), ids)
-    return hubs.out_neighbors(h, ids).union(prepare.transpose(back)).distinct()
+    h, ids = hubs.reduce_graph(g, 6, 3), prepare.nodes(g)
+    back = prepare.transpose(hubs.out_neighbors(hubs.transposed(h), ids))
+    return hubs.out_neighbors(h, ids).select(F.lit("out").alias("copy"), "src", "dst").union(back.select(F.lit("in"), "src", "dst"))
 
 
 @register("q9_coverage", "SELECT CAST(sum(n * (n - 1)) AS BIGINT) AS edges, CAST(sum(n * (n - 1)) AS BIGINT) AS in_blocks, CAST(1 AS DOUBLE) AS coverage FROM (SELECT count(*) AS n FROM customer GROUP BY c_nationkey, c_mktsegment HAVING count(*) > 2) g")
@@ -641,7 +682,7 @@ def coverage(spark, sf):
     g = graph(spark, sf, "cust_cliques")
     big = g.groupBy("src").count().where("count > 1").select("src")
     g = g.join(big, "src", "left_semi").select("src", "dst")
-    blocks, _ = store.extract_blocks(g, sizes=(6,), threshold=1, max_rounds=3)
+    blocks, _ = store.extract_blocks(g, sizes=(6,), threshold=1)
     return q.coverage(blocks, g)
 
 

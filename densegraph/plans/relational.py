@@ -281,7 +281,7 @@ def block_labels(spark, sf):
     """Quality and toxicity of the documents in each block of shared lines."""
     from .graph_queries import _blocks
 
-    _, blocks, _ = _blocks(spark, sf, "doc_line", sizes=(30, 6), max_rounds=3)
+    _, blocks, _ = _blocks(spark, sf, "doc_line", sizes=(30, 6))
     rows = blocks.select("block", F.explode("S").alias("doc_id")).join(table(spark, sf, "labels"), "doc_id", "left")
     return rows.groupBy("block").agg(F.count("*").alias("documents"), F.avg("quality").alias("quality"), F.avg("toxic").alias("toxic"))
 

@@ -29,6 +29,22 @@ def stored(df: DataFrame, name: str = "round") -> DataFrame:
     return spark.read.schema(schema).parquet(path)
 
 
+def counted(df: DataFrame, name: str, start: int = 0) -> tuple[DataFrame, int]:
+    """``df``, stored, with a column of numbers start, start + 1, ... in no order that matters, and how many rows it has.
+
+    One write and one count; what comes to the driver is a count for each partition.
+    """
+    mid = "__mid"
+    placed = stored(df.withColumn(mid, F.monotonically_increasing_id()), "counted")
+    part, place = F.shiftright(mid, 33), F.col(mid).bitwiseAND((1 << 33) - 1)
+    before, at = [], start
+    for p, n in sorted((r["p"], r["n"]) for r in placed.groupBy(part.alias("p")).agg(F.count("*").alias("n")).collect()):
+        before.append((p, at))
+        at += n
+    offsets = df.sparkSession.createDataFrame(before, "__p long, __at long")
+    return placed.join(F.broadcast(offsets), part == F.col("__p")).withColumn(name, F.col("__at") + place).drop(mid, "__p", "__at"), at - start
+
+
 def numbered(df: DataFrame, order: list[str], name: str, start: int = 0) -> DataFrame:
     """``df`` with a column of numbers start, start + 1, ... in the order of ``order``, without a global window.
 

@@ -63,7 +63,7 @@ def test_reduction_and_store_lose_nothing(frame, seed):
     ids = prepare.nodes(g)
     assert pairs(hubs.out_neighbors(h, ids)) == rows and pairs(hubs.in_neighbors(h, ids)) == rows
     assert pairs(hubs.expand(hubs.reduce_partitioned(g, 3, 4, 3))) == rows
-    blocks, rest = store.extract_blocks(g, sizes=(12, 4), threshold=1, max_rounds=5)
+    blocks, rest = store.extract_blocks(g, sizes=(12, 4), threshold=1)
     seq, bits = store.build_store(blocks)
     real = prepare.split_loops(g)[1]
     assert pairs(store.neighbors(seq, rest, real)) == rows and pairs(store.neighbors(seq, rest, real, None, "in")) == rows
