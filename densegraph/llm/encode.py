@@ -104,6 +104,11 @@ class Encoder:
         return np.frombuffer(b"".join(out), np.uint32)
 
 
+def forget() -> None:
+    """Drop all encoders."""
+    _loaded.clear()
+
+
 def encoder(path: str) -> Encoder:
     """One for each worker process and file."""
     if path not in _loaded:

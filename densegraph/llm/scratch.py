@@ -60,28 +60,38 @@ def small_batches(spark: SparkSession, rows: int = 1000, size: str = "4m") -> No
             spark.conf.set(key, value)
 
 
+#: Bytes of a batch that a worker function gives to the JVM, which holds it outside its heap.
+OUT = 1 << 20
+
+
 def tidy(f: Callable[[Iterator], Iterator]) -> Callable[[Iterator], Iterator]:
-    """A worker function that gives its memory back to the system when its rows end: workers outlive their stage, and
-    an allocator keeps what it has freed."""
+    """A worker function whose batches go out in small parts, and that gives its memory back to the system when its
+    rows end: workers outlive their stage, and an allocator keeps what it has freed."""
+    own = f.__globals__.get("encode") is not None
 
     def run(batches: Iterator) -> Iterator:
         try:
-            yield from f(batches)
+            for batch in f(batches):
+                step = max(1, batch.num_rows * OUT // max(OUT, batch.nbytes))
+                for k in range(0, max(1, batch.num_rows), step):
+                    yield batch.slice(k, step)
         finally:
-            release()
+            release(own)
 
     return run
 
 
-def release() -> None:
-    """Drop this process's caches, and free memory that no object uses."""
+def release(tokenizers: bool = False) -> None:
+    """Drop this process's caches (those of tokenizers only if no more are needed), and free memory that no object uses."""
     import ctypes
 
     import pyarrow as pa
 
-    from . import textscan
+    from . import encode, textscan
 
     textscan.forget()
+    if not tokenizers:
+        encode.forget()
     pa.default_memory_pool().release_unused()
     try:
         ctypes.CDLL(None).malloc_trim(0)

@@ -34,8 +34,8 @@ from . import scratch, textscan
 from .textscan import U64
 
 GRAM = 24
-#: Anchors that a task gathers before it combines them (50 bytes each).
-FLUSH = 500_000
+#: Anchors that a task gathers before it combines them (50 bytes each, and as much again while they are sorted).
+FLUSH = 150_000
 NOBODY = -(1 << 63)
 #: Text bytes for each partition; a partition has two buckets.
 SHARE = 16_000_000
