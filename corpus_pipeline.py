@@ -20,6 +20,7 @@ def _begin(spark: SparkSession) -> None:
     ship(spark)
     scratch.small_batches(spark)
     scratch.clear(spark)
+    scratch.sweep(spark)
 
 
 #: Ids (8 bytes each) that are broadcast at most; more are joined by a shuffle.
@@ -49,7 +50,10 @@ def language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Keeps the document of least id of each group of near duplicates (similarity 0.8 of five-word shingles)."""
+    """Keeps the document of least id of each group of near duplicates (similarity 0.8 of five-word shingles).
+
+    A null or empty text has no shingles and stays, as does a row without an id; equal rows of one id stay together.
+    """
     _begin(spark)
     return _drop(docs, neardup.near_duplicates(docs, percent=80).select("doc_id", F.col("kept").alias("keep")))
 
@@ -69,14 +73,19 @@ def repeated_passages(spark: SparkSession, docs: DataFrame, sf_dir: str) -> Data
 
 
 def decontamination(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Drops documents that hold ten words in a row of a test item (or a whole shorter one)."""
+    """Drops documents that hold ten words in a row of a test item (or a whole shorter one).
+
+    A null or empty text holds none and stays. Rows of one doc_id go together if one of them holds a passage; an empty
+    table, or an empty benchmark, drops nothing.
+    """
     _begin(spark)
     found = decontam.decontaminate(docs, spark.read.parquet(f"{sf_dir}/benchmark.parquet"), window=10)
     return _drop(docs, found.groupBy("doc_id").agg((F.max("n_hit") == 0).alias("keep")))
 
 
 def packed(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Packs the documents into sequences of at most 4096 tokens."""
+    """Packs the documents into sequences of at most 4096 tokens; a null or empty text is its end token alone, and equal
+    rows are documents of their own."""
     _begin(spark)
     return packing.pack(docs, end_id=1, capacity=4096)
 

@@ -275,6 +275,7 @@ def score(docs: DataFrame, folds: int = 7, fold: int = 2, bits_per_event: int =
     sql = "bucket int, kind int, blob binary"
     counts = rows.select("held_out", "text").mapInArrow(count, sql).repartition(parts, "bucket").sortWithinPartitions("bucket").mapInArrow(add, sql)
     counts = scratch.stored(counts, "counts")
+    scratch.sweep(spark)
     stats = sum((np.frombuffer(r["blob"], "<i8") for r in counts.where(F.col("kind") == STATS).select("blob").collect()), np.zeros(3, np.int64))
     total, distinct, read = (int(x) for x in stats)
 

@@ -7,6 +7,7 @@ a temporary folder is used.
 
 from __future__ import annotations
 
+import gc
 import tempfile
 import uuid
 from collections.abc import Callable, Iterator
@@ -60,6 +61,12 @@ def small_batches(spark: SparkSession, rows: int = 1000, size: str = "4m") -> No
             spark.conf.set(key, value)
 
 
+def sweep(spark: SparkSession) -> None:
+    """Let the driver's collector run, so that shuffles of plans that nobody holds are deleted on the executors."""
+    gc.collect()
+    spark.sparkContext._jvm.System.gc()
+
+
 #: Bytes of a batch that a worker function gives to the JVM, which holds it outside its heap.
 OUT = 1 << 20
 

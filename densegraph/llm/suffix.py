@@ -275,6 +275,18 @@ def longest_previous_factors(data: np.ndarray, starts: np.ndarray, position: np.
     return out
 
 
+def _by_gram(grams: np.ndarray, sizes: np.ndarray, limit: int = 1 << 18) -> Iterator[np.ndarray]:
+    """Runs in groups of about ``limit`` bytes; those of one gram stay together, as equal windows have one gram."""
+    order = np.argsort(grams, kind="stable")
+    first = np.flatnonzero(np.concatenate(([True], np.diff(grams[order]) > 0))) if len(order) else np.zeros(0, int)
+    ends, before = np.append(first[1:], len(order)), np.concatenate(([0], np.cumsum(sizes[order])))
+    at = 0
+    for end in ends.tolist():
+        if before[end] - before[at] >= limit or end == len(order):
+            yield order[at:end]
+            at = end
+
+
 def _compared(cols: list[np.ndarray], data: np.ndarray, at: np.ndarray, length: int) -> list[np.ndarray]:
     """Ranges to remove among runs; ``data`` holds their bytes, each run's from ``at`` on."""
     _, d, tag, s, _, n = (c.astype(np.int64) if c.dtype != np.dtype("<u8") else c for c in cols)
@@ -393,8 +405,11 @@ def remove_repeats(docs: DataFrame, length: int = 100, doc: str = "doc_id", text
         for _, got in _buckets(batches):
             cols, data = _read_bytes(got[BYTES])
             sizes = cols[5].astype(np.int64) - 1 + length
-            ranges = _merged(*_compared(cols, data, np.concatenate(([0], np.cumsum(sizes)))[:-1], length))
-            yield _dealt(ranges, _by_document(ranges[0], ranges[1], buckets), RANGES, _RANGE)
+            at = np.cumsum(sizes) - sizes
+            for own in _by_gram(cols[0], sizes):
+                piece = np.concatenate([data[a : a + n] for a, n in zip(at[own].tolist(), sizes[own].tolist(), strict=True)])
+                ranges = _merged(*_compared([c[own] for c in cols], piece, np.cumsum(sizes[own]) - sizes[own], length))
+                yield _dealt(ranges, _by_document(ranges[0], ranges[1], buckets), RANGES, _RANGE)
 
     fragments = with_texts(asked, source.join(who, "d", "left_semi"), parts, buckets).mapInArrow(cut, _SQL)
     more = fragments.repartition(parts, "bucket").sortWithinPartitions("bucket").mapInArrow(resolve, _SQL)
