@@ -1,8 +1,8 @@
 """Scores of texts by a model of three-word runs whose counts are in a log-frequency Bloom filter.
 
-Counting. Each task counts words, pairs and triples of its training texts by hash, and deals the counts out by the
-leading bits of the hash (*ranges*). A range's task adds them up; it owns one segment of the filter. A count has a
-level: 1 to 15 each have their own, and above there are four to each doubling. For a gram of level q the events
+Counting. Texts are put in blocks; each block's words, pairs and triples are counted by hash (those of other texts than
+training ones with 0), and dealt out by the leading bits of the hash (*ranges*). A range's task adds them up; it owns
+one segment of the filter, from which it answers each block in the order of its grams. A count has a level: 1 to 15 each have their own, and above there are four to each doubling. For a gram of level q the events
 (gram, 1) to (gram, q) are set, singletons too, so that repeated membership probes with rising levels give back its
 level, hence its count. A segment has ``bits_per_event`` bits for each event, however many there are, so false
 positives are as rare at any size: (1 - exp(-PROBES / bits)) ** PROBES, 0.4 % a probe with 12 bits.
@@ -16,9 +16,9 @@ Scoring, with counts c of words exact and those of pairs and triples by probes:
 Each line sums to one over all words and one unknown word, as the followers' counts add up to their context's; what
 remains is the rounding of counts above 15, and false positives. A run's level is at most that of its parts.
 
-Beside it stands the exact add-one unigram score. Texts are put in blocks; each block asks the ranges for its distinct
-words, pairs and triples, and gets levels (and the words' exact counts) in the order of its question. So no task holds
-the vocabulary or more of the filter than a segment, and nothing of it is broadcast.
+Beside it stands the exact add-one unigram score. The answers (levels, and the words' exact counts) meet their blocks'
+texts again. So each gram of a block is shuffled once, no task holds the vocabulary or more of the filter than a
+segment, and nothing of it is broadcast.
 """
 
 from __future__ import annotations
@@ -27,6 +27,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -37,7 +38,7 @@ START, END = U64(0x243F6A8885A308D3), U64(0x13198A2E03707344)
 #: Tokens that a task holds before it adds up equal ones; text bytes in a block; text bytes for each range.
 HELD, BLOCK, RANGE = 2_000_000, 12_000_000, 8_000_000
 PROBES = 6
-ONE, MORE, STATS = 0, 1, 2
+ONE, MORE = 0, 1
 #: Bits of a hash of a pair or triple; the low ``LOW`` are written as they are, the others by their order.
 BITS, LOW = 52, 32
 #: The least count of each level from 1 on, and the middle of the range of counts that each level (from 0) stands for.
@@ -94,14 +95,14 @@ def _unpacked(blob: bytes, counted: bool = True) -> tuple[np.ndarray, np.ndarray
     return hashes, counts
 
 
-def _question(words: np.ndarray, grams: np.ndarray, bits: int) -> bytes:
-    head = _packed(words)
-    return len(head).to_bytes(8, "little") + head + _thin(grams, bits)
+def _question(words: np.ndarray, grams: np.ndarray, bits: int, counts: np.ndarray, more: np.ndarray) -> bytes:
+    head = _packed(words, counts)
+    return len(head).to_bytes(8, "little") + head + _thin(grams, bits, more)
 
 
-def _asked(blob: bytes, bits: int, k: int) -> tuple[np.ndarray, np.ndarray]:
+def _asked(blob: bytes, bits: int, k: int) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
     n = 8 + int.from_bytes(blob[:8], "little")
-    return _unpacked(blob[8:n], counted=False)[0], _full(blob[n:], bits, k, counted=False)[0]
+    return *_unpacked(blob[8:n]), *_full(blob[n:], bits, k)
 
 
 def _added(hashes: list[np.ndarray], counts: list[np.ndarray]) -> tuple[np.ndarray, np.ndarray]:
@@ -221,75 +222,27 @@ def score(docs: DataFrame, folds: int = 7, fold: int = 2, bits_per_event: int =
     table gives no rows; columns of other names, or of the results' names, are not read.
     """
     spark = docs.sparkSession
-    parts = scratch.partitions(docs, text, 2 * RANGE)
+    parts, read = scratch.partitions(docs, text, 2 * RANGE)
     bits = min(BITS - LOW, max(1, (2 * parts - 1).bit_length()))
     rows = docs.select(F.col(doc).cast("long").alias("doc_id"), langid.held_out(F.col(doc), folds, fold).alias("held_out"), F.coalesce(F.col(text).cast("string"), F.lit("")).alias("text"))
 
-    @scratch.tidy
-    def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        held, size, read = ([], []), 0, 0
-
-        def flush():
-            for kind, width in ((ONE, 64), (MORE, BITS)):
-                h, c = np.unique(np.concatenate(held[kind]) if held[kind] else np.zeros(0, U64), return_counts=True)
-                at = _ranges(h, bits, width)
-                held[kind].clear()
-                pack = _packed if kind == ONE else lambda h, c: _thin(h, bits, c)
-                yield _rows([(k, kind, pack(h[a:b], c[a:b])) for k, (a, b) in enumerate(zip(at[:-1], at[1:], strict=True)) if b > a])
-
-        for batch in batches:
-            read += batch.column(1).nbytes
-            for _, _, words, first in tokens(batch.filter(pa.compute.invert(batch.column(0))).column(1)):
-                held[ONE].append(words)
-                held[MORE].append(_both(*_grams(words, first)[1:]))
-                size += len(words)
-                if size >= HELD:
-                    yield from flush()
-                    size = 0
-        yield from flush()
-        yield _rows([(0, STATS, read.to_bytes(16, "little"))])
-
-    @scratch.tidy
-    def add(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        def done(k, got, read):
-            h, c = _added(got[ONE][0], got[ONE][1])
-            g, n = _summed(got[MORE][0], got[MORE][1])
-            stats = np.array([c.sum(), len(h), read], "<i8").tobytes()
-            return _rows([(k, ONE, _packed(h, c)), (k, MORE, segment(g, n, bits_per_event)), (k, STATS, stats)])
-
-        last, got, read = None, None, 0
-        for batch in batches:
-            for k, kind, blob in zip(*(batch.column(i).to_pylist() for i in range(3)), strict=True):
-                if k != last:
-                    if last is not None:
-                        yield done(last, got, read)
-                    last, got, read = k, (([], []), ([], [])), 0
-                if kind == STATS:
-                    read += int.from_bytes(blob, "little")
-                else:
-                    for x, y in zip(got[kind], _unpacked(blob) if kind == ONE else _full(blob, bits, k), strict=True):
-                        x.append(y)
-        if last is not None:
-            yield done(last, got, read)
-
-    sql = "bucket int, kind int, blob binary"
-    counts = rows.select("held_out", "text").mapInArrow(count, sql).repartition(parts, "bucket").sortWithinPartitions("bucket").mapInArrow(add, sql)
-    counts = scratch.stored(counts, "counts")
-    scratch.sweep(spark)
-    stats = sum((np.frombuffer(r["blob"], "<i8") for r in counts.where(F.col("kind") == STATS).select("blob").collect()), np.zeros(3, np.int64))
-    total, distinct, read = (int(x) for x in stats)
-
     blocks = max(parts, -(-read // BLOCK))
     placed = rows.withColumn("block", F.pmod(F.xxhash64("doc_id", "text"), F.lit(blocks)).cast("int")).repartition(parts, "block")
 
     @scratch.tidy
-    def ask(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        def done(block, seen):
-            h, g = (textscan.distinct(np.concatenate(x)) for x in seen)
+    def gather(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        """Each block's words and grams with their counts in training texts (0 of those in other texts alone)."""
+
+        def summed(held):
+            return [_added(*zip(*held[ONE], strict=True)) if held[ONE] else _added([], []), _summed(*zip(*held[MORE], strict=True)) if held[MORE] else _summed([], [])]
+
+        def done(block, held):
+            (h, c), (g, n) = summed(held)
             at, to = _ranges(h, bits), _ranges(g, bits, BITS)
-            return _rows([(k, block, _question(h[a:b], g[c:d], bits)) for k, (a, b, c, d) in enumerate(zip(at[:-1], at[1:], to[:-1], to[1:], strict=True)) if b > a or d > c])
+            edges = enumerate(zip(at[:-1], at[1:], to[:-1], to[1:], strict=True))
+            return _rows([(k, block, _question(h[a:b], g[x:y], bits, c[a:b], n[x:y])) for k, (a, b, x, y) in edges if b > a or y > x])
 
-        last, seen, size, most = None, ([], []), 0, HELD
+        last, held, size, most = None, ([], []), 0, 3 * HELD
         for batch in batches:
             names = batch.column(batch.schema.get_field_index("block")).to_numpy()
             edge = np.flatnonzero(np.diff(names)) + 1
@@ -297,57 +250,65 @@ def score(docs: DataFrame, folds: int = 7, fold: int = 2, bits_per_event: int =
                 if a == b:
                     continue
                 if last is not None and names[a] != last:
-                    yield done(last, seen)
-                    seen, size, most = ([], []), 0, HELD
-                last = int(names[a])
-                for _, _, words, first in tokens(batch.column(batch.schema.get_field_index("text")).slice(a, b - a)):
-                    for x, own in zip(seen, (words, _both(*_grams(words, first)[1:])), strict=True):
-                        x.append(textscan.distinct(own))
-                        size += len(x[-1])
-                    if size > most:
-                        seen = tuple([textscan.distinct(np.concatenate(x))] for x in seen)
-                        size = sum(len(x[0]) for x in seen)
-                        most = max(HELD, 2 * size)
+                    yield done(last, held)
+                    held, size, most = ([], []), 0, 3 * HELD
+                last, part = int(names[a]), batch.slice(a, b - a)
+                out = part.column(part.schema.get_field_index("held_out"))
+                for learn, own in ((1, part.filter(pc.invert(out))), (0, part.filter(out))):
+                    for _, _, words, first in tokens(own.column(own.schema.get_field_index("text"))):
+                        for x, y in zip(held, (words, _both(*_grams(words, first)[1:])), strict=True):
+                            keys, n = np.unique(y, return_counts=True)
+                            x.append((keys, n * learn))
+                            size += len(keys)
+                        if size > most:
+                            held = tuple([x] for x in summed(held))
+                            size = sum(len(x[0][0]) for x in held)
+                            most = max(3 * HELD, 2 * size)
         if last is not None:
-            yield done(last, seen)
+            yield done(last, held)
 
     @scratch.tidy
-    def answer(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        def found(k, known, own, held):
-            """The held questions' answers, by one walk through the levels."""
-            g = levels(own, np.concatenate([g for _, _, g in held]))
-            rows, at = [], 0
-            for block, h, grams in held:
-                got = np.zeros(len(h), np.int64)
-                if len(known[0]):
-                    place = np.minimum(np.searchsorted(known[0], h), len(known[0]) - 1)
-                    same = known[0][place] == h
-                    got[same] = known[1][place[same]]
-                rows.append((block, k, g[at : at + len(grams)].tobytes() + (got.astype("<u4") if got.max(initial=0) < 1 << 32 else got.astype("<u8")).tobytes()))
-                at += len(grams)
-            return _rows(rows)
-
-        last, known, own, held, size = None, None, b"", [], 0
+    def add(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        """A range's counts over all blocks, its segment, and the answer to each block, by probes of the segment."""
+
+        def done(k, asked):
+            each = [(block, *_asked(blob, bits, k)) for block, blob in asked]
+            h, c = _added([x[1] for x in each], [x[2] for x in each])
+            g, n = _summed([x[3] for x in each], [x[4] for x in each])
+            own = segment(g[n > 0], n[n > 0], bits_per_event)
+            yield _rows([(-1, k, np.array([c.sum(), (c > 0).sum()], "<i8").tobytes())])
+            at = 0
+            while at < len(each):
+                end, size = at, 0
+                while end < len(each) and size < HELD // 4:
+                    size += len(each[end][3])
+                    end += 1
+                level, place, rows = levels(own, np.concatenate([x[3] for x in each[at:end]])), 0, []
+                for block, words, _, grams, _ in each[at:end]:
+                    got = c[np.searchsorted(h, words)]
+                    rows.append((block, k, level[place : place + len(grams)].tobytes() + got.astype("<u4" if got.max(initial=0) < 1 << 32 else "<u8").tobytes()))
+                    place += len(grams)
+                yield _rows(rows)
+                at = end
+
+        last, asked = None, []
         for batch in batches:
             for k, block, blob in zip(*(batch.column(i).to_pylist() for i in range(3)), strict=True):
-                if held and (k != last or size >= HELD // 4):
-                    yield found(last, known, own, held)
-                    held, size = [], 0
-                if k != last:
-                    last, known, own = k, (np.zeros(0, U64), np.zeros(0, np.int64)), b""
-                if block == -1 - ONE:
-                    known = _unpacked(blob)
-                elif block == -1 - MORE:
-                    own = blob
-                else:
-                    held.append((block, *_asked(blob, bits, k)))
-                    size += len(held[-1][2])
-        if held:
-            yield found(last, known, own, held)
-
-    asked = placed.sortWithinPartitions("block").mapInArrow(ask, sql)
-    known = counts.where(F.col("kind").isin(ONE, MORE)).select("bucket", (-1 - F.col("kind")).alias("kind"), "blob")
-    answers = asked.union(known).repartition(parts, "bucket").sortWithinPartitions("bucket", "kind").mapInArrow(answer, "block int, part int, blob binary")
+                if k != last and asked:
+                    yield from done(last, asked)
+                    asked = []
+                last = k
+                asked.append((block, blob))
+        if asked:
+            yield from done(last, asked)
+
+    asked = placed.sortWithinPartitions("block").mapInArrow(gather, "bucket int, block int, blob binary")
+    answers = asked.repartition(parts, "bucket").sortWithinPartitions("bucket").mapInArrow(add, "block int, part int, blob binary")
+    answers = scratch.stored(answers, "answers")
+    scratch.sweep(spark)
+    stats = sum((np.frombuffer(r["blob"], "<i8") for r in answers.where("block < 0").select("blob").collect()), np.zeros(2, np.int64))
+    total, distinct = (int(x) for x in stats)
+    answers = answers.where("block >= 0")
 
     schema = pa.schema([("doc_id", pa.int64()), ("held_out", pa.bool_()), ("n_tokens", pa.int64()), ("n_known", pa.int64()), ("train_tokens", pa.int64()), ("base_score", pa.float64()), ("score", pa.float64())])
     floor = np.log10(total + distinct + 1) if total + distinct else 0.0

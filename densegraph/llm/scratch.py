@@ -45,10 +45,10 @@ def stored(df: DataFrame, name: str) -> DataFrame:
     return spark.read.schema(schema).parquet(path)
 
 
-def partitions(docs: DataFrame, text: str, size: int) -> int:
-    """How many partitions the texts' bytes ask for, at ``size`` bytes each; the session's number at least."""
+def partitions(docs: DataFrame, text: str, size: int) -> tuple[int, int]:
+    """How many partitions the texts' bytes ask for, at ``size`` bytes each (the session's number at least), and the bytes."""
     read = docs.agg(F.sum(F.octet_length(F.col(text).cast("string")))).first()[0] or 0
-    return max(int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions")), -(-read // size))
+    return max(int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions")), -(-read // size)), read
 
 
 def small_batches(spark: SparkSession, rows: int = 1000, size: str = "4m") -> None:

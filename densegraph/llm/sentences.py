@@ -88,7 +88,7 @@ def remove_repeats(docs: DataFrame, run: int = 3, doc: str = "doc_id", text: str
     A null text is empty; texts of fewer sentences than ``run`` stay. A null doc_id is before all others. Rows of one
     doc_id have one place in the order, so equal rows are treated alike: none is later than the other.
     """
-    parts = scratch.partitions(docs, text, suffix.SHARE)
+    parts, _ = scratch.partitions(docs, text, suffix.SHARE)
     buckets = 2 * parts
     source = docs.select(F.coalesce(F.col(doc).cast("long"), F.lit(NOBODY)).alias("d"), F.coalesce(F.col(text).cast("string"), F.lit("")).alias("text"))
     source = source.select("d", F.xxhash64("text").alias("tag"), "text")

@@ -313,7 +313,7 @@ def remove_repeats(docs: DataFrame, length: int = 100, doc: str = "doc_id", text
     if length < 2 * GRAM or length - GRAM > 255:
         raise ValueError(f"length must be {2 * GRAM} to {255 + GRAM}")
     spark = docs.sparkSession
-    parts = scratch.partitions(docs, text, SHARE)
+    parts, _ = scratch.partitions(docs, text, SHARE)
     buckets = 2 * parts
     rest = F.struct(*(F.col(c) for c in keep)) if keep else F.lit(0)
     whole = docs.select(F.coalesce(F.col(doc).cast("long"), F.lit(NOBODY)).alias("d"), F.coalesce(F.col(text).cast("string"), F.lit("")).alias("text"), rest.alias("rest"))

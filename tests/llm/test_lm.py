@@ -129,7 +129,6 @@ def test_packed():
             for x, y in ((g, c[: len(g)]), (g[:0], c[:0])):
                 a, b = lm._full(lm._thin(x, bits, y), bits, k)
                 assert a.tolist() == x.tolist() and b.tolist() == y.tolist()
-                assert lm._full(lm._thin(x, bits), bits, k, False)[0].tolist() == x.tolist()
 
 
 def test_query(spark, sf):
