@@ -1,20 +1,19 @@
-"""Scores of texts by a model of three-word runs whose counts are in a log-frequency Bloom filter.
+"""Scores of texts by a model of word pairs whose counts are in a log-frequency Bloom filter.
 
-Counting. Texts are put in blocks; each block's words, pairs and triples are counted by hash (those of other texts than
+Counting. Texts are put in blocks; each block's words and pairs are counted by hash (those of other texts than
 training ones with 0), and dealt out by the leading bits of the hash (*ranges*). A range's task adds them up; it owns
-one segment of the filter, from which it answers each block in the order of its grams. A count has a level: 1 to 15 each have their own, and above there are four to each doubling. For a gram of level q the events
-(gram, 1) to (gram, q) are set, singletons too, so that repeated membership probes with rising levels give back its
+one segment of the filter, from which it answers each block in the order of its grams. A count has a level: 1 to 15 each have their own, and above there are four to each doubling. For a pair of level q the events
+(pair, 1) to (pair, q) are set, singletons too, so that repeated membership probes with rising levels give back its
 level, hence its count. A segment has ``bits_per_event`` bits for each event, however many there are, so false
 positives are as rare at any size: (1 - exp(-PROBES / bits)) ** PROBES, 0.4 % a probe with 12 bits.
 
-Scoring, with counts c of words exact and those of pairs and triples by probes:
+Scoring, with counts c of words exact and those of pairs by probes:
 
     P(w)        = (c(w) + 1) / (N + V + 1)
-    P(w | v)    = (c(vw) + a P(w)) / (c(v) + a),            a = c(v) ** 0.7, about the number of different followers
-    P(w | u v)  = (c(uvw) + b P(w | v)) / (c(uv) + b),      b = 1
+    P(w | v)    = (c(vw) + a P(w)) / (c(v) + a),       a = c(v) ** 0.7, about the number of different followers
 
 Each line sums to one over all words and one unknown word, as the followers' counts add up to their context's; what
-remains is the rounding of counts above 15, and false positives. A run's level is at most that of its parts.
+remains is the rounding of counts above 15, and false positives; a pair counts no more than its first word.
 
 Beside it stands the exact add-one unigram score. The answers (levels, and the words' exact counts) meet their blocks'
 texts again. So each gram of a block is shuffled once, no task holds the vocabulary or more of the filter than a
@@ -39,16 +38,16 @@ START, END = U64(0x243F6A8885A308D3), U64(0x13198A2E03707344)
 HELD, BLOCK, RANGE = 2_000_000, 12_000_000, 8_000_000
 PROBES = 6
 ONE, MORE = 0, 1
-#: Bits of a hash of a pair or triple; the low ``LOW`` are written as they are, the others by their order.
+#: Bits of a hash of a pair; the low ``LOW`` are written as they are, the others by their order.
 BITS, LOW = 52, 32
 #: The least count of each level from 1 on, and the middle of the range of counts that each level (from 0) stands for.
 LEAST = np.array([*range(1, 16), *((16 + 4 * k) << j for j in range(36) for k in range(4))], np.int64)
 MIDDLE = np.array([0.0, *(LEAST[:-1] + LEAST[1:] - 1) / 2.0, float(LEAST[-1])])
-FOLLOWERS, LAST = 0.7, 1.0
+FOLLOWERS = 0.7
 
 
 def _thin(hashes: np.ndarray, bits: int, counts: np.ndarray | None = None) -> bytes:
-    """Sorted hashes of one range of pairs and triples, in some 34 bits each: their low bytes, and a bitmap that has a
+    """Sorted hashes of one range of pairs, in some 34 bits each: their low bytes, and a bitmap that has a
     one for each hash and a zero for each step of the high bits. Counts follow, those over 254 apart."""
     n, most = len(hashes), 1 << (BITS - LOW - bits)
     mark = np.zeros(n + most, np.uint8)
@@ -141,19 +140,11 @@ def tokens(column: pa.Array) -> Iterator[tuple[int, int, np.ndarray, np.ndarray]
         yield i, j, out, first + np.arange(rows + 1)
 
 
-def _grams(words: np.ndarray, first: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """The token before each token (a start, for a text's first); the hash of both; and that of them with the one
-    before (of a text's first token, there is none: a zero)."""
+def _grams(words: np.ndarray, first: np.ndarray) -> np.ndarray:
+    """The hash of each token with the one before it (a start, for a text's first)."""
     before = np.concatenate(([START], words[:-1]))
     before[first[:-1]] = START
-    pairs = textscan.mix(before * U64(0x9E3779B97F4A7C15) + words)
-    triples = textscan.mix(np.concatenate(([START], pairs[:-1])) * U64(0xD1B54A32D192ED03) + words) >> U64(64 - BITS)
-    triples[first[:-1]] = 0
-    return before, pairs >> U64(64 - BITS), triples
-
-
-def _both(pairs: np.ndarray, triples: np.ndarray) -> np.ndarray:
-    return np.concatenate((pairs, triples[triples > 0]))
+    return textscan.mix(before * U64(0x9E3779B97F4A7C15) + words) >> U64(64 - BITS)
 
 
 def _ranges(hashes: np.ndarray, bits: int, width: int = 64) -> np.ndarray:
@@ -206,11 +197,10 @@ def levels(blob: bytes, hashes: np.ndarray) -> np.ndarray:
     return out
 
 
-def smoothed(alone, pair, before, triple, context):
-    """P(w | u v) from P(w), c(vw), c(v), c(uvw) and c(uv); where a context was never seen, what the shorter one gives."""
+def smoothed(alone, pair, before):
+    """P(w | v) from P(w), c(vw) and c(v); behind a word never seen, P(w)."""
     a = np.maximum(before, 1.0) ** FOLLOWERS
-    two = (np.minimum(pair, before) + a * alone) / (before + a)
-    return (np.minimum(triple, context) + LAST * two) / (context + LAST)
+    return (np.minimum(pair, before) + a * alone) / (before + a)
 
 
 def score(docs: DataFrame, folds: int = 7, fold: int = 2, bits_per_event: int = 12, doc: str = "doc_id", text: str = "text") -> DataFrame:
@@ -256,7 +246,7 @@ def score(docs: DataFrame, folds: int = 7, fold: int = 2, bits_per_event: int =
                 out = part.column(part.schema.get_field_index("held_out"))
                 for learn, own in ((1, part.filter(pc.invert(out))), (0, part.filter(out))):
                     for _, _, words, first in tokens(own.column(own.schema.get_field_index("text"))):
-                        for x, y in zip(held, (words, _both(*_grams(words, first)[1:])), strict=True):
+                        for x, y in zip(held, (words, _grams(words, first)), strict=True):
                             keys, n = np.unique(y, return_counts=True)
                             x.append((keys, n * learn))
                             size += len(keys)
@@ -318,7 +308,7 @@ def score(docs: DataFrame, folds: int = 7, fold: int = 2, bits_per_event: int =
             return pa.Table.from_pylist([], schema=schema)
         rows = list(tokens(left.column("text").combine_chunks()))
         h = textscan.distinct(np.concatenate([textscan.distinct(words) for _, _, words, _ in rows]))
-        g = textscan.distinct(np.concatenate([textscan.distinct(_both(*_grams(words, first)[1:])) for _, _, words, first in rows]))
+        g = textscan.distinct(np.concatenate([textscan.distinct(_grams(words, first)) for _, _, words, first in rows]))
         of_word, of_gram = textscan.Index(h, 64), textscan.Index(g, BITS)
         at, to = _ranges(h, bits), _ranges(g, bits, BITS)
         c, level = np.zeros(len(h)), np.zeros(len(g), np.uint8)
@@ -330,14 +320,10 @@ def score(docs: DataFrame, folds: int = 7, fold: int = 2, bits_per_event: int =
         exact, out = np.log10(c + 1), [[], [], [], []]
         for _, _, words, first in rows:
             own, start = of_word.places(words), first[:-1]
-            _, pairs, triples = _grams(words, first)
-            pair, triple = level[of_gram.places(pairs)], level[of_gram.places(triples)]
-            context = np.concatenate(([0], pair[:-1])).astype(np.uint8)
-            context[start], triple[start] = 0, 0  # a text's first token has one token before it, the start
-            triple = np.minimum(triple, np.minimum(pair, context))
+            pair = level[of_gram.places(_grams(words, first))]
             prior = np.concatenate(([0.0], c[own[:-1]]))
             prior[start] = c[own[first[1:] - 1]]  # as many starts as ends
-            p = smoothed((c[own] + 1) / (total + distinct + 1), MIDDLE[pair], prior, MIDDLE[triple], MIDDLE[context])
+            p = smoothed((c[own] + 1) / (total + distinct + 1), MIDDLE[pair], prior)
             n = np.diff(first)
             for x, y in zip(out, (n, np.add.reduceat((c[own] > 0).astype(np.int64), start), np.add.reduceat(exact[own], start) - n * floor, np.add.reduceat(np.log10(p), start)), strict=True):
                 x.append(y)

@@ -25,25 +25,21 @@ def middle(c):
 def brute(rows):
     """Exact base scores, and the model's with counts in their levels' middles but no false positives."""
     out = lambda i: zlib.crc32(b"" if i is None else str(i).encode()) % 7 == 2
-    one, two, three = Counter(), Counter(), Counter()
+    one, two = Counter(), Counter()
     for i, t in rows:
         if not out(i):
             w = split(t)
             one.update(w)
             two.update(zip(["\t", *w[:-1]], w, strict=True))
-            three.update(zip(["\t", *w[:-2]], w[:-1], w[1:], strict=False))
     n, v = sum(one.values()), len(one)
     found = []
     for i, t in rows:
         w, score = split(t), 0.0
         for k, x in enumerate(w):
             b = w[k - 1] if k else "\t"
-            a = w[k - 2] if k > 1 else "\t"
             c = one["\n" if b == "\t" else b]
             add = max(c, 1) ** 0.7
             p = (min(c, middle(two[b, x])) + add * (one[x] + 1) / (n + v + 1)) / (c + add)
-            if k:
-                p = (min(middle(three[a, b, x]), middle(two[a, b])) + p) / (middle(two[a, b]) + 1)
             score += log10(p)
         found.append((i, out(i), len(w), sum(one[x] > 0 for x in w), n, sum(log10((one[x] + 1) / (n + v + 1)) for x in w), score))
     return sorted(found, key=str)
@@ -104,16 +100,12 @@ def test_probabilities_sum_to_one():
     """Over the vocabulary and one unknown word, behind any context seen or not."""
     rng = np.random.default_rng(1)
     text = [f"w{k}" for k in rng.zipf(1.6, 3000) % 60]
-    one, two, three = Counter(text), Counter(zip(text, text[1:], strict=False)), Counter(zip(text, text[1:], text[2:], strict=False))
+    one, two = Counter(text), Counter(zip(text, text[1:], strict=False))
     n, v = len(text), len(one)
-    ends = Counter({k: sum(x for (a, _), x in two.items() if a == k) for k in one})
-    pairs = Counter()
-    for (a, b, _), x in three.items():
-        pairs[a, b] += x
-    for a, b in [*list(two)[:200], ("w1", "unseen"), ("unseen", "w1"), ("x", "y")]:
+    for b in [*one, "unseen"]:
         words = [*one, "unknown"]
-        get = lambda f: np.array([float(f(w)) for w in words])
-        p = lm.smoothed(get(lambda w: (one[w] + 1) / (n + v + 1)), get(lambda w: two[b, w]), get(lambda w: ends[b]), get(lambda w: three[a, b, w]), get(lambda w: pairs[a, b]))
+        ends = float(sum(x for (a, _), x in two.items() if a == b))
+        p = lm.smoothed(np.array([(one[w] + 1) / (n + v + 1) for w in words]), np.array([float(two[b, w]) for w in words]), ends)
         assert isclose(p.sum(), 1.0, rel_tol=1e-9) and (p > 0).all()
 
 
