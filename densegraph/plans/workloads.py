@@ -116,10 +116,10 @@ def _merged_sql(most: int) -> str:
     return f"({_PL} UNION {clique_edges_sql(sized_cliques_sql(most).format(orders='orders'))})"
 
 
-@register("w3_merged_graphs", " UNION ALL ".join(f"SELECT {m} AS most, count(*) AS edges, count(DISTINCT src) AS sources FROM {_merged_sql(m)} g" for m in (15, 30)))
+@register("w3_merged_graphs", " UNION ALL ".join(f"SELECT {m} AS most, count(*) AS edges, count(DISTINCT src) AS sources FROM {_merged_sql(m)} g" for m in CLIQUES))
 def w3(spark, sf):
     out = None
-    for m in (15, 30):
+    for m in CLIQUES:
         row = merged(spark, sf, m).agg(F.lit(m).alias("most"), F.count("*").alias("edges"), F.count_distinct("src").alias("sources"))
         out = row if out is None else out.union(row)
     return out
@@ -138,7 +138,7 @@ def w4(spark, sf):
     truth = stored(sized_cliques(spark, sf, 15).withColumn("n", F.count("*").over(Window.partitionBy("clique"))).where("n > 2").select("clique", "node"), "truth")
     g = stored(merged(spark, sf, 15), "merged")
     out = None
-    for name, options in (("fingerprints", {"sizes": (15, 6), "threshold": 1, "max_rounds": 8}), ("flow", {"sizes": (6,), "threshold": 1, "max_rounds": 1, "clustering": "flow"})):
+    for name, options in (("fingerprints", {"sizes": (15, 6), "threshold": 1}), ("flow", {"sizes": (6,), "threshold": 1, "clustering": "flow"})):
         start = time.time()
         row = one(recovered(truth, g, **options))
         one_row = table_of(spark, [(name, *row, time.time() - start)], "method string, true_cliques long, found_cliques long, are double, precision double, recall double, share double, sec double")
@@ -156,7 +156,7 @@ def w5(spark, sf):
 def w6(spark, sf):
     c = spark.read.parquet(f"{sf}/customer.parquet").select((F.col("c_nationkey") * 1000 + F.ascii("c_mktsegment")).cast("long").alias("clique"), F.col("c_custkey").alias("node"))
     truth = c.join(c.groupBy("clique").count().where("count >= 3"), "clique", "left_semi")
-    return recovered(truth, graph(spark, sf, "cust_cliques"), sizes=(6,), threshold=1, max_rounds=3)
+    return recovered(truth, graph(spark, sf, "cust_cliques"), sizes=(6,), threshold=1)
 
 
 def _inflation(spark, sf, name, values):
@@ -164,7 +164,7 @@ def _inflation(spark, sf, name, values):
     n = edges_of(g)
     for r in (*values, None):
         start = time.time()
-        options = {"sizes": (15, 6), "threshold": 1, "max_rounds": 2}
+        options = {"sizes": (15, 6), "threshold": 1}
         blocks, rest = store.extract_blocks(g, **options, **({"clustering": "flow", "inflation": r} if r else {}))
         rest = stored(rest, "rest")
         rows.append((r, q.bits_per_edge(store_size(blocks) + k2_size(rest, "natural"), n), time.time() - start))
@@ -259,7 +259,7 @@ def w14(spark, sf):
     n, small = edges_of(g), reduced(spark, sf, "web", 6, 5).edges
     a, b = codec_size(small, "chunk", "natural", group=8), codec_size(prepare.transpose(small), "chunk", "natural", group=8)
     inner, cross = codecs.site_split(ordered(g.where("src <> dst"), "natural"), 64)
-    parts = one(q.k2_bits(inner, 64 * 64))["bits"] + one(q.k2_bits(cross))["bits"]
+    parts = (one(q.k2_site_bits(inner, 64))["bits"] or 0) + one(q.k2_bits(cross))["bits"]
     return table_of(spark, [("hub + chunk, two copies", q.bits_per_edge(a[0] + b[0], n), (a[1] + b[1]) / 2), ("partitioned k2", q.bits_per_edge(parts, n), None)], "config string, bpe double, us double")
 
 
@@ -294,12 +294,13 @@ def _parts(spark, sf, name, counts, es, rounds):
     n, rows = edges_of(g), []
     for k in counts:
         start = time.time()
+        most = one(hubs.part_sizes(hubs.parted(prepare.add_loops(g.where("src <> dst"), prepare.nodes(g)), k)).agg(F.max(F.col("edges") + F.col("nodes")).alias("most"), F.count("*").alias("n")))
         h = hubs.reduce_partitioned(g, k, es, rounds)
         edges = stored(h.edges, "reduced")
         s = one(hubs.reduction_stats(g, hubs.HubGraph(edges, h.hubs, h.loops, h.last)))
         bits, _ = codec_size(edges, "chunk", "natural", group=8)
-        rows.append((k, s["e3"], s["gain"], s["hubs"], q.bits_per_edge(bits, n), time.time() - start))
-    return table_of(spark, rows, "parts int, e3 long, gain double, hubs long, bpe double, sec double")
+        rows.append((k, most["n"], most["most"], s["e3"], s["gain"], s["hubs"], q.bits_per_edge(bits, n), time.time() - start))
+    return table_of(spark, rows, "parts int, parts_with_edges long, most_nodes_and_edges long, e3 long, gain double, hubs long, bpe double, sec double")
 
 
 @register("w17_parts")
@@ -317,7 +318,7 @@ def w19(spark, sf):
     out = None
     for name in ("web", "user_next", "cust_cliques"):
         for loops in (False, True):
-            g, blocks, _ = blocks_of(spark, sf, name, sizes=(30, 6), max_rounds=4, loops=loops)
+            g, blocks, _ = blocks_of(spark, sf, name, sizes=(30, 6), loops=loops)
             row = q.coverage(blocks, g).select(F.lit(name).alias("graph"), F.lit("blocks" if loops else "bicliques").alias("what"), "*")
             out = row if out is None else out.union(row)
     return out
@@ -327,7 +328,7 @@ def w19(spark, sf):
 def w20(spark, sf):
     out = None
     for name in ("web", "user_next", "cust_cliques"):
-        _, blocks, _ = blocks_of(spark, sf, name, sizes=(30, 6), max_rounds=4, loops=True)
+        _, blocks, _ = blocks_of(spark, sf, name, sizes=(30, 6), loops=True)
         row = q.pattern_mix(d.classify(blocks)).select(F.lit(name).alias("graph"), "*")
         out = row if out is None else out.union(row)
     return out
@@ -336,7 +337,7 @@ def w20(spark, sf):
 def _last_sizes(spark, sf, name, last, codec="multi"):
     rows = []
     for es in last:
-        g, blocks, rest = blocks_of(spark, sf, name, sizes=tuple(s for s in store.SIZES if s >= es), threshold=3, max_rounds=8)
+        g, blocks, rest = blocks_of(spark, sf, name, sizes=tuple(s for s in store.SIZES if s >= es), threshold=3)
         n, s = edges_of(g), one(q.store_stats(blocks))
         own = store_size(blocks)
         other = codec_size(rest, codec, "natural")[0] if codec == "multi" else k2_size(rest, "natural")
@@ -373,7 +374,7 @@ def w23(spark, sf):
 def _store_times(spark, sf, name):
     rows = []
     for es in (30, 6):
-        g, blocks, rest = blocks_of(spark, sf, name, sizes=tuple(s for s in store.SIZES if s >= es), threshold=3, max_rounds=8)
+        g, blocks, rest = blocks_of(spark, sf, name, sizes=tuple(s for s in store.SIZES if s >= es), threshold=3)
         seq = stored(store.build_store(blocks)[0], "seq")
         for kind in ("wavelet", "permutation"):
             for sample in (16, 64):
@@ -393,7 +394,7 @@ def _versus(spark, sf, name, what):
     """Block store and remainder against rivals: sizes and times of reading every edge."""
     rows = []
     for label, loops in what:
-        g, blocks, rest = blocks_of(spark, sf, name, sizes=(30, 6), max_rounds=4, loops=loops)
+        g, blocks, rest = blocks_of(spark, sf, name, sizes=(30, 6), loops=loops)
         seq, n = stored(store.build_store(blocks)[0], "seq"), edges_of(g)
         start = time.time()
         m = store.neighbors(seq, rest, g.where("src = dst").select(F.col("src").alias("id"))).count()
@@ -419,7 +420,7 @@ def w27(spark, sf):
 @register("w29_all_neighbours", f"SELECT 'hubs' AS store, src, dst FROM ({graph_sql('web')}) g UNION ALL SELECT 'hubs, backward', src, dst FROM ({graph_sql('web')}) g UNION ALL SELECT 'blocks', src, dst FROM ({graph_sql('web')}) g")
 def w29(spark, sf):
     h = reduced(spark, sf, "web", 6, 5)
-    g, blocks, rest = blocks_of(spark, sf, "web", sizes=(30, 6), max_rounds=4, loops=True)
+    g, blocks, rest = blocks_of(spark, sf, "web", sizes=(30, 6), loops=True)
     ids = stored(prepare.nodes(g), "ids")
     real = g.where("src = dst").select(F.col("src").alias("id"))
     out = hubs.out_neighbors(h, ids).select(F.lit("hubs").alias("store"), "src", "dst").union(hubs.in_neighbors(h, ids).select(F.lit("hubs, backward"), "src", "dst"))
