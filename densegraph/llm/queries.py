@@ -109,24 +109,25 @@ def op2_sentence_spans(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 @query
 def op6_preference_pairs(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """The table names no preferences, so each conversation of even id is chosen over the next one of odd id."""
-    turns = chat.conversations(table(spark, sf_dir, "conversations")).withColumn("pair_id", F.floor(F.col("conv_id") / 2))
-    even, odd = turns.where("conv_id % 2 = 0"), turns.where("conv_id % 2 <> 0")
-    pairs = chat.preference_pairs(even, odd)
+    """The table names no preferences, so each conversation is chosen over itself with its last answer replaced by
+    another conversation's: a pair shares all turns before that answer."""
+    pairs = chat.formatted(chat.answered_otherwise(chat.conversations(table(spark, sf_dir, "conversations"))))
     flat = lambda c: F.array_join(F.transform(c, lambda s: F.concat_ws("-", s.start.cast("string"), s.end.cast("string"))), ",")
     return pairs.withColumns({"chosen_mask": flat("chosen_mask"), "rejected_mask": flat("rejected_mask")})
 
 
 ORACLES["op6_preference_pairs"] = r"""
 WITH t AS (SELECT DISTINCT conv_id, turn, coalesce(role, '') AS role, coalesce(text, '') AS text FROM conversations WHERE conv_id IS NOT NULL),
-n AS (SELECT *, conv_id // 2 AS pair_id, conv_id % 2 AS side, row_number() OVER (PARTITION BY conv_id ORDER BY turn NULLS FIRST, role, text) AS k FROM t),
-p AS (SELECT pair_id FROM n GROUP BY pair_id HAVING count(DISTINCT side) = 2),
-q AS (SELECT n.* FROM n JOIN p ON n.pair_id = p.pair_id),
-d AS (SELECT a.pair_id, min(a.k) AS first FROM q a LEFT JOIN q b ON a.pair_id = b.pair_id AND b.side = 1 - a.side AND a.k = b.k AND a.role = b.role AND a.text = b.text
-      WHERE b.k IS NULL GROUP BY a.pair_id),
-s AS (SELECT q.*, coalesce(d.first, 1000000) - 1 AS cut FROM q LEFT JOIN d ON q.pair_id = d.pair_id),
+n AS (SELECT *, row_number() OVER (PARTITION BY conv_id ORDER BY turn NULLS FIRST, role, text) AS k FROM t),
+l AS (SELECT conv_id, max(k) AS last FROM n WHERE role = 'assistant' GROUP BY conv_id),
+a AS (SELECT n.conv_id, n.text FROM n JOIN l ON n.conv_id = l.conv_id AND n.k = l.last),
+b AS (SELECT n.conv_id, n.k, n.role, n.text, CASE WHEN n.k = l.last THEN coalesce(a.text, '') ELSE n.text END AS swapped
+      FROM n LEFT JOIN l ON n.conv_id = l.conv_id LEFT JOIN a ON a.conv_id = xor(n.conv_id, 1)),
+d AS (SELECT conv_id, coalesce(min(CASE WHEN text <> swapped THEN k END), 1000000) - 1 AS cut FROM b GROUP BY conv_id),
+s AS (SELECT b.conv_id AS pair_id, 0 AS side, k, role, text, cut FROM b JOIN d ON b.conv_id = d.conv_id
+      UNION ALL SELECT b.conv_id, 1, k, role, swapped, cut FROM b JOIN d ON b.conv_id = d.conv_id),
 r AS (SELECT *, '<|' || role || '|>' || chr(10) || text || '<|end|>' || chr(10) AS line, length(role) + 5 AS head FROM s),
-o AS (SELECT *, coalesce(sum(length(line)) OVER (PARTITION BY conv_id, k > cut ORDER BY k ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0) AS pos FROM r)
+o AS (SELECT *, coalesce(sum(length(line)) OVER (PARTITION BY pair_id, side, k > cut ORDER BY k ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0) AS pos FROM r)
 SELECT pair_id, CAST(sum(CASE WHEN side = 0 AND k <= cut THEN 1 ELSE 0 END) AS BIGINT) AS n_prompt_turns,
   coalesce(string_agg(line, '' ORDER BY k) FILTER (WHERE side = 0 AND k <= cut), '') AS prompt,
   coalesce(string_agg(line, '' ORDER BY k) FILTER (WHERE side = 0 AND k > cut), '') AS chosen,

@@ -1,3 +1,5 @@
+from pyspark.sql import functions as F
+
 from densegraph.llm import chat
 from densegraph.llm.queries import QUERIES
 
@@ -26,6 +28,22 @@ def test_pairs(spark):
     assert chat.preference_pairs(keyed.limit(0), keyed).count() == 0
 
 
+def test_answers_replaced(spark):
+    rows = [
+        (0, 0, "user", "q"), (0, 1, "assistant", "first"), (0, 2, "user", "and"), (0, 3, "assistant", "a"), (0, 4, "user", "ok"),
+        (1, 0, "user", "r"), (1, 1, "assistant", "b"), (2, 0, "user", "none"), (3, 0, "assistant", "c"), (5, 0, "assistant", "same"), (4, 0, "assistant", "same"),
+    ]
+    turns = chat.conversations(spark.createDataFrame(rows, "conv_id long, turn long, role string, text string"))
+    got = {r.pair_id: r for r in chat.formatted(chat.answered_otherwise(turns)).collect()}
+    assert {k: r.n_prompt_turns for k, r in got.items()} == {0: 3, 1: 1, 2: 1, 3: 0, 4: 1, 5: 1}
+    assert (got[0].chosen, got[0].rejected) == ("<|assistant|>\na<|end|>\n<|user|>\nok<|end|>\n", "<|assistant|>\nb<|end|>\n<|user|>\nok<|end|>\n")
+    assert got[3].rejected == "<|assistant|>\n<|end|>\n" and got[3].rejected_mask == [(14, 22)]
+    assert chat.formatted(chat.answered_otherwise(turns.limit(0))).count() == 0
+
+
 def test_query(spark, sf):
-    rows = QUERIES["op6_preference_pairs"](spark, sf).collect()
-    assert len(rows) >= 5 and all("<|assistant|>" not in r.prompt or r.n_prompt_turns for r in rows)
+    """One row a conversation; prompt and completion together are the conversation."""
+    rows = {r.pair_id: r for r in QUERIES["op6_preference_pairs"](spark, sf).collect()}
+    whole = chat.conversations(spark.read.parquet(f"{sf}/conversations.parquet")).select("conv_id", chat.render(F.col("turns")).alias("t"))
+    assert {r.conv_id: r.t for r in whole.collect()} == {k: r.prompt + r.chosen for k, r in rows.items()}
+    assert sum(r.n_prompt_turns > 0 for r in rows.values()) > 0.9 * len(rows)
