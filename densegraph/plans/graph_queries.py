@@ -10,6 +10,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..functions import measures as q
+from ..functions import packed
 from ..operators import discover as d
 from ..operators import flow, hubs, prepare, store
 from ..registry import register
@@ -505,6 +506,19 @@ def blocks_of(spark, sf):
     return store.blocks_of(s, s.select(F.col("node").alias("id")).distinct())
 
 
+_PACKED = ("wavelet", "plain", "out"), ("wavelet", "compressed", "in"), ("permutation", "compressed", "out"), ("permutation", "plain", "in")
+
+
+@register("k4_packed_neighbors", _SEQ_SQL + " UNION ALL ".join(f"SELECT '{s}, {b}, {w}' AS how, a.node AS src, b.node AS dst FROM seq a JOIN seq b ON a.block = b.block WHERE a.comp IN ('L', 'M') AND b.comp IN ('M', 'R') AND a.node <> b.node" for s, b, w in _PACKED))
+def packed_neighbors(spark, sf):
+    """Edges of the known blocks, read back through packed sequences and bitmaps in both directions."""
+    seq, out = _seq(spark, sf), None
+    for s, b, w in _PACKED:
+        own = packed.packed_neighbors(packed.pack_store(seq, s, 16, b), w, s, b).select(F.lit(f"{s}, {b}, {w}").alias("how"), "src", "dst")
+        out = own if out is None else out.union(own)
+    return out
+
+
 @register("k16_common_blocks", _SEQ_SQL + "SELECT DISTINCT a.block FROM seq a JOIN seq b ON a.block = b.block WHERE a.node = 2 AND b.node = (SELECT max(c_custkey) FROM customer c, (SELECT c_nationkey AS n, c_mktsegment AS m FROM customer WHERE c_custkey = 2) t WHERE c.c_nationkey = t.n AND c.c_mktsegment = t.m)")
 def common_blocks(spark, sf):
     """Of customer 2 and the last one of the same nation and segment."""

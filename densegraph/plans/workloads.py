@@ -11,7 +11,7 @@ import time
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from ..functions import codecs
+from ..functions import codecs, packed
 from ..functions import measures as q
 from ..operators import discover as d
 from ..operators import hubs, prepare, store
@@ -372,17 +372,18 @@ def w23(spark, sf):
 
 
 def _store_times(spark, sf, name):
+    """Bits for each edge of the graph, and microseconds for each edge read of all nodes in random order."""
     rows = []
     for es in (30, 6):
         g, blocks, rest = blocks_of(spark, sf, name, sizes=tuple(s for s in store.SIZES if s >= es), threshold=3)
-        seq = stored(store.build_store(blocks)[0], "seq")
+        seq, n = stored(store.build_store(blocks)[0], "seq"), edges_of(g)
         for kind in ("wavelet", "permutation"):
-            for sample in (16, 64):
-                start = time.time()
-                n = store.store_out(seq).count()
-                us = (time.time() - start) * 1e6 / max(1, n)
-                rows.append((name, es, kind, sample, q.bits_per_edge(store_size(blocks, sample, kind), edges_of(g)), round(us, 3)))
-    return table_of(spark, rows, "graph string, es int, sequence string, sample int, bpe double, us double")
+            for sample in (16, 32, 64):
+                seg = packed.pack_store(seq, kind, sample)
+                bits, start = seg.agg(F.coalesce(F.sum("nbits"), F.lit(0))).first()[0], time.time()
+                m = packed.packed_neighbors(seg, "out", kind).count()
+                rows.append((name, es, kind, sample, q.bits_per_edge(bits, n), m, round((time.time() - start) * 1e6 / max(1, m), 3)))
+    return table_of(spark, rows, "graph string, es int, sequence string, sample int, bpe double, edges long, us double")
 
 
 @register("w24_store_structures")
