@@ -48,8 +48,18 @@ def test_against_brute_force(spark):
 def test_blocks_of_a_large_benchmark(spark, sf, monkeypatch):
     docs, items = (spark.read.parquet(f"{sf}/{x}.parquet") for x in ("documents", "benchmark"))
     whole = sorted(map(str, decontam.decontaminate(docs, items).collect()))
-    monkeypatch.setattr(decontam, "BLOCK", 50)
-    assert sorted(map(str, decontam.decontaminate(docs, items).collect())) == whole
+    for most in (8_000, 20_000):
+        monkeypatch.setattr(decontam, "BLOCK", most)
+        assert sorted(map(str, decontam.decontaminate(docs, items).collect())) == whole
+
+
+def test_rows_of_one_id_and_runs_that_meet_across_blocks(spark, monkeypatch):
+    items = [(1, "a b c d"), (2, "c d e"), (3, "e f"), (4, "x y")]
+    docs = [(1, "a b c d e f g"), (1, "x y"), (1, "x y"), (None, "a b c d"), (2, None), (3, "e f e f")]
+    df, it = spark.createDataFrame(docs, "doc_id long, text string"), spark.createDataFrame(items, "item_id long, text string")
+    whole = sorted(map(str, decontam.decontaminate(df, it, 3).collect()))
+    monkeypatch.setattr(decontam, "BLOCK", 1)
+    assert sorted(map(str, decontam.decontaminate(df, it, 3).collect())) == whole and len(whole) == 6
 
 
 def test_query(spark, sf):
