@@ -371,6 +371,23 @@ def out_lists(segments: DataFrame, codec: str, first: int, last: int, **options)
     return decode(own, codec, **options).where(F.col("src").between(first, last))
 
 
+def neighbors(segments: DataFrame, codec: str, ids: DataFrame, width: int = 1024, **options) -> DataFrame:
+    """The edges out of ``ids`` (id): segments (of ``width`` ids, as encoded) that hold none of them aren't decoded. A
+    segment's ids are looked up in the order of a hash, so that no list helps the next one."""
+    asked = ids.select(F.floor(F.col("id") / width).cast("long").alias("seg"), "id").where("id IS NOT NULL").distinct()
+    asked = asked.groupBy("seg").agg(F.transform(F.array_sort(F.collect_list(F.struct(F.xxhash64("id").alias("h"), "id"))), lambda x: x.id).alias("ids"))
+
+    def find(batches):
+        for batch in batches:
+            for data, own in zip(batch.column("payload").to_pylist(), batch.column("ids").to_pylist(), strict=True):
+                lists = CODECS[codec][1](data, **options)
+                hit = [(i, lists[i]) for i in own if i in lists]
+                src, dst = [i for i, x in hit for _ in x], [d for _, x in hit for d in x]
+                yield pa.RecordBatch.from_arrays([pa.array(src, pa.int64()), pa.array(dst, pa.int64())], names=["src", "dst"])
+
+    return segments.join(asked, "seg").select("payload", "ids").mapInArrow(find, "src long, dst long")
+
+
 def size_bits(segments: DataFrame) -> int:
     return segments.agg(F.coalesce(F.sum("nbits"), F.lit(0)).alias("b")).first()["b"]
 
