@@ -10,10 +10,11 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..functions import measures as q
-from ..functions import packed
+from ..functions import codecs, packed, tiles
 from ..operators import discover as d
 from ..operators import flow, hubs, prepare, store
 from ..registry import register
+from ..storage import stored
 from ..sources.graphs import NAMES, SHIFT, WEB_NODES_SQL, graph, graph_sql, modular, table
 
 P2 = 2
@@ -594,13 +595,46 @@ def k2_web(spark, sf):
     return q.k2_bits(graph(spark, sf, "web"))
 
 
+_SMALL = ("co_buyers", "user_next", "cust_cliques")
+
+
+@register("c_k2_tiles_neighbors", " UNION ALL ".join(f"SELECT '{n}' AS graph, '{w}' AS direction, src, dst FROM {_from(n)}" for n in _SMALL for w in ("out", "in")))
+def k2_tiles(spark, sf):
+    """All nodes' edges both ways, read by going down the trees."""
+    out = None
+    for n in _SMALL:
+        g = stored(graph(spark, sf, n), "graph")
+        t, ids = stored(tiles.encode_tiles(g), "tiles"), prepare.nodes(g)
+        for w in ("out", "in"):
+            rows = tiles.tile_neighbors(t, ids, w).select(F.lit(n).alias("graph"), F.lit(w).alias("direction"), "src", "dst")
+            out = rows if out is None else out.union(rows)
+    return out
+
+
+@register("c_k2_tiles_bits", " UNION ALL ".join(f"SELECT '{n}' AS graph, CAST(" + " + ".join(f"4 * (SELECT count(*) FROM (SELECT DISTINCT src // {1 << k}, dst // {1 << k} FROM {_from(n)}) t)" for k in range(1, 11)) + " AS BIGINT) AS bits" for n in _SMALL))
+def k2_tiles_bits(spark, sf):
+    out = None
+    for n in _SMALL:
+        row = tiles.encode_tiles(graph(spark, sf, n)).agg(F.lit(n).alias("graph"), F.sum("nbits").alias("bits"))
+        out = row if out is None else out.union(row)
+    return out
+
+
+@register("q7_codec_neighbors", " UNION ALL ".join(f"SELECT '{c}' AS codec, src, dst FROM {_from('co_buyers')}" for c in ("reference", "chunk", "merge", "multi")))
+def codec_neighbors(spark, sf):
+    """The neighbours of all nodes, asked for in the order of a hash."""
+    g, out = stored(graph(spark, sf, "co_buyers"), "graph"), None
+    for c in ("reference", "chunk", "merge", "multi"):
+        rows = codecs.neighbors(codecs.encode(g, c), c, prepare.nodes(g)).select(F.lit(c).alias("codec"), "src", "dst")
+        out = rows if out is None else out.union(rows)
+    return out
+
+
 _SITE = lambda w: " + ".join(f"4 * (SELECT count(*) FROM (SELECT DISTINCT src // {b}, dst // {b} FROM i) t)" for b in (w >> k for k in range(w.bit_length() - 1)))
 
 
 @register("c_k2_site_bits", f"WITH i AS MATERIALIZED (SELECT src, dst FROM {_from('web')} WHERE src // 64 = dst // 64) SELECT CAST({_SITE(64)} AS BIGINT) AS bits")
 def k2_sites(spark, sf):
-    from ..functions import codecs
-
     return q.k2_site_bits(codecs.site_split(graph(spark, sf, "web"), 64)[0], 64)
 
 
@@ -702,8 +736,6 @@ def coverage(spark, sf):
 
 @register("q5_plain_bits_per_edge", f"SELECT CAST(64 AS DOUBLE) * 2 AS bpe, count(*) AS edges FROM {_from('web')}")
 def plain_bits(spark, sf):
-    from ..functions import codecs
-
     g = graph(spark, sf, "web")
     n = g.count()
     return codecs.encode(g, "plain").agg(F.round(F.sum("nbits") / F.lit(n), 6).alias("bpe")).withColumn("edges", F.lit(n).cast("long"))
@@ -711,8 +743,6 @@ def plain_bits(spark, sf):
 
 @register("c_codecs_read_back", " UNION ALL ".join(f"SELECT '{c}' AS codec, src, dst FROM {_from('web')}" for c in ("reference", "chunk", "merge", "k2", "multi")))
 def codecs_read_back(spark, sf):
-    from ..functions import codecs
-
     g, out = graph(spark, sf, "web"), None
     for c in ("reference", "chunk", "merge", "k2", "multi"):
         rows = codecs.decode(codecs.encode(g, c), c).select(F.lit(c).alias("codec"), "src", "dst")
@@ -722,8 +752,6 @@ def codecs_read_back(spark, sf):
 
 @register("c_symmetric_split", f"WITH e AS MATERIALIZED (SELECT src, dst FROM {_from('user_next')} WHERE src <> dst), b AS (SELECT e.src, e.dst FROM e JOIN e r ON e.src = r.dst AND e.dst = r.src) SELECT 'both' AS part, src, dst FROM b UNION ALL SELECT 'one', src, dst FROM (SELECT src, dst FROM e EXCEPT SELECT src, dst FROM b) o UNION ALL SELECT 'back', dst, src FROM (SELECT src, dst FROM e EXCEPT SELECT src, dst FROM b) o")
 def symmetric_split(spark, sf):
-    from ..functions import codecs
-
     both, one, back = codecs.symmetric_split(graph(spark, sf, "user_next").where("src <> dst"))
     rows = lambda df, name: df.select(F.lit(name).alias("part"), "src", "dst")
     return rows(both, "both").union(rows(one, "one")).union(rows(back, "back"))

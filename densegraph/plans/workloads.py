@@ -11,7 +11,7 @@ import time
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from ..functions import codecs, packed
+from ..functions import codecs, packed, tiles
 from ..functions import measures as q
 from ..operators import discover as d
 from ..operators import hubs, prepare, store
@@ -59,13 +59,27 @@ def loops_cost(g: DataFrame) -> float:
 
 
 def codec_size(edges: DataFrame, codec: str, order: str, **options) -> tuple[int, float]:
-    """(bits, microseconds for each edge read back)."""
-    seg = stored(codecs.encode(ordered(edges, order), codec, **options), "segments")
+    """(bits, microseconds for each edge when the neighbours of all sources are asked for, in the order of a hash)."""
+    own = ordered(edges, order)
+    seg = stored(codecs.encode(own, codec, **options), "segments")
+    ids = stored(own.select(F.col("src").alias("id")).distinct(), "ids")
     bits, start = codecs.size_bits(seg), time.time()
-    n = codecs.decode(seg, codec, **options).count()
+    n = codecs.neighbors(seg, codec, ids, **options).count()
     return bits, round((time.time() - start) * 1e6 / max(1, n), 3)
 
 
+def tiled_size(edges: DataFrame, order: str = "natural", width: int = 1024) -> tuple[int, float, float]:
+    """(bits, microseconds for each edge out of all nodes, and into all nodes) of the tiled k²-tree."""
+    own = ordered(edges, order)
+    t, ids = stored(tiles.encode_tiles(own, width), "tiles"), stored(prepare.nodes(own), "ids")
+    out = [t.agg(F.coalesce(F.sum("nbits"), F.lit(0))).first()[0]]
+    for direction in ("out", "in"):
+        start = time.time()
+        n = tiles.tile_neighbors(t, ids, direction, width).count()
+        out.append(round((time.time() - start) * 1e6 / max(1, n), 3))
+    return tuple(out)
+
+
 def k2_size(edges: DataFrame, order: str) -> int:
     return one(q.k2_bits(ordered(edges, order)))["bits"]
 
@@ -80,6 +94,16 @@ def blocks_of(spark, sf, name, **options):
     return g, *store.stored_blocks(spark, sf, f"{name}-{sorted(options.items())}", lambda: store.extract_blocks(g, **options))
 
 
+def down_to(spark, sf, name, last, threshold=3):
+    """The graph, its blocks of least sizes down to ``last``, and the edges in none of them. Rounds of smaller sizes come
+    after those of larger ones, so one extraction down to the least size holds what all the others would find."""
+    g, blocks, rest = blocks_of(spark, sf, name, threshold=threshold)
+    if last > min(store.SIZES):
+        blocks = stored(blocks.where(F.col("es") >= last), "blocks")
+        rest = stored(store.remainder_of(g.where("src <> dst"), blocks), "remainder")
+    return g, blocks, rest
+
+
 @register("w1_fingerprint_sweep")
 def w1(spark, sf):
     out = None
@@ -255,12 +279,17 @@ def w12(spark, sf):
 
 @register("w14_both_directions_by_two_copies")
 def w14(spark, sf):
+    """Two copies of a coded reduction against one k²-tree in tiles, whose diagonal tiles are the trees of sites."""
     g = graph(spark, sf, "web")
     n, small = edges_of(g), reduced(spark, sf, "web", 6, 5).edges
     a, b = codec_size(small, "chunk", "natural", group=8), codec_size(prepare.transpose(small), "chunk", "natural", group=8)
+    rows = [("hub + chunk, two copies", q.bits_per_edge(a[0] + b[0], n), a[1], b[1])]
+    for label, e in (("tiled k2", g.where("src <> dst")), ("hub + tiled k2", small)):
+        bits, out, into = tiled_size(e)
+        rows.append((label, q.bits_per_edge(bits, n), out, into))
     inner, cross = codecs.site_split(ordered(g.where("src <> dst"), "natural"), 64)
     parts = (one(q.k2_site_bits(inner, 64))["bits"] or 0) + one(q.k2_bits(cross))["bits"]
-    return table_of(spark, [("hub + chunk, two copies", q.bits_per_edge(a[0] + b[0], n), (a[1] + b[1]) / 2), ("partitioned k2", q.bits_per_edge(parts, n), None)], "config string, bpe double, us double")
+    return table_of(spark, [*rows, ("partitioned k2", q.bits_per_edge(parts, n), None, None)], "config string, bpe double, out_us double, in_us double")
 
 
 @register("w15_k2_sizes")
@@ -278,9 +307,9 @@ def w15(spark, sf):
 def _k2_times(spark, sf, name):
     g = graph(spark, sf, name)
     n, rows = edges_of(g), []
-    for label, e in (("k2", g.where("src <> dst")), ("hub + k2", reduced(spark, sf, name, 6, 5).edges)):
-        bits, us = codec_size(e, "k2", "natural")
-        rows.append((label, q.bits_per_edge(bits, n), us))
+    for label, e in (("tiled k2", g.where("src <> dst")), ("hub + tiled k2", reduced(spark, sf, name, 6, 5).edges)):
+        bits, out, into = tiled_size(e)
+        rows += [(f"{label}, out", q.bits_per_edge(bits, n), out), (f"{label}, in", q.bits_per_edge(bits, n), into)]
     return rows
 
 
@@ -337,7 +366,7 @@ def w20(spark, sf):
 def _last_sizes(spark, sf, name, last, codec="multi"):
     rows = []
     for es in last:
-        g, blocks, rest = blocks_of(spark, sf, name, sizes=tuple(s for s in store.SIZES if s >= es), threshold=3)
+        g, blocks, rest = down_to(spark, sf, name, es)
         n, s = edges_of(g), one(q.store_stats(blocks))
         own = store_size(blocks)
         other = codec_size(rest, codec, "natural")[0] if codec == "multi" else k2_size(rest, "natural")
@@ -347,7 +376,7 @@ def _last_sizes(spark, sf, name, last, codec="multi"):
 
 @register("w21_last_size_sweep")
 def w21(spark, sf):
-    return _last_sizes(spark, sf, "user_next", (100, 30, 15, 6))
+    return _last_sizes(spark, sf, "user_next", store.SIZES)
 
 
 @register("w22_web_stores")
@@ -375,7 +404,7 @@ def _store_times(spark, sf, name):
     """Bits for each edge of the graph, and microseconds for each edge read of all nodes in random order."""
     rows = []
     for es in (30, 6):
-        g, blocks, rest = blocks_of(spark, sf, name, sizes=tuple(s for s in store.SIZES if s >= es), threshold=3)
+        g, blocks, _ = down_to(spark, sf, name, es)
         seq, n = stored(store.build_store(blocks)[0], "seq"), edges_of(g)
         for kind in ("wavelet", "permutation"):
             for sample in (16, 32, 64):
