@@ -89,15 +89,16 @@ def store_size(blocks: DataFrame, sample: int = 64, kind: str = "wavelet") -> fl
     return (one(q.sequence_bits(seq, kind))["bits"] or 0.0) + (one(q.bitmap_bits(bits, "compressed", sample))["bits"] or 0)
 
 
-def blocks_of(spark, sf, name, **options):
+def blocks_of(spark, sf, name, loops=True):
+    """The graph, its blocks by all least sizes with the usual threshold of 10, and the remainder: extracted once."""
     g = graph(spark, sf, name)
-    return g, *store.stored_blocks(spark, sf, f"{name}-{sorted(options.items())}", lambda: store.extract_blocks(g, **options))
+    return g, *store.stored_blocks(spark, sf, f"{name}-{loops}", lambda: store.extract_blocks(g, loops=loops))
 
 
-def down_to(spark, sf, name, last, threshold=3):
+def down_to(spark, sf, name, last):
     """The graph, its blocks of least sizes down to ``last``, and the edges in none of them. Rounds of smaller sizes come
     after those of larger ones, so one extraction down to the least size holds what all the others would find."""
-    g, blocks, rest = blocks_of(spark, sf, name, threshold=threshold)
+    g, blocks, rest = blocks_of(spark, sf, name)
     if last > min(store.SIZES):
         blocks = stored(blocks.where(F.col("es") >= last), "blocks")
         rest = stored(store.remainder_of(g.where("src <> dst"), blocks), "remainder")
@@ -347,7 +348,7 @@ def w19(spark, sf):
     out = None
     for name in ("web", "user_next", "cust_cliques"):
         for loops in (False, True):
-            g, blocks, _ = blocks_of(spark, sf, name, sizes=(30, 6), loops=loops)
+            g, blocks, _ = blocks_of(spark, sf, name, loops=loops)
             row = q.coverage(blocks, g).select(F.lit(name).alias("graph"), F.lit("blocks" if loops else "bicliques").alias("what"), "*")
             out = row if out is None else out.union(row)
     return out
@@ -357,7 +358,7 @@ def w19(spark, sf):
 def w20(spark, sf):
     out = None
     for name in ("web", "user_next", "cust_cliques"):
-        _, blocks, _ = blocks_of(spark, sf, name, sizes=(30, 6), loops=True)
+        _, blocks, _ = blocks_of(spark, sf, name, loops=True)
         row = q.pattern_mix(d.classify(blocks)).select(F.lit(name).alias("graph"), "*")
         out = row if out is None else out.union(row)
     return out
@@ -424,7 +425,7 @@ def _versus(spark, sf, name, what):
     """Block store and remainder against rivals: sizes and times of reading every edge."""
     rows = []
     for label, loops in what:
-        g, blocks, rest = blocks_of(spark, sf, name, sizes=(30, 6), loops=loops)
+        g, blocks, rest = blocks_of(spark, sf, name, loops=loops)
         seq, n = stored(store.build_store(blocks)[0], "seq"), edges_of(g)
         start = time.time()
         m = store.neighbors(seq, rest, g.where("src = dst").select(F.col("src").alias("id"))).count()
@@ -450,7 +451,7 @@ def w27(spark, sf):
 @register("w29_all_neighbours", f"SELECT 'hubs' AS store, src, dst FROM ({graph_sql('web')}) g UNION ALL SELECT 'hubs, backward', src, dst FROM ({graph_sql('web')}) g UNION ALL SELECT 'blocks', src, dst FROM ({graph_sql('web')}) g")
 def w29(spark, sf):
     h = reduced(spark, sf, "web", 6, 5)
-    g, blocks, rest = blocks_of(spark, sf, "web", sizes=(30, 6), loops=True)
+    g, blocks, rest = blocks_of(spark, sf, "web", loops=True)
     ids = stored(prepare.nodes(g), "ids")
     real = g.where("src = dst").select(F.col("src").alias("id"))
     out = hubs.out_neighbors(h, ids).select(F.lit("hubs").alias("store"), "src", "dst").union(hubs.in_neighbors(h, ids).select(F.lit("hubs, backward"), "src", "dst"))
