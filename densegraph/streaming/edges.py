@@ -86,7 +86,8 @@ def adjacency_state(edges: DataFrame) -> DataFrame:
 def mine_batches(spark: SparkSession, sf_dir: str, es: int = 6) -> tuple[DataFrame, DataFrame]:
     """(blocks, remainder) over the edges of a stream: each micro-batch's new edges are mined with what earlier ones
     left over, blocks are appended, the remainder is written anew."""
-    from ..operators.discover import block_edges, discover_in
+    from ..operators.discover import block_edges, discover_lists
+    from ..operators.lists import by_lists
     from ..storage import stored
 
     home = f"{shared_folder(spark)}/densegraph/mined-{uuid.uuid4().hex}"
@@ -97,7 +98,7 @@ def mine_batches(spark: SparkSession, sf_dir: str, es: int = 6) -> tuple[DataFra
         for b in state["blocks"]:
             new = new.join(block_edges(b).select("src", "dst"), ["src", "dst"], "left_anti")
         left = stored(new if state["left"] is None else new.union(state["left"]).distinct(), "left")
-        own = stored(discover_in(left, es).select(F.struct(F.lit(k).alias("batch"), F.col("block.cluster").alias("cluster"), F.col("block.pick").alias("pick")).alias("block"), "S", "C"), "blocks")
+        own = stored(discover_lists(by_lists(left, None), es)[0].select(F.struct(F.lit(k).alias("batch"), "cluster", "pick").alias("block"), "S", "C"), "blocks")
         state["blocks"].append(own)
         state["left"] = stored(left.join(block_edges(own).select("src", "dst"), ["src", "dst"], "left_anti"), "left")
 
