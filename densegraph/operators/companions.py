@@ -13,6 +13,7 @@ from pyspark.sql import types as T
 
 from ..storage import stored
 from .hubs import HubGraph
+from .lists import quotient
 from .prepare import nodes
 
 
@@ -71,12 +72,23 @@ def hits_step(edges: DataFrame, scores: DataFrame) -> DataFrame:
     return authority.join(hub, "id", "left").select("id", "authority", F.coalesce("hub", F.lit(0)).alias("hub"))
 
 
+def _inner(w: DataFrame, links: DataFrame) -> DataFrame:
+    """(a, b, c, na, nb, nc): triples a < b < c of linked classes, with the nodes of each."""
+    up = links.where("a < b")
+    size = lambda x: w.select(F.col("cls").alias(x), F.col("w").alias(f"n{x}"))
+    closed = up.join(up.select(F.col("a").alias("b"), F.col("b").alias("c")), "b").join(up.select("a", F.col("b").alias("c")), ["a", "c"], "left_semi")
+    return closed.join(size("a"), "a").join(size("b"), "b").join(size("c"), "c")
+
+
 def triangles(edges: DataFrame) -> DataFrame:
-    """(triangles) of an undirected graph: wedges of ascending ids that close."""
-    e = edges.where("src < dst").select("src", "dst").distinct()
-    a, b = e.select(F.col("src").alias("u"), F.col("dst").alias("v")), e.select(F.col("src").alias("v"), F.col("dst").alias("w"))
-    closed = a.join(b, "v").join(e.select(F.col("src").alias("u"), F.col("dst").alias("w")), ["u", "w"], "left_semi")
-    return closed.agg(F.count("*").alias("triangles"))
+    """(triangles) of an undirected graph, counted on classes of nodes with equal neighbours: three nodes of one class,
+    two and one of linked classes, and one each of three. Edges are distinct; those of falling ids don't count."""
+    e = edges.where("src < dst")
+    ways = F.explode(F.array(F.struct("src", "dst"), F.struct(F.col("dst").alias("src"), F.col("src").alias("dst"))))
+    _, w, links = quotient(e.select(ways.alias("e")).select("e.src", "e.dst"))
+    two = links.join(w.select(F.col("cls").alias("a"), F.col("w").alias("na")), "a").join(w.select(F.col("cls").alias("b"), F.col("w").alias("nb")), "b")
+    parts = w.selectExpr("w * (w - 1) * (w - 2) div 6 AS t").union(two.selectExpr("na * (na - 1) div 2 * nb AS t")).union(_inner(w, links).selectExpr("na * nb * nc AS t"))
+    return parts.agg(F.coalesce(F.sum("t"), F.lit(0)).cast("long").alias("triangles"))
 
 
 def reciprocity(edges: DataFrame) -> DataFrame:
@@ -146,10 +158,12 @@ def two_hops(edges: DataFrame) -> DataFrame:
 
 
 def clustering(edges: DataFrame) -> DataFrame:
-    """(id, coefficient): of an undirected graph's nodes of degree 2 and more, the share of pairs of neighbours that are linked."""
-    e = edges.where("src <> dst").select("src", "dst").distinct()
-    degree = e.groupBy("src").agg(F.count("*").alias("k")).where("k > 1")
-    a, b = e.select(F.col("src").alias("v"), F.col("dst").alias("x")), e.select(F.col("src").alias("v"), F.col("dst").alias("y"))
-    closed = a.join(b, "v").where("x < y").join(e.select(F.col("src").alias("x"), F.col("dst").alias("y")), ["x", "y"], "left_semi").groupBy("v").agg(F.count("*").alias("t"))
-    rows = degree.join(closed, degree.src == closed.v, "left")
-    return rows.select(F.col("src").alias("id"), F.round(2 * F.coalesce("t", F.lit(0)) / (F.col("k") * (F.col("k") - 1)), 6).alias("coefficient"))
+    """(id, coefficient): of an undirected graph's nodes of degree 2 and more, the share of pairs of neighbours that are
+    linked. Edges are distinct and in both directions; nodes with equal neighbours are counted as one class."""
+    g, w, links = quotient(edges.where("src <> dst"))
+    near = links.join(w.select(F.col("cls").alias("b"), F.col("w").alias("nb")), "b").groupBy(F.col("a").alias("cls")).agg(F.sum("nb").alias("m"), F.sum(F.expr("nb * (nb - 1) div 2")).alias("own"))
+    three = stored(_inner(w, links), "inner")
+    across = three.selectExpr("a AS cls", "nb * nc AS t").union(three.selectExpr("b", "na * nc")).union(three.selectExpr("c", "na * nb")).groupBy("cls").agg(F.sum("t").alias("across"))
+    rows = w.join(near, "cls", "left").join(across, "cls", "left").na.fill(0, ["m", "own", "across"])
+    rows = rows.selectExpr("cls", "w - 1 + m AS k", "(w - 1) * (w - 2) div 2 + (w - 1) * m + own + across AS t").where("k > 1")
+    return g.members.join(rows, "cls").select(F.col("src").alias("id"), F.round(2 * F.col("t") / (F.col("k") * (F.col("k") - 1)), 6).alias("coefficient"))
