@@ -5,7 +5,7 @@ from collections import defaultdict
 import pyarrow.parquet as pq
 import pytest
 from densegraph.operators import discover as d
-from densegraph.operators import hubs, store
+from densegraph.operators import companions, hubs, store
 from densegraph.operators.lists import by_lists, without
 from densegraph.session import ship
 from densegraph.storage import shared_folder
@@ -72,3 +72,43 @@ def test_blocks_go_by_classes(frame, spark):
     g = by_lists(frame(CLIQUES))
     blocks, g = d.discover_lists(g, 6)
     assert without(g, blocks).lists.count() == 0
+
+
+def undirected(seed):
+    rng = random.Random(seed)
+    own = {(rng.randrange(14), rng.randrange(14)) for _ in range(40)} | {(a, b) for a in range(20, 26) for b in range(20, 26)} | {(30, 20), (30, 21), (31, 32)}
+    return sorted({e for a, b in own if a != b for e in ((a, b), (b, a))})
+
+
+@pytest.mark.parametrize("seed", range(2))
+def test_companions_by_classes_are_those_by_nodes(frame, seed):
+    rows = undirected(seed)
+    near = defaultdict(set)
+    for a, b in rows:
+        near[a].add(b)
+    closed = {v: sum(y in near[x] for x in near[v] for y in near[v] if x < y) for v in near}
+    assert companions.triangles(frame(rows)).first()[0] == sum(closed.values()) // 3
+    got = {r.id: r.coefficient for r in companions.clustering(frame(rows)).collect()}
+    assert got == {v: pytest.approx(2 * closed[v] / (len(x) * (len(x) - 1)), abs=1e-6) for v, x in near.items() if len(x) > 1}
+
+    def cliques(own, free, done):
+        if not free and not done:
+            yield sorted(own)
+        for x in sorted(free):
+            yield from cliques([*own, x], free & near[x], done & near[x])
+            free, done = free - {x}, done | {x}
+
+    want = sorted(cliques([], set(near), set()))
+    for e in (rows, [(a, b) for a, b in rows if a < b]):
+        assert sorted(list(r.nodes) for r in d.maximal_cliques(frame(e)).collect()) == want
+
+
+def test_companions_write_no_clique_out(frame, spark):
+    for f in (companions.triangles, companions.clustering, d.maximal_cliques):
+        assert rows_written(spark, lambda: f(frame(CLIQUES)).count())[1] <= 600  # noqa: B023
+
+
+def test_greedy_picks_write_no_clique_out(frame, spark):
+    looped = frame(CLIQUES + [(v, v) for v in {a for a, _ in CLIQUES}])
+    own, most = rows_written(spark, lambda: d.greedy_picks(looped, d.cluster(d.fingerprints(looped, 2), 2, 100), 6, 3).collect())
+    assert most <= 600 and sorted((r.pick, len(r.S), len(r.C)) for r in own) == [(0, 60, 60)] * 2
