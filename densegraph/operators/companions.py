@@ -112,6 +112,10 @@ def gamma_bits(x: pd.Series) -> pd.Series:
     return x.map(lambda v: 2 * int(v).bit_length() - 1)
 
 
+#: Most sources and targets of one call of expand_block; what a hundred calls give is held at once.
+CALL = (32, 128)
+
+
 @F.udtf(returnType=T.StructType([T.StructField("src", T.LongType()), T.StructField("dst", T.LongType())]))
 class expand_block:
     """All edges of a block, given its two sides."""
@@ -122,6 +126,13 @@ class expand_block:
                 yield s, t
 
 
+def expand_blocks(blocks: DataFrame) -> DataFrame:
+    """(src, dst) of blocks (S, C), cut on both sides so that a call of the table function gives few rows."""
+    cut = lambda c, k: F.explode(F.transform(F.sequence(F.lit(1), F.size(c), F.lit(k)), lambda i: F.slice(c, i, F.lit(k))))
+    pieces = blocks.where("size(S) > 0 AND size(C) > 0").select(cut("S", CALL[0]).alias("S"), "C").select("S", cut("C", CALL[1]).alias("C"))
+    return pieces.lateralJoin(expand_block(F.col("S").outer(), F.col("C").outer())).select("src", "dst")
+
+
 @F.pandas_udf(T.LongType())
 def gamma_total(x: pd.Series) -> int:
     """Length of the gamma codes of a group of positive integers, as an aggregate."""

@@ -1,7 +1,17 @@
 import __spark_entry__ as entry
+from densegraph.session import ship
 
 
 def test_best_of_equal_prices_is_the_first(spark, tmp_path):
     rows = [(k, 1, float(p)) for k, p in enumerate([5, 9, 9, 2, 2, 9, 7, 2])]
     spark.createDataFrame(rows[::-1], "o_orderkey long, o_custkey long, o_totalprice double").coalesce(1).write.parquet(f"{tmp_path}/orders.parquet")
     assert [tuple(r) for r in entry.queries()["r46_best"](spark, str(tmp_path)).collect()] == [(1, 1, 3)]
+
+
+def test_blocks_are_expanded_in_pieces(spark, monkeypatch):
+    from densegraph.operators import companions
+
+    ship(spark)
+    monkeypatch.setattr(companions, "CALL", (2, 3))
+    df = companions.expand_blocks(spark.createDataFrame([(list(range(5)), list(range(10, 17))), ([7], [7]), ([], [1])], "S array<long>, C array<long>"))
+    assert sorted(map(tuple, df.collect())) == sorted([(s, t) for s in range(5) for t in range(10, 17)] + [(7, 7)])
