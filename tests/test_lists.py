@@ -5,7 +5,7 @@ from collections import defaultdict
 import pyarrow.parquet as pq
 import pytest
 from densegraph.operators import discover as d
-from densegraph.operators import companions, hubs, store
+from densegraph.operators import companions, hubs, prepare, store
 from densegraph.operators.lists import by_lists, without
 from densegraph.session import ship
 from densegraph.storage import shared_folder
@@ -112,3 +112,10 @@ def test_greedy_picks_write_no_clique_out(frame, spark):
     looped = frame(CLIQUES + [(v, v) for v in {a for a, _ in CLIQUES}])
     own, most = rows_written(spark, lambda: d.greedy_picks(looped, d.cluster(d.fingerprints(looped, 2), 2, 100), 6, 3).collect())
     assert most <= 600 and sorted((r.pick, len(r.S), len(r.C)) for r in own) == [(0, 60, 60)] * 2
+
+
+def test_merging_shuffles_no_more_than_may_be_equal(frame):
+    a, b = [(x, y) for x in range(30) for y in range(30) if x != y], [(1, 2), (2, 99), (50, 3), (7, 7)]
+    out = prepare.merge_graphs(frame(a), frame(b))
+    assert pairs(out) == sorted(set(a) | set(b))
+    assert "deduplicate" not in out._jdf.queryExecution().analyzed().toString().lower()
