@@ -5,7 +5,7 @@ from collections import defaultdict
 import pyarrow.parquet as pq
 import pytest
 from densegraph.operators import discover as d
-from densegraph.operators import companions, hubs, prepare, store
+from densegraph.operators import companions, flow, hubs, prepare, store
 from densegraph.operators.lists import by_lists, without
 from densegraph.session import ship
 from densegraph.storage import shared_folder
@@ -119,3 +119,28 @@ def test_merging_shuffles_no_more_than_may_be_equal(frame):
     out = prepare.merge_graphs(frame(a), frame(b))
     assert pairs(out) == sorted(set(a) | set(b))
     assert "deduplicate" not in out._jdf.queryExecution().analyzed().toString().lower()
+
+
+def test_flow_clusters_write_no_clique_out(frame, spark):
+    found, most = rows_written(spark, lambda: flow.flow_clusters(frame(CLIQUES)).collect())
+    assert sorted((r.id, r.cluster) for r in found) == sorted((o + k, o) for o in (0, 100) for k in range(60)) and most < 600
+
+
+@pytest.mark.parametrize("rounds", [1, 2])
+def test_flow_by_classes_is_flow_by_nodes(frame, rounds):
+    rng = random.Random(19)
+    rows = {(rng.randrange(40), rng.randrange(40)) for _ in range(70)} | {(k, t) for k in range(50, 56) for t in (50, 51, 70, 71)} | {(90, 90)} | {(a, b) for a in range(100, 106) for b in range(100, 106)}
+    edges = frame(sorted(rows)).where("src <> dst")
+    m = flow.flow_matrix(edges)
+    for _ in range(rounds):
+        m = flow.inflate_flow(flow.expand_flow(m), 2.0)
+    best = {}
+    for r in m.collect():
+        best[r.j] = min(best.get(r.j, (1.0, 0)), (-round(r.x, 9), r.i))
+    group = {j: j for j in best}
+    for _ in group:
+        for j, (_, i) in best.items():
+            group[i] = group[j] = min(group[i], group[j])
+    want = sorted(group.items())
+    assert sorted(map(tuple, flow.flow_clusters(frame(sorted(rows)), rounds=rounds).collect())) == want
+    assert sorted(map(tuple, flow.flow_clusters(by_lists(frame(sorted(rows)), False), rounds=rounds).collect())) == want
