@@ -4,10 +4,12 @@ from collections import defaultdict
 
 import pyarrow.parquet as pq
 import pytest
+from __spark_entry__ import queries
 from densegraph.operators import discover as d
 from densegraph.operators import companions, flow, hubs, prepare, store
 from densegraph.operators.lists import by_lists, without
 from densegraph.session import ship
+from densegraph.sources.graphs import graph
 from densegraph.storage import shared_folder
 
 CLIQUES = [(a + o, b + o) for o in (0, 100) for a in range(60) for b in range(60) if a != b]
@@ -144,3 +146,15 @@ def test_flow_by_classes_is_flow_by_nodes(frame, rounds):
     want = sorted(group.items())
     assert sorted(map(tuple, flow.flow_clusters(frame(sorted(rows)), rounds=rounds).collect())) == want
     assert sorted(map(tuple, flow.flow_clusters(by_lists(frame(sorted(rows)), False), rounds=rounds).collect())) == want
+
+
+def test_flow_discovery_leaves_edges_in_lists(spark, sf):
+    ship(spark)
+    g = graph(spark, sf, "cust_cliques").collect()
+    found, most = rows_written(spark, lambda: queries()["f5_flow_discovery"](spark, sf).collect())
+    assert sorted(map(tuple, found)) == sorted(map(tuple, g)) and most < len(g)
+
+
+def test_spread_edges_are_block_edges(frame, spark):
+    blocks = spark.createDataFrame([(1, [1, 2], [2, 3]), (2, [1, 2, 9], [5])], "block long, S array<long>, C array<long>")
+    assert sorted(map(tuple, d.spread_edges(blocks).collect())) == sorted(map(tuple, d.block_edges(blocks).collect()))
