@@ -7,7 +7,7 @@ import pytest
 from __spark_entry__ import queries
 from densegraph.operators import discover as d
 from densegraph.operators import companions, flow, hubs, prepare, store
-from densegraph.operators.lists import by_lists, without
+from densegraph.operators.lists import by_lists, symmetric, without
 from densegraph.session import ship
 from densegraph.sources.graphs import graph
 from densegraph.storage import shared_folder
@@ -158,3 +158,24 @@ def test_flow_discovery_leaves_edges_in_lists(spark, sf):
 def test_spread_edges_are_block_edges(frame, spark):
     blocks = spark.createDataFrame([(1, [1, 2], [2, 3]), (2, [1, 2, 9], [5])], "block long, S array<long>, C array<long>")
     assert sorted(map(tuple, d.spread_edges(blocks).collect())) == sorted(map(tuple, d.block_edges(blocks).collect()))
+
+
+def test_label_step_writes_no_clique_out(frame, spark):
+    g, most = rows_written(spark, lambda: prepare.symmetric_lists(frame(CLIQUES)))
+    got, more = rows_written(spark, lambda: prepare.label_step(g, g.ids.select("id", g.ids.id.alias("label"))).collect())
+    assert sorted((r.id, r.label) for r in got) == sorted((o + k, o) for o in (0, 100) for k in range(60)) and max(most, more) < 600
+
+
+def test_label_step_by_classes_is_by_nodes(frame, spark):
+    rng = random.Random(23)
+    rows = sorted({(rng.randrange(30), rng.randrange(30)) for _ in range(90)} | {(a, b) for a in range(40, 45) for b in range(40, 45)})
+    labels = {v: rng.randrange(5) for v in range(60) if v not in (3, 41)}
+    want = {}
+    for v in {s for s, _ in rows} | set(labels):
+        votes = [labels[t] for s, t in rows if s == v and t in labels] + ([labels[v]] if v in labels else [])
+        if votes:
+            want[v] = min(votes, key=lambda x: (-votes.count(x), x))
+    got = prepare.label_step(frame(rows), spark.createDataFrame(sorted(labels.items()), "id long, label long"))
+    assert sorted(map(tuple, got.collect())) == sorted(want.items())
+    for some in (rows, rows + [(t, s) for s, t in rows], CLIQUES, CLIQUES[:-1]):
+        assert symmetric(by_lists(frame(sorted(set(some))), True)) == ({(t, s) for s, t in some} <= set(some))
