@@ -179,3 +179,23 @@ def test_label_step_by_classes_is_by_nodes(frame, spark):
     assert sorted(map(tuple, got.collect())) == sorted(want.items())
     for some in (rows, rows + [(t, s) for s, t in rows], CLIQUES, CLIQUES[:-1]):
         assert symmetric(by_lists(frame(sorted(set(some))), True)) == ({(t, s) for s, t in some} <= set(some))
+
+
+def test_reduction_stats_from_lists(frame):
+    edges = frame(sorted({*CLIQUES, (0, 300), (300, 300), (301, 301), (301, 302)}))
+    g = by_lists(edges, True)
+    h = hubs.reduce_graph(g, 6, 2)
+    assert hubs.reduction_stats(g, h).collect() == hubs.reduction_stats(edges, h).collect()
+    assert pairs(hubs.expand(h)) == pairs(edges)
+
+
+def test_hub_workload_walks_a_graph_once(spark, sf, monkeypatch):
+    from densegraph.plans import workloads
+
+    ship(spark)
+    walked = []
+    monkeypatch.setattr(workloads, "graph", lambda *a: walked.append(a[2]) or graph(*a))
+    monkeypatch.setattr(workloads, "_kept", {})
+    rows = {(r.graph, r.rounds): (r.e2, r.nodes) for r in workloads._reductions(spark, sf, ("cust_cliques",), (1, 2)).collect()}
+    g = graph(spark, sf, "cust_cliques")
+    assert set(rows.values()) == {(g.count(), prepare.nodes(g).count())} and walked == ["cust_cliques"]
