@@ -199,3 +199,16 @@ def test_hub_workload_walks_a_graph_once(spark, sf, monkeypatch):
     rows = {(r.graph, r.rounds): (r.e2, r.nodes) for r in workloads._reductions(spark, sf, ("cust_cliques",), (1, 2)).collect()}
     g = graph(spark, sf, "cust_cliques")
     assert set(rows.values()) == {(g.count(), prepare.nodes(g).count())} and walked == ["cust_cliques"]
+
+
+def test_large_parts_go_through_common_rounds(frame):
+    rng = random.Random(29)
+    edges = sorted({*CLIQUES, *((rng.randrange(200, 260), rng.randrange(250)) for _ in range(200)), (5, 5), (300, 300)})
+    seen = {}
+    for most in (10**6, 100, 0):
+        h = hubs.reduce_partitioned(frame(edges), 3, 6, 4, most=most)
+        assert pairs(hubs.expand(h)) == edges
+        ids = [r.id for r in h.hubs.collect()]
+        assert len(ids) == len(set(ids)) and all(i > h.last for i in ids)
+        seen[most] = h.edges.count()
+    assert max(seen.values()) < 0.6 * len(edges)
