@@ -52,8 +52,8 @@ def pack(ids: np.ndarray, block: int = BLOCK, percentile: float = 90.0) -> bytes
     bits = np.zeros(int(start[-1]), np.uint8)
     for w in np.unique(width[width > 0]):
         own = np.flatnonzero(width == w)
-        each = (rest[own, :, None] >> np.arange(w, dtype=np.uint32)) & np.uint32(1)
-        packed = np.packbits(each.astype(np.uint8).reshape(len(own), -1), axis=1, bitorder="little")
+        each = np.unpackbits(rest[own].astype("<u4").view(np.uint8).reshape(len(own), block, 4), axis=2, count=int(w), bitorder="little")
+        packed = np.packbits(each.reshape(len(own), -1), axis=1, bitorder="little")
         bits[start[own][:, None] + np.arange(packed.shape[1])] = packed
     high = (rest.astype(np.uint64) >> width.astype(np.uint64)[:, None]).astype(np.uint32)
     b, place = np.nonzero(high)

@@ -120,3 +120,10 @@ def test_pack(spark, sf):
 def test_queries(spark, sf):
     assert QUERIES["op7_token_files"](spark, sf).count() == 200
     assert QUERIES["op10_best_fit_packing"](spark, sf).agg({"doc_id": "max"}).collect()
+
+
+def test_odd_chunks_have_the_librarys_ids():
+    enc = encode.Encoder(encode.default_path())
+    text = "Word word, WORD. é É, ñandú; straße İstanbul ΑΣ, . ,, a.b x1 " + "q" * 70 + ", don't a b é ﬁ"
+    for _ in range(2):
+        assert enc.ids(text).tolist() == enc.tokenizer.encode(text, add_special_tokens=False).ids
