@@ -7,7 +7,7 @@ import pytest
 from __spark_entry__ import queries
 from densegraph.operators import discover as d
 from densegraph.operators import companions, flow, hubs, prepare, store
-from densegraph.operators.lists import by_lists, symmetric, without
+from densegraph.operators.lists import by_groups, by_lists, symmetric, without
 from densegraph.session import ship
 from densegraph.sources.graphs import graph
 from densegraph.storage import shared_folder
@@ -47,6 +47,15 @@ def test_equal_lists_are_one_class(frame):
         assert sorted(r.id for r in g.ids.collect()) == sorted({v for e in rows for v in e}) and sorted(r.id for r in g.loops.collect()) == [s for s, t in rows if s == t]
 
 
+def test_groups_are_the_classes_of_their_pairs(frame, spark):
+    own = [(k % 4, k) for k in range(30)] + [(9, 50), (None, 51), (None, 52)]
+    rows = [(a, b) for g, a in own for h, b in own if g == h and g is not None and a != b]
+    one, two = by_groups(spark.createDataFrame(own, "group long, id long")), by_lists(frame(rows))
+    for part in ("members", "lists", "loops", "ids"):
+        cols = sorted(getattr(one, part).columns)
+        assert sorted(map(tuple, getattr(one, part).select(cols).collect())) == sorted(map(tuple, getattr(two, part).select(cols).collect()))
+
+
 def test_weights_stand_for_sources():
     rng = random.Random(11)
     for _ in range(300):
