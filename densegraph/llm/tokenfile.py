@@ -78,19 +78,18 @@ class Segment:
         at += len(self.bits)
         self.place = np.frombuffer(data, "<u4", int(self.firsts[-1]), at)
         self.high = np.frombuffer(data, "<u4", int(self.firsts[-1]), at + self.place.nbytes)
+        self.words = np.ndarray(len(self.bits) + 1, "<u8", self.bits.tobytes() + bytes(8), strides=(1,))
 
     def _blocks(self, own: np.ndarray) -> np.ndarray:
-        out = np.zeros((len(own), self.block), np.uint32)
-        for w in np.unique(self.width[own]):
-            k = np.flatnonzero(self.width[own] == w)
-            if w:
-                size = -(-int(w) * self.block // 8)
-                packed = self.bits[self.start[own[k]][:, None] + np.arange(size)]
-                each = np.unpackbits(packed, axis=1, count=int(w) * self.block, bitorder="little").reshape(len(k), self.block, int(w))
-                out[k] = each.astype(np.uint32) @ (np.uint32(1) << np.arange(w, dtype=np.uint32))
-        for k, b in enumerate(own):
-            i, j = self.firsts[b], self.firsts[b + 1]
-            out[k, self.place[i:j]] |= (self.high[i:j].astype(np.uint64) << np.uint64(self.width[b])).astype(np.uint32)
+        """The ids of these blocks, a row each: each is cut from the eight bytes that begin with its first bit's byte."""
+        width = self.width[own].astype(np.uint64)[:, None]
+        bit = width * np.arange(self.block, dtype=np.uint64)
+        out = self.words[self.start[own][:, None] + (bit >> np.uint64(3)).view(np.int64)] >> (bit & np.uint64(7))
+        out = (out & ((np.uint64(1) << width) - np.uint64(1))).astype(np.uint32)
+        n = self.firsts[own + 1] - self.firsts[own]
+        k = np.repeat(np.arange(len(own)), n)
+        e = np.arange(len(k)) + np.repeat(self.firsts[own] - (np.cumsum(n) - n), n)
+        out[k, self.place[e]] |= (self.high[e].astype(np.uint64) << width[k, 0]).astype(np.uint32)
         return out + self.least[own][:, None]
 
     def read_block(self, k: int) -> np.ndarray:

@@ -127,3 +127,20 @@ def test_odd_chunks_have_the_librarys_ids():
     text = "Word word, WORD. é É, ñandú; straße İstanbul ΑΣ, . ,, a.b x1 " + "q" * 70 + ", don't a b é ﬁ"
     for _ in range(2):
         assert enc.ids(text).tolist() == enc.tokenizer.encode(text, add_special_tokens=False).ids
+
+
+def test_many_texts_at_once_and_runs_of_signs_once(monkeypatch):
+    import pyarrow as pa
+
+    enc = encode.Encoder(encode.default_path())
+    want = [enc.tokenizer.encode(t or "", add_special_tokens=False).ids for t in TEXTS]
+    assert [x.tolist() for x in enc.many(pa.array(TEXTS))] == want
+    assert [x.tolist() for x in enc.many(pa.array(TEXTS * 2)[3:12])] == (want * 2)[3:12]
+    assert enc.many(pa.array([], pa.string())) == [] and [len(x) for x in enc.many(pa.array([None, ""], pa.string()))] == [0, 0]
+    words = [f"{a}{b}q{s}" for a in "aeiouÉ" for b in "bcdf" for s in ("###", "&&&.", "'", '"', "<|", "!?", "'s", "<|endoftext|>", "")]
+    want, calls = enc.tokenizer.encode(" ".join(words), add_special_tokens=False).ids, []
+    whole = enc._whole
+    monkeypatch.setattr(enc, "_whole", lambda t: (calls.append(t), whole(t))[1])
+    assert enc.many(pa.array(["  ".join(words)]))[0].tolist() == want
+    assert sorted(t for t in calls if not any(c.isalpha() for c in t)) == sorted(["###", "&&&.", "'", '"', "<|", "!?"])
+    assert len(calls) == 6 + 2 * 24  # and chunks with letters behind a sign, once each
