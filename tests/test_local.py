@@ -2,8 +2,9 @@
 
 import random
 
+import numpy as np
 import pytest
-from densegraph.operators import store
+from densegraph.operators import local, store
 from densegraph.session import ship
 
 
@@ -33,3 +34,35 @@ def test_one_task_finds_the_same_blocks(spark, monkeypatch, most, loops):
     (there, other), many = jobs(spark, run)
     assert here == there and rest == other and few < many
     assert here and {(s, t) for _, x, y in here for s in x for t in y if s != t} | set(rest) == {(s, t) for s, t in rows if s != t}
+
+
+@pytest.mark.parametrize("ahead", [2, 16])
+def test_extraction_by_groups_is_that_of_their_pairs(spark, ahead):
+    sizes = [1, 2, 3, 40, 70, 100]
+    rows = [(g, 1000 * (7 * i % 600) + g) for g, n in enumerate(sizes) for i in range(n)] + [(None, 5), (3, None)]
+    groups = spark.createDataFrame(rows, "group int, id long")
+    pairs = groups.alias("a").join(groups.alias("b"), "group").where("a.id <> b.id").selectExpr("a.id AS src", "b.id AS dst")
+    for threshold in (1, 10):
+        want = store.extract_blocks(pairs, (500, 100, 30, 6), threshold, loops=False)
+        got = store.extract_from_groups(groups, (500, 100, 30, 6), threshold, ahead=ahead)
+        assert set(map(str, got[0].select("es", "S", "C").collect())) == set(map(str, want[0].select("es", "S", "C").collect()))
+        ids = [r.block for r in got[0].collect()]
+        assert len(set(ids)) == len(ids) == want[0].count() > 20
+        assert sorted(map(tuple, got[1].collect())) == sorted(map(tuple, want[1].collect())) != []
+
+
+def test_extraction_by_groups_without_blocks(spark):
+    groups = spark.createDataFrame([(1, 5), (1, 6), (2, 7)], "group int, id long")
+    blocks, rest = store.extract_from_groups(groups, (6,))
+    assert blocks.count() == 0 and sorted(map(tuple, rest.collect())) == [(5, 6), (6, 5)]
+    blocks, rest = store.extract_from_groups(groups.where("false"))
+    assert blocks.count() == 0 and rest.count() == 0
+
+
+def test_clusters_without_room_are_not_walked(monkeypatch):
+    walked = []
+    monkeypatch.setattr(local, "pick_blocks", lambda lists, *a, **k: walked.append(lists) or [])
+    x = np.arange(10)
+    cls, dst = np.concatenate([np.repeat(x[:2], 2), np.repeat(x[2:6], 3)]), np.concatenate([np.tile([100, 101], 2), np.tile([200, 201, 202], 4)])
+    local.extract(cls, dst, np.ones(len(cls), np.int64), (6,), 1)
+    assert [sorted(w) for w in walked] == [[2, 3, 4, 5]]
