@@ -4,6 +4,7 @@ from collections import defaultdict
 
 import pyarrow.parquet as pq
 import pytest
+from pyspark.sql import functions as F
 from __spark_entry__ import queries
 from densegraph.operators import discover as d
 from densegraph.operators import companions, flow, hubs, prepare, store
@@ -157,6 +158,20 @@ def test_flow_by_classes_is_flow_by_nodes(frame, rounds):
     assert sorted(map(tuple, flow.flow_clusters(by_lists(frame(sorted(rows)), False), rounds=rounds).collect())) == want
 
 
+def test_inflation_leaves_no_entry_out(spark):
+    n = 12_000
+    m = spark.range(n).select(F.col("id").alias("i"), F.lit(0).cast("long").alias("j"), F.lit(1.0 / n).alias("x"))
+    out = flow.inflate_flow(m, 2.0).agg(F.count("*").alias("n"), F.sum("x").alias("x")).first()
+    assert out.n == n and abs(out.x - 1) < 1e-9
+
+
+def test_flow_clusters_of_a_large_group(spark):
+    """One group of more nodes than 1 / 10,000 of a column's flow goes to each."""
+    groups = spark.range(12_000).select(F.lit(1).alias("group"), "id")
+    found = flow.flow_clusters(by_groups(groups))
+    assert sorted(map(tuple, found.groupBy("cluster").count().collect())) == [(0, 12_000)]
+
+
 def test_flow_discovery_leaves_edges_in_lists(spark, sf):
     ship(spark)
     g = graph(spark, sf, "cust_cliques").collect()
