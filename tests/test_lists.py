@@ -236,3 +236,15 @@ def test_large_parts_go_through_common_rounds(frame):
         assert len(ids) == len(set(ids)) and all(i > h.last for i in ids)
         seen[most] = h.edges.count()
     assert max(seen.values()) < 0.6 * len(edges)
+
+
+def test_large_clusters_are_not_cut(spark):
+    n = 20_500
+    edges = spark.range(n).select(F.col("id").alias("src"), F.explode(F.array(*(F.lit(10**6 + k).cast("long") for k in range(3)))).alias("dst"))
+    own = d.cluster(d.fingerprints(edges, 2), 2, 100)
+    assert own.select("cluster").distinct().count() == 1
+    assert [(len(r.S), len(r.C)) for r in d.greedy_picks(edges, own, 6, 1).collect()] == [(n, 3)]
+    # lists that differ are classes of their own
+    edges = edges.union(edges.select("src", (F.col("src") + 2 * 10**6).alias("dst")).distinct())
+    fixed = edges.select("src").distinct().select("src", F.lit("c").alias("cluster"))
+    assert [(len(r.S), len(r.C)) for r in d.first_picks(edges, fixed).collect()] == [(n, 3)]
