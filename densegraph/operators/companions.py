@@ -4,6 +4,7 @@ from __future__ import annotations
 
 from collections.abc import Iterator
 
+import numpy as np
 import pandas as pd
 import pyarrow as pa
 import pyarrow.compute as pc
@@ -112,25 +113,31 @@ def gamma_bits(x: pd.Series) -> pd.Series:
     return x.map(lambda v: 2 * int(v).bit_length() - 1)
 
 
-#: Most sources and targets of one call of expand_block; what a hundred calls give is held at once.
-CALL = (32, 128)
+#: Most sources and targets of a piece of a block, of which one batch comes out, and how many pieces on a side go to a task together.
+CALL, TOGETHER = (256, 256), (2, 32)
 
 
-@F.udtf(returnType=T.StructType([T.StructField("src", T.LongType()), T.StructField("dst", T.LongType())]))
+@F.arrow_udtf(returnType="src long, dst long")
 class expand_block:
-    """All edges of a block, given its two sides."""
+    """All edges of the blocks of a table (S, C), a batch for each."""
 
-    def eval(self, sources: list[int], targets: list[int]) -> Iterator[tuple[int, int]]:
-        for s in sources:
-            for t in targets:
-                yield s, t
+    def eval(self, blocks: pa.RecordBatch) -> Iterator[pa.RecordBatch]:
+        for s, c in zip(blocks.column("S"), blocks.column("C"), strict=True):
+            s, c = s.values.to_numpy(zero_copy_only=False), c.values.to_numpy(zero_copy_only=False)
+            yield pa.RecordBatch.from_arrays([pa.array(np.repeat(s, len(c))), pa.array(np.tile(c, len(s)))], names=["src", "dst"])
 
 
 def expand_blocks(blocks: DataFrame) -> DataFrame:
-    """(src, dst) of blocks (S, C), cut on both sides so that a call of the table function gives few rows."""
-    cut = lambda c, k: F.explode(F.transform(F.sequence(F.lit(1), F.size(c), F.lit(k)), lambda i: F.slice(c, i, F.lit(k))))
-    pieces = blocks.where("size(S) > 0 AND size(C) > 0").select(cut("S", CALL[0]).alias("S"), "C").select("S", cut("C", CALL[1]).alias("C"))
-    return pieces.lateralJoin(expand_block(F.col("S").outer(), F.col("C").outer())).select("src", "dst")
+    """(src, dst) of blocks (S, C), dealt out in pieces, and cut on both sides so that a batch has few rows."""
+
+    def cut(rows: DataFrame, s: int, c: int) -> DataFrame:
+        part = lambda x, k: F.explode(F.transform(F.sequence(F.lit(1), F.size(x), F.lit(k)), lambda i: F.slice(x, i, F.lit(k))))
+        return rows.select(part("S", s).alias("S"), "C").select("S", part("C", c).alias("C"))
+
+    spark = blocks.sparkSession  # few bytes stand for many rows: the number of tasks is given
+    parts = max(16 * spark.sparkContext.defaultParallelism, int(spark.conf.get("spark.sql.shuffle.partitions")))
+    pieces = cut(blocks.where("size(S) > 0 AND size(C) > 0"), *(k * n for k, n in zip(CALL, TOGETHER, strict=True)))
+    return expand_block(cut(pieces.repartition(parts), *CALL).asTable()).select("src", "dst")
 
 
 @F.pandas_udf(T.LongType())

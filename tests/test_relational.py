@@ -15,3 +15,12 @@ def test_blocks_are_expanded_in_pieces(spark, monkeypatch):
     monkeypatch.setattr(companions, "CALL", (2, 3))
     df = companions.expand_blocks(spark.createDataFrame([(list(range(5)), list(range(10, 17))), ([7], [7]), ([], [1])], "S array<long>, C array<long>"))
     assert sorted(map(tuple, df.collect())) == sorted([(s, t) for s in range(5) for t in range(10, 17)] + [(7, 7)])
+
+
+def test_blocks_are_expanded_in_batches(spark, tmp_path):
+    """By Arrow batches, in as many tasks as there are pieces; customers without a nation or a segment are in no block."""
+    rows = [(k, k % 2 if k < 8 else None, "a" if k < 9 else None) for k in range(10)]
+    spark.createDataFrame(rows, "c_custkey long, c_nationkey int, c_mktsegment string").write.parquet(f"{tmp_path}/customer.parquet")
+    df = entry.queries()["r105_table_function"](spark, str(tmp_path))
+    assert sorted(map(tuple, df.collect())) == sorted((a, b) for a in range(8) for b in range(8) if a % 2 == b % 2)
+    assert "ArrowEvalPythonUDTF" in df._jdf.queryExecution().executedPlan().toString()
