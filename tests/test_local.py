@@ -66,3 +66,29 @@ def test_clusters_without_room_are_not_walked(monkeypatch):
     cls, dst = np.concatenate([np.repeat(x[:2], 2), np.repeat(x[2:6], 3)]), np.concatenate([np.tile([100, 101], 2), np.tile([200, 201, 202], 4)])
     local.extract(cls, dst, np.ones(len(cls), np.int64), (6,), 1)
     assert [sorted(w) for w in walked] == [[2, 3, 4, 5]]
+
+
+def test_only_lists_with_room_for_a_block_are_walked(monkeypatch):
+    """Rounds find what a walk of every list of a cluster finds, and lists that share one target alone are not walked."""
+    rng = np.random.default_rng(3)
+    rows = {(s, int(t)) for s in range(400) for t in rng.integers(0, 500, 12)} | {(s, 1000 + t) for s in range(20, 26) for t in range(4)} | {(s, 2000) for s in range(500, 560)} | {(s, 3000 + s) for s in range(500, 560)}
+    walked, every = [], local.pick_blocks
+    monkeypatch.setattr(local, "pick_blocks", lambda lists, *a, **k: walked.append(len(lists)) or every(lists, *a, **k))
+    src, dst = (np.array(x) for x in zip(*sorted(rows), strict=True))
+    for es in (4, 6, 15):
+        lists = {}
+        for s, t in sorted(rows):
+            lists.setdefault(s, set()).add(t)
+        want = []
+        for group in local._clusters(lists, 2, 42, 100):
+            f = {}
+            for s in group:
+                for t in lists[s]:
+                    f[t] = f.get(t, 0) + 1
+            want += every({s: sorted((t for t in lists[s] if f[t] > 1), key=lambda t: (-f[t], t)) for s in group}, es)
+        walked.clear()
+        left = local.Left(src, dst, np.ones(len(src), np.int64))
+        found = left.round(es, 42, 2, 100, "product")
+        assert sorted(found) == sorted(want) and sum(walked) < len(lists) // 2
+        taken = {(s, t) for k, c in found for s in k for t in c}
+        assert set(zip(*(x.tolist() for x in left.edges()), strict=True)) == rows - taken
